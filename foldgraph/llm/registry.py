@@ -8,6 +8,7 @@ from importlib import import_module
 OPERATORS = (
     ("quality_rules", "op1_quality_rules", True),
     ("chat_format", "op2_chat_format", True),
+    ("suffix_dedup", "op4_suffix_dedup", False),
     ("url_filters", "op5_url_filters", True),
     ("toxicity", "op7_toxicity", False),
     ("best_fit_packing", "op10_best_fit_packing", False),
