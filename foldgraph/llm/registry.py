@@ -11,6 +11,7 @@ OPERATORS = (
     ("suffix_dedup", "op4_suffix_dedup", False),
     ("url_filters", "op5_url_filters", True),
     ("toxicity", "op7_toxicity", False),
+    ("jaccard_join", "op9_jaccard_join", True),
     ("best_fit_packing", "op10_best_fit_packing", False),
 )
 
