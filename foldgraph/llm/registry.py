@@ -8,9 +8,12 @@ from importlib import import_module
 OPERATORS = (
     ("quality_rules", "op1_quality_rules", True),
     ("chat_format", "op2_chat_format", True),
+    ("warc_fixity", "op3_warc_fixity", True),
     ("suffix_dedup", "op4_suffix_dedup", False),
     ("url_filters", "op5_url_filters", True),
+    ("source_mixing", "op6_source_mixing", False),
     ("toxicity", "op7_toxicity", False),
+    ("vector_forest", "op8_vector_forest", False),
     ("jaccard_join", "op9_jaccard_join", True),
     ("best_fit_packing", "op10_best_fit_packing", False),
 )
