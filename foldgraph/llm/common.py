@@ -84,6 +84,35 @@ def ship(spark: SparkSession) -> None:
     spark.sparkContext.addPyFile(out)
 
 
+def relieve() -> None:
+    """Gives memory of earlier tasks in this Python worker back to the system, kept tokenizers too."""
+    import ctypes
+    import gc
+    import sys
+
+    import pyarrow as pa
+
+    if "tokenizers" in sys.modules:
+        sys.modules["tokenizers"].__dict__.pop("_kept_encoders", None)
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
+
+
+def lean(run):
+    """A function for mapInArrow that starts and ends with ``relieve``: one worker serves many stages of a job."""
+
+    def leanly(batches):
+        relieve()
+        yield from run(batches)
+        relieve()
+
+    return leanly
+
+
 def key_of(*cols: str):
     """A 64-bit row key of several columns, null-safe."""
     return F.xxhash64(*[F.coalesce(F.col(c).cast("string"), F.lit("\0")) for c in cols])

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import durable, forget, ship, small, table
+from .common import durable, forget, lean, ship, small, table
 from .components import connected
 from .suffix_dedup import Hasher, U, keyed, mix
 
@@ -113,29 +113,31 @@ def shingle_sets(texts: list[str | None]) -> Iterator[np.ndarray]:
         yield from flush()
 
 
-def _classes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
     for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
+def _classes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in _slices(batches):
         sets = [(len(s), hashlib.blake2b(s.tobytes(), digest_size=16).digest()) for s in shingle_sets([t.as_py() for t in batch.column("text")])]
         yield pa.RecordBatch.from_arrays([batch.column("doc"), pa.array([n for n, _ in sets], pa.int64()), pa.array([d for _, d in sets], pa.binary())], names=["doc", "n", "digest"])
 
 
 def _prefix_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for at in range(0, batch.num_rows, 1024):
-            part = batch.slice(at, 1024)
-            sets = list(shingle_sets([t.as_py() for t in part.column("text")]))
-            n = np.array([len(s) for s in sets])
-            k = prefix(n)
-            key = np.concatenate([s[:m] for s, m in zip(sets, k, strict=True)])
-            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(np.repeat(part.column("doc").to_numpy(), k)), pa.array(np.repeat(n, k).astype(np.int32))], names=["key", "doc", "n"])
+    for part in _slices(batches):
+        sets = list(shingle_sets([t.as_py() for t in part.column("text")]))
+        n = np.array([len(s) for s in sets])
+        k = prefix(n)
+        key = np.concatenate([s[:m] for s, m in zip(sets, k, strict=True)])
+        yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(np.repeat(part.column("doc").to_numpy(), k)), pa.array(np.repeat(n, k).astype(np.int32))], names=["key", "doc", "n"])
 
 
 def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for at in range(0, batch.num_rows, 512):
-            part = batch.slice(at, 512)
-            sets = [s.view(np.int64) for s in shingle_sets([t.as_py() for t in part.column("text")])]
-            yield pa.RecordBatch.from_arrays([part.column("doc"), pa.array(sets, pa.list_(pa.int64()))], names=["doc", "set"])
+    for part in _slices(batches):
+        sets = [s.view(np.int64) for s in shingle_sets([t.as_py() for t in part.column("text")])]
+        yield pa.RecordBatch.from_arrays([part.column("doc"), pa.array(sets, pa.list_(pa.int64()))], names=["doc", "set"])
 
 
 MET = "a long, b long, n int, m int, times int, key long"
@@ -210,7 +212,7 @@ def _threshold(n: Column) -> Column:
 
 def meet(rows: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Stored candidate pairs (a, b) of rows (key, doc, n), stored sets (doc, n, c) left over, and rows of overfull regions."""
-    met = durable(rows.repartition("key").sortWithinPartitions("key", "doc").mapInArrow(_regions, MET))
+    met = durable(rows.repartition("key").sortWithinPartitions("key", "doc").mapInArrow(lean(_regions), MET))
     crowded = met.where("times = 0").select("key", F.col("a").alias("doc"), "n")
     count = durable(crowded.groupBy("doc").agg(F.count(F.lit(1)).alias("c"), F.first("n").alias("n")))
     pairs = met.where("times > 0").groupBy("a", "b").agg(F.first("n").alias("n"), F.first("m").alias("m"), F.sum("times").alias("times"))
@@ -319,12 +321,12 @@ def _only(texts: DataFrame, ids: DataFrame) -> DataFrame:
 def near_duplicates(texts: DataFrame) -> DataFrame:
     """Rows (doc, n_shingles, label) of texts (doc, text); the label is the least doc of the component."""
     ship(texts.sparkSession)
-    classes = durable(texts.mapInArrow(_classes, "doc long, n long, digest binary"))
+    classes = durable(texts.mapInArrow(lean(_classes), "doc long, n long, digest binary"))
     reps = durable(classes.where("n > 0").groupBy("digest").agg(F.min("doc").alias("doc")))
     ids = reps.select("doc")
-    pairs, left, _ = meet(_only(texts, ids).mapInArrow(_prefix_rows, "key long, doc long, n int"))
+    pairs, left, _ = meet(_only(texts, ids).mapInArrow(lean(_prefix_rows), "key long, doc long, n int"))
     wanted = durable(pairs.select(F.col("a").alias("doc")).unionByName(pairs.select(F.col("b").alias("doc"))).unionByName(left.select("doc")).distinct())
-    sets = durable(_only(texts, wanted).mapInArrow(_set_rows, "doc long, set array<long>"))
+    sets = durable(_only(texts, wanted).mapInArrow(lean(_set_rows), "doc long, set array<long>"))
     # Again, with the sets left over, rarest shingles first.
     again = sets.join(left.select("doc"), "doc", "left_semi")
     each = again.select("doc", F.explode("set").alias("key"))

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import durable, ship, table
+from .common import durable, lean, ship, table
 from .jaccard_join import LOWER, SPACE
 from .suffix_dedup import Hasher, U, mix
 
@@ -147,7 +147,7 @@ def learn(docs: DataFrame, labels: DataFrame) -> tuple[list[str], Classifier] |
 
 def _features(model: Classifier):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(at, 512) for b in batches for at in range(0, b.num_rows, 512)):
             words = list(word_buckets([t.as_py() or "" for t in batch.column("_text")]))
             rest = [c for c in batch.schema.names if c != "_text"]
             p = model.posteriors(words)
@@ -208,7 +208,7 @@ def fit_rates(features: DataFrame, domains: list[str], weights: dict[str, float]
     t, last = 1.0, np.inf
     for _ in range(STEPS):
         if pulls:
-            rows = features.mapInArrow(_sums(pulls, step, per_document, k), "total array<double>")
+            rows = features.mapInArrow(lean(_sums(pulls, step, per_document, k)), "total array<double>")
             now = np.array(rows.agg(F.array(*[F.sum(F.col("total")[i]) for i in range(k)]).alias("s")).first()["s"])
         error = (now - target) / tokens
         size = float(np.abs(error).max())
@@ -242,9 +242,9 @@ def mix_documents(docs: DataFrame, labels: DataFrame, keep: list[str], weights:
         plain = docs.select(*keep, F.regexp_count(F.coalesce("text", F.lit("")), F.lit(r"[^\x20\x09-\x0D]+")).cast("long").alias("tokens"))
         return plain.withColumns({"posterior": F.array(F.lit(1.0)), "rate": F.lit(1.0)}), ["plain"]
     domains, model = learned
-    features = durable(docs.select(*keep, F.col("text").alias("_text")).mapInArrow(_features(model), f"{fields}, tokens long, posterior array<double>"))
+    features = durable(docs.select(*keep, F.col("text").alias("_text")).mapInArrow(lean(_features(model)), f"{fields}, tokens long, posterior array<double>"))
     steps = fit_rates(features.select("tokens", "posterior"), domains, weights or TARGETS, repeat)
-    return features.mapInArrow(_rates(*steps), f"{fields}, tokens long, posterior array<double>, rate double"), domains
+    return features.mapInArrow(lean(_rates(*steps)), f"{fields}, tokens long, posterior array<double>, rate double"), domains
 
 
 def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

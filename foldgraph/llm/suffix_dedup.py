@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import durable, forget, ship, table
+from .common import durable, forget, lean, ship, table
 
 LENGTH, GRAM = 100, 24
 WINDOWS = LENGTH - GRAM + 1
@@ -293,7 +293,7 @@ def _sorted_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
 def refine(rows: DataFrame) -> DataFrame:
     """One round: buckets are brought together and their classes told apart."""
     dealt = rows.repartition("core").sortWithinPartitions("core", "span", "doc", "pos")
-    return durable(dealt.mapInArrow(_sorted_buckets, ROWS_DDL))
+    return durable(dealt.mapInArrow(lean(_sorted_buckets), ROWS_DDL))
 
 
 def _with(texts: DataFrame, found: DataFrame, how: str) -> DataFrame:
@@ -320,16 +320,16 @@ def _pack(columns: list[str], join: bool):
 
 def _by_document(rows: DataFrame, columns: list[str], join: bool = False) -> DataFrame:
     lists = rows.groupBy("doc").agg(F.collect_list(F.struct(*columns)).alias("list"))
-    return durable(lists.mapInArrow(_pack(columns, join), "doc long, packed binary"))
+    return durable(lists.mapInArrow(lean(_pack(columns, join)), "doc long, packed binary"))
 
 
 def repeated_spans(texts: DataFrame) -> DataFrame:
     """Stored rows (doc, packed starts and stops) of the bytes to remove; ``texts`` has doc, all different, and text."""
     ship(texts.sparkSession)
-    rounds = [refine(texts.mapInArrow(_initial, ROWS_DDL))]
+    rounds = [refine(texts.mapInArrow(lean(_initial), ROWS_DDL))]
     for run in RUNS:
         active = _by_document(rounds[-1].where("low >= 0"), ["pos", "low", "high"])
-        rounds.append(refine(_with(texts, active, "inner").select("doc", "text", "packed").mapInArrow(_split(run), ROWS_DDL)))
+        rounds.append(refine(_with(texts, active, "inner").select("doc", "text", "packed").mapInArrow(lean(_split(run)), ROWS_DDL)))
         forget(active)
     spans = rounds[0].where("low < 0")
     for r in rounds[1:]:
@@ -377,7 +377,7 @@ def remove_repeats(docs: DataFrame, keep: list[str], with_text: bool = False) ->
     spans = repeated_spans(numbered.select("doc", "text"))
     rows = _with(numbered, spans, "left").select(*[F.col(c) for c in keep if c != "text"], "text", "packed")
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*[c for c in keep if c != "text"]).schema)
-    return rows.mapInArrow(_cut(with_text), fields + ", n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept_text string" * with_text)
+    return rows.mapInArrow(lean(_cut(with_text)), fields + ", n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept_text string" * with_text)
 
 
 def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

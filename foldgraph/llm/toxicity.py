@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ship, table
+from .common import lean, ship, table
 
 SAMPLE, SAMPLE_CHARS = 2500, 20_000_000
 #: Every byte is written twice, so that a stem of four bytes is long enough for a match (seven bytes) to pay, and windows
@@ -194,7 +194,7 @@ def score(docs: DataFrame, model: dict | None, keep: list[str]) -> DataFrame:
     ship(docs.sparkSession)
     rows = docs.select(*keep, F.col("text").alias("_text"))
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
-    return rows.mapInArrow(_score(model), f"{fields}, score double")
+    return rows.mapInArrow(lean(_score(model)), f"{fields}, score double")
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
