@@ -1,0 +1 @@
+"""The methods that the engine is compared with."""
