@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import LongType, StructType
 
 
-@udtf(returnType="nbr long")
+@udtf(returnType=StructType().add("nbr", LongType()))
 class Walk:
     def eval(self, near):
         for x in near or []:

@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from ..catalog import EDGES_SQL, Graph
 from ..plans.pattern import count, match
+from ..plans.text import parse
 from ..registry import query
 from ..workloads import lsqb
 
@@ -21,3 +22,13 @@ for _q in lsqb.SQL:
 
 for _q, _root in (("q2", "o1"), ("q3", "a"), ("q4", "o"), ("q5", "r"), ("q6", "c1"), ("q7", "o"), ("q8", "r"), ("q9", "c1")):
     query(f"pat_general_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q, r=_root: count(match(Graph(spark, d), lsqb.patterns()[q], root=r)))
+
+for _q in ("q4", "q5", "q6", "q7", "q8", "q9"):
+    query(f"lsqb_nested_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q: lsqb.nested_count(Graph(spark, d), q))
+
+
+@query("pat_text", lsqb.SQL["q5"])
+def _(spark, d):
+    """A pattern given as text."""
+    g = Graph(spark, d)
+    return count(match(g, parse("(r)-[REPLY_TO]->(o), (o)-[HAS_TAG]->(p1), (r)-[HAS_TAG]->(p2) WHERE p1 <> p2"), root="r"))

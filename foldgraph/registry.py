@@ -21,8 +21,11 @@ def query(name: str, sql: str | None = None):
 
 
 def queries() -> dict[str, Callable]:
+    from . import queries as _  # noqa: F401  registers them
+
     return _QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
+    queries()
     return _SQL

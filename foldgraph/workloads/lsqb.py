@@ -61,13 +61,52 @@ def two_tag_count(graph: Graph, negative: bool):
 
 
 def hop_count(graph: Graph, negative: bool):
-    """Two hops weighted by the last customer's interests, so parts are never listed."""
+    """Two hops weighted by the last customer's interests, so parts are never listed.
+
+    Without the negative edge no pair of customers is listed either: what reaches the middle one times what it reaches,
+    less the walks that come back.
+    """
     k = graph.edges("KNOWS").select("src", "dst")
     interest = graph.edges("INTERESTED_IN").groupBy(F.col("src").alias("c3")).agg(F.count(F.lit(1)).alias("n"))
-    rows = k.select(F.col("src").alias("c1"), F.col("dst").alias("c2")).join(k.select(F.col("src").alias("c2"), F.col("dst").alias("c3")).join(interest, "c3"), "c2").where("c1 <> c3")
     if negative:
+        ends = k.select(F.col("src").alias("c2"), F.col("dst").alias("c3")).join(interest, "c3")
+        rows = k.select(F.col("src").alias("c1"), F.col("dst").alias("c2")).join(ends, "c2").where("c1 <> c3")
         rows = rows.join(k.select(F.col("src").alias("c1"), F.col("dst").alias("c3")), ["c1", "c3"], "left_anti")
-    return rows.agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("n"))
+        return rows.agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("n"))
+    coming = k.groupBy(F.col("dst").alias("c2")).agg(F.count(F.lit(1)).alias("into"))
+    weighed = k.select(F.col("src").alias("c2"), F.col("dst").alias("c3")).join(interest, "c3")
+    back = k.select(F.col("dst").alias("c2"), F.col("src").alias("c3"), F.lit(1).alias("back"))
+    going = weighed.join(back, ["c2", "c3"], "left").groupBy("c2").agg(F.sum("n").alias("out"), F.sum(F.when(F.col("back") == 1, F.col("n")).otherwise(0)).alias("returned"))
+    return coming.join(going, "c2").agg(F.coalesce(F.sum(F.col("into") * F.col("out") - F.col("returned")), F.lit(0)).cast("long").alias("n"))
+
+
+def nested_count(graph: Graph, q: str):
+    """One row for each root with its branches as arrays; counts come from their sizes, and nothing is exploded."""
+    t, k = graph.edges("HAS_TAG"), graph.edges("KNOWS")
+    arrays = lambda e, key, value, name: e.groupBy(F.col(key).alias("o")).agg(F.collect_list(value).alias(name))
+    total = lambda rows, value: rows.agg(F.coalesce(F.sum(value), F.lit(0)).cast("long").alias("n"))
+    if q in ("q4", "q7"):
+        how = "inner" if q == "q4" else "left"
+        rows = arrays(t, "src", "dst", "parts").join(arrays(graph.edges("LIKES"), "dst", "src", "likers"), "o", how).join(arrays(graph.edges("REPLY_TO"), "dst", "src", "replies"), "o", how)
+        size = lambda c: F.when(F.col(c).isNull(), 1).otherwise(F.size(c)).cast("long")
+        return total(rows, size("parts") * size("likers") * size("replies"))
+    if q in ("q5", "q8"):
+        parts = arrays(t, "src", "dst", "parts")
+        rows = graph.edges("REPLY_TO").select(F.col("src").alias("r"), F.col("dst").alias("o")).join(parts, "o").join(parts.toDF("r", "own"), "r")
+        shared = F.size(F.array_intersect("parts", "own")).cast("long")
+        a, b = F.size("parts").cast("long"), F.size("own").cast("long")
+        return total(rows, a * b - shared if q == "q5" else (a - shared) * b)
+    if q in ("q6", "q9"):
+        interest = graph.edges("INTERESTED_IN").groupBy(F.col("src").alias("dst")).agg(F.count(F.lit(1)).alias("n"))
+        reach = k.join(interest, "dst").groupBy(F.col("src").alias("c2")).agg(F.collect_list(F.struct(F.col("dst").alias("c"), "n")).alias("ends"))
+        rows = k.select(F.col("src").alias("c1"), F.col("dst").alias("c2")).join(reach, "c2")
+        if q == "q9":
+            rows = rows.join(k.groupBy(F.col("src").alias("c1")).agg(F.collect_set("dst").alias("near")), "c1")
+            fits = lambda e: (e["c"] != F.col("c1")) & ~F.array_contains(F.col("near"), e["c"])
+        else:
+            fits = lambda e: e["c"] != F.col("c1")
+        return total(rows, F.aggregate(F.filter("ends", fits), F.lit(0).cast("long"), lambda n, e: n + e["n"]))
+    raise ValueError(f"{q} has no nested form here")
 
 
 def q4_tree(graph: Graph) -> Folded:
