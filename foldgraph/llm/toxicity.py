@@ -1,8 +1,9 @@
 """Operator 7: toxicity by compression distance.
 
-Two zstandard dictionaries are trained on a bounded sample of labelled texts: both hold ordinary text; one also holds
-what toxic texts repeat and ordinary ones lack.  Each text is cut into overlapping windows of bytes, each window
-is compressed with both, and the bytes saved by the toxic dictionary are the window's distance.  A logistic curve
+Texts are compressed as streams of words: each lower-case word is one code of 9 bytes, a hash, so that words match whole
+or not at all.  Two zstandard dictionaries are trained on a bounded sample of labelled texts: both hold ordinary words;
+one also holds what toxic texts repeat and ordinary ones lack.  Each text is cut into windows of words, each window is
+compressed with both, and the bytes saved by the toxic dictionary are the window's distance.  A logistic curve
 fitted on labelled texts that the dictionaries have not seen calibrates a text's distances into a score.
 
 Bound: ``SAMPLE`` labelled texts of each class, the first by a hash of doc_id, and of them at most ``SAMPLE_CHARS``
@@ -23,97 +24,127 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
 
-from .common import lean, ship, table
+from .common import boxed, lean, ship, table, unboxed
+from .jaccard_join import LOWER
+from .suffix_dedup import Hasher, U, mix
 
 SAMPLE, SAMPLE_CHARS = 2500, 20_000_000
-#: Every byte is written twice, so that a stem of four bytes is long enough for a match (seven bytes) to pay, and windows
-#: stay under the 64 bytes from which zstandard codes literals by entropy: lengths then differ by matches alone.
-TWICE, MIN_MATCH, WINDOW, STRIDE = 2, 7, 31, 21
-#: Bytes that a window must save with the toxic dictionary to be clear.
-CLEAR = 7
-GRAM = 5
-#: A run of so many characters is toxic if this many times likelier in toxic texts, and in this share of them.
-RATIO, SHARE = 60.0, 0.03
-BASE_WORDS, MOST_BYTES = 300, 4000
+#: Bytes of a word's code, and words in a window: windows stay under the 64 bytes from which zstandard codes literals by
+#: entropy, so that lengths differ by matches alone; and codes start at multiples of three, the places of a dictionary
+#: that zstandard always indexes, so that what both dictionaries hold is found in both.
+CODE, WINDOW = 9, 7
+#: Bytes that a window must save with the toxic dictionary to be clear, by three measures.
+CLEAR = (2, 4, 7)
+#: A word is toxic if this many times likelier in toxic texts, in this share of them, and behind so many words for each text.
+RATIO, SHARE, SCATTER = 60.0, 0.008, 0.6
+BASE_WORDS, MOST_WORDS = 300, 600
 THRESHOLD = 0.7
 #: Toxic share of the weighted calibration sample; above the labels' own share, as a missed toxic text costs more than
 #: a refused clean one.
 PRIOR = 0.3
-#: Stripped off words before training (fixed values).
-EDGES = ".,;:!?|%$&*#<>()\"'"
-
-
-def plain(text: str) -> bytes:
-    return np.frombuffer(f" {' '.join(text.lower().split())} ".encode("utf-8", "replace"), np.uint8).repeat(TWICE).tobytes()
+#: All that parts words: ASCII other than letters and digits (fixed values).
+PARTS = np.array([c < 128 and not chr(c).isalnum() for c in range(256)])
+
+
+def word_codes(texts: list[str]) -> Iterator[np.ndarray]:
+    """The codes of each text's words, letters A to Z in lower case."""
+    hasher, room = None, 0
+    group: list[bytes] = []
+
+    def flush() -> Iterator[np.ndarray]:
+        nonlocal hasher, room
+        data = LOWER[np.frombuffer(b" ".join([*group, b""]), np.uint8)]
+        if len(data) > room:
+            room = max(len(data), 1 << 19)
+            hasher = Hasher(room)
+        with np.errstate(over="ignore"):
+            hasher.load(data)
+            gap = PARTS[data]
+            start = np.flatnonzero(~gap & np.r_[True, gap[:-1]])
+            stop = np.flatnonzero(~gap & np.r_[gap[1:], True]) + 1
+            codes = hasher.of(0, start, stop) ^ mix((stop - start).astype(U))
+        first = 0
+        for last in np.searchsorted(start, np.cumsum([len(t) + 1 for t in group])).tolist():
+            yield codes[first:last]
+            first = last
+
+    size = 0
+    for t in texts:
+        b = t.encode("utf-8", "surrogatepass")
+        if group and size + len(b) > 1 << 18:
+            yield from flush()
+            group.clear()
+            size = 0
+        group.append(b)
+        size += len(b) + 1
+    if group:
+        yield from flush()
 
 
 def compressor(content: bytes):
     import zstandard as zs
 
-    params = zs.ZstdCompressionParameters(min_match=MIN_MATCH, strategy=zs.STRATEGY_DFAST, window_log=14, chain_log=13, hash_log=15, search_log=1, target_length=1, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
-    learned = zs.ZstdCompressionDict(np.frombuffer(content, np.uint8).repeat(TWICE).tobytes(), dict_type=zs.DICT_TYPE_RAWCONTENT)
+    params = zs.ZstdCompressionParameters(min_match=7, strategy=zs.STRATEGY_DFAST, window_log=15, chain_log=16, hash_log=16, search_log=1, target_length=1, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
+    learned = zs.ZstdCompressionDict(content, dict_type=zs.DICT_TYPE_RAWCONTENT)
     learned.precompute_compress(compression_params=params)
     return zs.ZstdCompressor(dict_data=learned, compression_params=params).compress
 
 
-def _words(text: str) -> set[str]:
-    return {f" {w.strip(EDGES)} " for w in text.lower().split()}
+def stream(codes: np.ndarray) -> bytes:
+    """The codes as bytes, nine for each word."""
+    out = np.empty((len(codes), CODE), np.uint8)
+    out[:, :8] = codes.astype("<u8").view(np.uint8).reshape(-1, 8)
+    out[:, 8] = mix(codes) & U(255)
+    return out.tobytes()
 
 
-def _grams(words: set[str]) -> set[str]:
-    return {w[i : i + GRAM] for w in words for i in range(len(w) - GRAM + 1)}
+def _apart(texts: list[np.ndarray]) -> list[np.ndarray]:
+    """Texts without near copies of earlier ones: those that share two of their three least shingle hashes."""
+    seen: set[int] = set()
+    out = []
+    for w in texts:
+        with np.errstate(over="ignore"):
+            s = mix(w[:-2] * U(3) + w[1:-1] * U(5) + w[2:]) if len(w) > 2 else w
+        least = np.unique(s)[:3].tolist()
+        if not least or sum(h in seen for h in least) < min(2, len(least)):
+            out.append(w)
+            seen.update(least)
+    return out
 
 
-def _toxic_spans(toxic: list[set[str]], ordinary: list[set[str]]) -> list[str]:
-    """Parts of words that toxic texts repeat and ordinary ones lack, commonest first.
-
-    Grams far likelier in toxic texts are joined where they overlap in a word; of two spans one of which holds the
-    other only the inner one stays.
-    """
+def train(toxic: list[np.ndarray], ordinary: list[np.ndarray]) -> tuple[bytes, bytes]:
+    """Contents of the toxic and the ordinary dictionary from texts' codes; near copies of a text count once."""
+    toxic, ordinary = _apart(toxic), _apart(ordinary)
     df = [Counter(), Counter()]
     for seen, texts in zip(df, (ordinary, toxic), strict=True):
-        for words in texts:
-            seen.update(_grams(words))
+        for w in texts:
+            seen.update(np.unique(w).tolist())
     least = max(3, SHARE * len(toxic))
-    pure = {g for g, a in df[1].items() if a >= least and (a / len(toxic)) / ((df[0][g] + 0.5) / len(ordinary)) >= RATIO}
-    spans: Counter = Counter()
-    for words in toxic:
-        mine = set()
-        for w in words:
-            at = [i for i in range(len(w) - GRAM + 1) if w[i : i + GRAM] in pure]
-            if at:
-                mine.add(w[at[0] : at[-1] + GRAM])
-        spans.update(mine)
-    chosen: list[str] = []
-    for s in sorted((s for s, a in spans.items() if a >= least), key=lambda s: (len(s), s)):
-        if not any(c in s for c in chosen):
-            chosen.append(s)
-    return sorted(chosen, key=lambda s: (-spans[s], s))
-
-
-def train(toxic: list[str], ordinary: list[str]) -> tuple[bytes, bytes]:
-    """Contents of the toxic and the ordinary dictionary; a text counts once, however often it comes."""
-    toxic, ordinary = sorted(set(toxic)), sorted(set(ordinary))
-    front = "\n".join(reversed(_toxic_spans([_words(t) for t in toxic], [_words(t) for t in ordinary]))).encode()[-MOST_BYTES:]
-    words: Counter = Counter()
-    for t in ordinary:
-        words.update(t.lower().split())
-    base = " ".join(w for w, _ in reversed(words.most_common(BASE_WORDS)))
-    body = f" {base} ".encode()
-    return front + body, bytes(len(front)) + body  # padded, so that what both hold lies at the same distance
-
-
-def features(text: str, toxic, ordinary) -> tuple[float, ...]:
-    """The largest distance of a window; how many windows, and what share of them, have a clear one; the clear ones' mean."""
-    data, size, step = plain(text), TWICE * WINDOW, TWICE * STRIDE
-    gains = [len(ordinary(w)) - len(toxic(w)) for w in (data[i : i + size] for i in range(0, max(1, len(data) - size + step), step))]
-    clear = [g for g in gains if g >= CLEAR]
-    strong = sum(g > CLEAR for g in clear)
-    return (
-        float(max(0, *gains, 0)), math.log1p(len(clear)), math.log1p(strong),
-        math.log1p(1000 * len(clear) / len(gains)), math.log1p(1000 * strong / len(gains)), sum(clear) / max(1, len(clear)),
-    )
+    rare = {w for w, a in df[1].items() if a >= least and (a / len(toxic)) / ((df[0][w] + 0.5) / len(ordinary)) >= RATIO}
+    # Words of a passage that some toxic texts share stand behind one word always; these do not count.
+    behind: dict[int, set[int]] = {w: set() for w in rare}
+    known = np.array(sorted(rare), U)
+    for w in toxic:
+        at = np.flatnonzero(np.isin(w[1:], known))
+        for x, before in zip(w[at + 1].tolist(), w[at].tolist(), strict=True):
+            behind[x].add(before)
+    chosen = sorted((-df[1][w], w) for w in rare if len(behind[w]) >= SCATTER * df[1][w])[:MOST_WORDS]
+    front = stream(np.array([w for _, w in reversed(chosen)], U))
+    base = stream(np.array([w for w, _ in reversed(df[0].most_common(BASE_WORDS))], U))
+    return front + base, bytes(len(front)) + base  # padded, so that what both hold lies at the same distance
+
+
+def features(codes: np.ndarray, toxic, ordinary) -> tuple[float, ...]:
+    """The largest distance of a window; how many windows, and what share of them, have a clear one, by three measures of clear."""
+    data, size = stream(codes), CODE * WINDOW
+    gains = [len(ordinary(w)) - len(toxic(w)) for w in (data[i : i + size] for i in range(0, max(1, len(data)), size))]
+    out = [float(max(0, *gains, 0))]
+    for least in CLEAR:
+        n = sum(g >= least for g in gains)
+        out += [math.log1p(n), math.log1p(1000 * n / len(gains))]
+    return tuple(out)
 
 
 def calibrate(x: np.ndarray, y: np.ndarray, weight: np.ndarray) -> np.ndarray:
@@ -135,6 +166,7 @@ def fit(texts: list[str], labels: list[int], share: float = PRIOR) -> dict | Non
     """
     if len(set(labels)) < 2:
         return None
+    texts = list(word_codes(texts))
     held = [i % 3 == 0 for i in range(len(texts))]
     if sum(h and y for h, y in zip(held, labels, strict=True)) < 40:
         held = [True] * len(texts)
@@ -157,10 +189,10 @@ def _score(model: dict | None):
         if model:
             a, b = compressor(model["toxic"]), compressor(model["ordinary"])
             beta = [model["beta"][0], *(c / s for c, s in zip(model["beta"][1:], model["scale"], strict=True))]
-        for batch in batches:
+        for batch in (x.slice(at, 512) for x in batches for at in range(0, x.num_rows, 512)):
             scores = []
-            for text in batch.column("_text"):
-                z = beta[0] + sum(c * v for c, v in zip(beta[1:], features(text.as_py() or "", a, b), strict=True)) if model else -math.inf
+            for codes in word_codes([t.as_py() or "" for t in batch.column("_text")]):
+                z = beta[0] + sum(c * v for c, v in zip(beta[1:], features(codes, a, b), strict=True)) if model else -math.inf
                 scores.append(1 / (1 + math.exp(-max(-700.0, z))))
             rest = [c for c in batch.schema.names if c != "_text"]
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in rest), pa.array(scores, schema[0].type)], names=[*rest, "score"])
@@ -192,9 +224,8 @@ def learn(docs: DataFrame, labels: DataFrame) -> dict | None:
 def score(docs: DataFrame, model: dict | None, keep: list[str]) -> DataFrame:
     """The columns ``keep`` of every row of ``docs`` and its score."""
     ship(docs.sparkSession)
-    rows = docs.select(*keep, F.col("text").alias("_text"))
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
-    return rows.mapInArrow(lean(_score(model)), f"{fields}, score double")
+    rows = docs.select(boxed(keep), F.col("text").alias("_text"))
+    return unboxed(rows.mapInArrow(lean(_score(model)), StructType([rows.schema["_kept"], StructField("score", DoubleType())])), ["score"])
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
