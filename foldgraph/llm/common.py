@@ -8,7 +8,7 @@ import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Words are maximal runs of anything but the ASCII space and the five ASCII control blanks (fixed values).
@@ -84,6 +84,17 @@ def ship(spark: SparkSession) -> None:
     spark.sparkContext.addPyFile(out)
 
 
+def boxed(keep: list[str]) -> Column:
+    """The columns to keep in one struct, out of the way of an operator's own names."""
+    return F.struct(*[F.col(f"`{c}`") for c in keep]).alias("_kept")
+
+
+def unboxed(df: DataFrame, outputs: list[str]) -> DataFrame:
+    """The kept columns and the operator's; a kept column with the name of one of the operator's gets ``_in`` behind it."""
+    names = df.schema["_kept"].dataType.names
+    return df.select(*[F.col("_kept").getField(n).alias(f"{n}_in" if n in outputs else n) for n in names], *outputs)
+
+
 def relieve() -> None:
     """Gives memory of earlier tasks in this Python worker back to the system, kept tokenizers too."""
     import ctypes
@@ -112,7 +123,3 @@ def lean(run):
 
     return leanly
 
-
-def key_of(*cols: str):
-    """A 64-bit row key of several columns, null-safe."""
-    return F.xxhash64(*[F.coalesce(F.col(c).cast("string"), F.lit("\0")) for c in cols])

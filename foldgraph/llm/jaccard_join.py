@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import durable, forget, lean, ship, small, table
+from .common import durable, lean, lookup, ship, small, table
 from .components import connected
 from .suffix_dedup import Hasher, U, keyed, mix
 
@@ -293,8 +293,8 @@ def cluster_join(crowded: DataFrame, left: DataFrame, sets: DataFrame) -> DataFr
     In a cluster of more than PART sets a pivot links what is near; of the rest each is compared with every part.
     """
     rows = crowded.join(left.select("doc", "c"), "doc")
-    first = rows.groupBy("key").agg(F.min("doc").alias("b"))
-    label = connected(rows.join(first, "key").select(F.col("doc").alias("a"), "b").distinct())
+    first = durable(rows.groupBy("key").agg(F.min("doc").alias("b")))
+    label = connected(lookup(rows, first, ["key"]).select(F.col("doc").alias("a"), "b").distinct())
     members = durable(label.select(F.col("node").alias("doc"), "label").join(left.select("doc", F.col("c") / F.col("n")), "doc").toDF("doc", "label", "share"))
     sizes = members.groupBy("label").agg(F.count(F.lit(1)).alias("size"), F.max_by("doc", F.struct("share", "doc")).alias("pivot"))
     members = members.join(sizes, "label").join(sets, "doc")

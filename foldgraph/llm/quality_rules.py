@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD, durable, lookup, table
+from .common import WORD, boxed, durable, lookup, table, unboxed
 
 #: Characters counted as symbols (fixed values).
 SYMBOLS = r"[#*$%&|<>]"
@@ -92,10 +92,12 @@ def host_verdicts(measured: DataFrame, host: str = "source") -> DataFrame:
 
 def apply_rules(docs: DataFrame, keep: list[str], host: str = "source") -> DataFrame:
     """Measures, the host's shrunk failure rate and ``kept`` for each row of ``docs``."""
-    measured = durable(document_rules(docs, list(dict.fromkeys([*keep, host]))))
-    keyed = measured.withColumns({"_host": F.coalesce(F.col(host), F.lit("")), "_none": F.col(host).isNull()})
-    joined = lookup(keyed, host_verdicts(measured, host), ["_host", "_none"])
-    return joined.withColumn("kept", ~F.col("base_failed") & ~F.col("host_refused")).drop("_host", "_none")
+    rows = docs.select(boxed(keep), F.col(f"`{host}`").cast("string").alias("_name"), "text")
+    measured = durable(document_rules(rows, ["_kept", "_name"]))
+    keyed = measured.withColumns({"_host": F.coalesce("_name", F.lit("")), "_none": F.col("_name").isNull()})
+    joined = lookup(keyed, host_verdicts(measured, "_name"), ["_host", "_none"])
+    out = joined.withColumn("kept", ~F.col("base_failed") & ~F.col("host_refused"))
+    return unboxed(out, [*MEASURES, "base_failed", "host_docs", "host_failed", "host_rate", "host_refused", "kept"])
 
 
 def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,8 +21,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DoubleType, StructType
 
-from .common import durable, lean, ship, table
+from .common import boxed, durable, lean, ship, table, unboxed
 from .jaccard_join import LOWER, SPACE
 from .suffix_dedup import Hasher, U, mix
 
@@ -236,15 +237,17 @@ def _rates(pulls, step, per_document):
 def mix_documents(docs: DataFrame, labels: DataFrame, keep: list[str], weights: dict[str, float] | None = None, repeat: bool = True) -> tuple[DataFrame, list[str]]:
     """The columns ``keep`` of ``docs`` with tokens, posteriors and fitted rate, and the domains' names."""
     ship(docs.sparkSession)
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
     learned = learn(docs, labels)
     if learned is None:
-        plain = docs.select(*keep, F.regexp_count(F.coalesce("text", F.lit("")), F.lit(r"[^\x20\x09-\x0D]+")).cast("long").alias("tokens"))
-        return plain.withColumns({"posterior": F.array(F.lit(1.0)), "rate": F.lit(1.0)}), ["plain"]
+        plain = docs.select(boxed(keep), F.regexp_count(F.coalesce("text", F.lit("")), F.lit(r"[^\x20\x09-\x0D]+")).cast("long").alias("tokens"))
+        return unboxed(plain.withColumns({"posterior": F.array(F.lit(1.0)), "rate": F.lit(1.0)}), ["tokens", "posterior", "rate"]), ["plain"]
     domains, model = learned
-    features = durable(docs.select(*keep, F.col("text").alias("_text")).mapInArrow(lean(_features(model)), f"{fields}, tokens long, posterior array<double>"))
+    rows = docs.select(boxed(keep), F.col("text").alias("_text"))
+    made = StructType([rows.schema["_kept"]]).add("tokens", "long").add("posterior", ArrayType(DoubleType()))
+    features = durable(rows.mapInArrow(lean(_features(model)), made))
     steps = fit_rates(features.select("tokens", "posterior"), domains, weights or TARGETS, repeat)
-    return features.mapInArrow(lean(_rates(*steps)), f"{fields}, tokens long, posterior array<double>, rate double"), domains
+    rated = features.mapInArrow(lean(_rates(*steps)), StructType(made.fields).add("rate", "double"))
+    return unboxed(rated, ["tokens", "posterior", "rate"]), domains
 
 
 def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -27,8 +27,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from .common import durable, forget, lean, ship, table
+from .common import boxed, durable, forget, lean, ship, table, unboxed
 
 LENGTH, GRAM = 100, 24
 WINDOWS = LENGTH - GRAM + 1
@@ -373,11 +374,12 @@ def _cut(with_text: bool):
 
 def remove_repeats(docs: DataFrame, keep: list[str], with_text: bool = False) -> DataFrame:
     """The columns ``keep`` of each document, its sizes and digest, and what is left of its text if asked."""
-    numbered = keyed(docs.select(*dict.fromkeys([*keep, "doc_id", "text"])))
+    numbered = keyed(docs.select(boxed(keep), "doc_id", "text"))
     spans = repeated_spans(numbered.select("doc", "text"))
-    rows = _with(numbered, spans, "left").select(*[F.col(c) for c in keep if c != "text"], "text", "packed")
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*[c for c in keep if c != "text"]).schema)
-    return rows.mapInArrow(lean(_cut(with_text)), fields + ", n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept_text string" * with_text)
+    rows = _with(numbered, spans, "left").select("_kept", "text", "packed")
+    made = StructType().add(rows.schema["_kept"]).add("n_bytes", "long").add("n_removed", "long").add("n_spans", "long").add("kept_sha256", "string")
+    made = made.add("kept_text", "string") if with_text else made
+    return unboxed(rows.mapInArrow(lean(_cut(with_text)), made), made.names[1:])
 
 
 def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

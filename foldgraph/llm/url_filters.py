@@ -17,7 +17,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import durable, lookup, table
+from .common import boxed, durable, lookup, table, unboxed
 from .quality_rules import beta_prior
 
 #: (verdict, host, path prefix) (fixed values).
@@ -81,11 +81,12 @@ def reputation(pages: DataFrame, outcomes: DataFrame) -> DataFrame:
 def judge_urls(pages: DataFrame, outcomes: DataFrame, keep: list[str]) -> DataFrame:
     """host, path, rule, verdict and the host's posterior for every row of ``pages`` (page_id, url)."""
     host, path = host_and_path(F.col("url"))
-    cut = pages.select(*keep, host.alias("host"), path.alias("path"))
+    cut = pages.select(boxed(keep), F.col("page_id"), host.alias("host"), path.alias("path"))
     rule, verdict = rule_of(F.col("host"), F.col("path"))
     joined = lookup(cut, reputation(cut.select("page_id", "host"), outcomes), ["host"])
-    return joined.withColumn("rule", rule).withColumn(
+    out = joined.withColumn("rule", rule).withColumn(
         "verdict", F.coalesce(verdict, F.when(F.col("refused"), F.lit("block")).otherwise(F.lit("allow"))))
+    return unboxed(out, ["host", "path", "rule", "verdict", "host_labelled", "mean", "bound"])
 
 
 def op5_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
