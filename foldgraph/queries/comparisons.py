@@ -15,7 +15,10 @@ from ..registry import query
 from ..workloads import lsqb
 from .topology import BATCH, TAGS, batch, n_orders
 
-n_rows = F.count(F.lit(1))
+
+def n_rows():
+    return F.count(F.lit(1))
+
 ROOTS = {"q1": "g", "q2": "o1", "q3": "a", "q5": "r", "q6": "c1"}
 
 
@@ -44,8 +47,8 @@ def _(spark, d):
 
 
 for _q, _root in ROOTS.items():
-    query(f"base_matcher_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q, r=_root: matchers.match_by_vertices(Graph(spark, d), lsqb.patterns()[q], r).agg(n_rows.alias("n")))
-    query(f"base_semijoin_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q, r=_root: matchers.match_by_edges(Graph(spark, d), lsqb.patterns()[q], r).agg(n_rows.alias("n")))
+    query(f"base_matcher_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q, r=_root: matchers.match_by_vertices(Graph(spark, d), lsqb.patterns()[q], r).agg(n_rows().alias("n")))
+    query(f"base_semijoin_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q, r=_root: matchers.match_by_edges(Graph(spark, d), lsqb.patterns()[q], r).agg(n_rows().alias("n")))
 
 
 @query("base_semijoin_filter_sizes", EDGES_SQL + """, e0 AS (SELECT src o1, dst o2 FROM reply_to), e1 AS (SELECT src c1, dst o1 FROM placed), e2 AS (SELECT src c2, dst o2 FROM placed), e3 AS (SELECT DISTINCT src c1, dst c2 FROM knows)
@@ -54,7 +57,7 @@ def _(spark, d):
     """Candidate pairs of two pattern edges before any semi-join."""
     g = Graph(spark, d)
     pairs = matchers.edge_candidates(g, lsqb.patterns()["q2"], rounds=0)
-    one = lambda i, label: pairs[i].agg(n_rows.alias("n")).select(F.lit("before").alias("stage"), F.lit(label).alias("label"), "n")
+    one = lambda i, label: pairs[i].agg(n_rows().alias("n")).select(F.lit("before").alias("stage"), F.lit(label).alias("label"), "n")
     return one(0, "REPLY_TO").unionByName(one(3, "KNOWS"))
 
 
@@ -114,7 +117,7 @@ def _(spark, d):
     """Neighbours touched by a batch against the bound of inputs times the widest cluster."""
     g = Graph(spark, d)
     found = nb.counts(batch(g), a.cluster(g.edges("HAS_TAG")))
-    return found.agg(n_rows.alias("n_in"), F.sum("n").alias("touched"), F.max("n").alias("widest")).withColumn("within", F.col("touched") <= F.col("n_in") * F.col("widest"))
+    return found.agg(n_rows().alias("n_in"), F.sum("n").alias("touched"), F.max("n").alias("widest")).withColumn("within", F.col("touched") <= F.col("n_in") * F.col("widest"))
 
 
 @query("cost_edge_check_bound", EDGES_SQL + "SELECT (SELECT count(*) FROM orders) - 1 AS pairs, (SELECT count(*) FROM knows) AS edges, (SELECT count(*) FROM orders) - 1 + (SELECT count(*) FROM knows) AS coded")

@@ -8,7 +8,9 @@ from pyspark.sql import functions as F
 from ..catalog import Graph
 from ..registry import query
 
-n_rows = F.count(F.lit(1))
+
+def n_rows():
+    return F.count(F.lit(1))
 
 
 def t(spark, d, name):
@@ -91,46 +93,47 @@ def _(r):
 
 op("op_scalar_subquery", "SELECT o_orderkey FROM orders WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.8 FROM orders)")(lambda r: r("orders").where(F.col("o_totalprice") > r("orders").select(F.avg("o_totalprice") * 1.8).scalar()).select("o_orderkey"))
 
-op("op_agg_basic", "SELECT o_orderstatus, count(*) n, sum(o_custkey)::BIGINT s, min(o_totalprice) lo, max(o_totalprice) hi, avg(o_custkey) m FROM orders GROUP BY 1")(lambda r: r("orders").groupBy("o_orderstatus").agg(n_rows.alias("n"), F.sum("o_custkey").alias("s"), F.min("o_totalprice").alias("lo"), F.max("o_totalprice").alias("hi"), F.avg("o_custkey").alias("m")))
+op("op_agg_basic", "SELECT o_orderstatus, count(*) n, sum(o_custkey)::BIGINT s, min(o_totalprice) lo, max(o_totalprice) hi, avg(o_custkey) m FROM orders GROUP BY 1")(lambda r: r("orders").groupBy("o_orderstatus").agg(n_rows().alias("n"), F.sum("o_custkey").alias("s"), F.min("o_totalprice").alias("lo"), F.max("o_totalprice").alias("hi"), F.avg("o_custkey").alias("m")))
 op("op_agg_distinct", "SELECT l_returnflag, count(DISTINCT l_partkey) parts, count(DISTINCT l_suppkey) supps FROM lineitem GROUP BY 1")(lambda r: r("lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("supps")))
-op("op_agg_multi_key", "SELECT l_returnflag, l_linestatus, count(*) n, sum(l_quantity)::BIGINT q FROM lineitem GROUP BY 1, 2")(lambda r: r("lineitem").groupBy("l_returnflag", "l_linestatus").agg(n_rows.alias("n"), F.sum("l_quantity").cast("long").alias("q")))
+op("op_agg_multi_key", "SELECT l_returnflag, l_linestatus, count(*) n, sum(l_quantity)::BIGINT q FROM lineitem GROUP BY 1, 2")(lambda r: r("lineitem").groupBy("l_returnflag", "l_linestatus").agg(n_rows().alias("n"), F.sum("l_quantity").cast("long").alias("q")))
 op("op_agg_stats", "SELECT p_type, round(stddev_samp(p_size), 6) sd, round(var_pop(p_size), 6) vp FROM part GROUP BY 1")(lambda r: r("part").groupBy("p_type").agg(F.round(F.stddev("p_size"), 6).alias("sd"), F.round(F.var_pop("p_size"), 6).alias("vp")))
 op("op_agg_percentile", "SELECT p_type, quantile_cont(p_size, 0.5) med, quantile_cont(p_size, 0.9) p90 FROM part GROUP BY 1")(lambda r: r("part").groupBy("p_type").agg(F.median("p_size").alias("med"), F.percentile("p_size", 0.9).alias("p90")))
 op("op_agg_maxby", "SELECT o_custkey, max_by(o_orderkey, (o_totalprice, o_orderkey)) best FROM orders GROUP BY 1")(lambda r: r("orders").groupBy("o_custkey").agg(F.max_by("o_orderkey", F.struct("o_totalprice", "o_orderkey")).alias("best")))
 op("op_agg_bool", "SELECT o_custkey, bool_and(o_totalprice > 50000) a, bool_or(o_totalprice > 400000) o FROM orders GROUP BY 1")(lambda r: r("orders").groupBy("o_custkey").agg(F.bool_and(F.col("o_totalprice") > 50000).alias("a"), F.bool_or(F.col("o_totalprice") > 400000).alias("o")))
 op("op_agg_collect", "SELECT n_regionkey, array_to_string(list_sort(list(n_nationkey)), ',') AS nations FROM nation GROUP BY 1")(lambda r: r("nation").groupBy("n_regionkey").agg(F.array_join(F.sort_array(F.collect_list("n_nationkey")).cast("array<string>"), ",").alias("nations")))
-op("op_agg_filter", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') f, count(*) n FROM orders GROUP BY 1")(lambda r: r("orders").groupBy("o_orderpriority").agg(F.count_if(F.col("o_orderstatus") == "F").alias("f"), n_rows.alias("n")))
-op("op_having", "SELECT o_custkey, count(*) n FROM orders GROUP BY 1 HAVING count(*) > 12")(lambda r: r("orders").groupBy("o_custkey").agg(n_rows.alias("n")).where("n > 12"))
-op("op_rollup", "SELECT l_returnflag, l_linestatus, count(*) n FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)")(lambda r: r("lineitem").rollup("l_returnflag", "l_linestatus").agg(n_rows.alias("n")))
-op("op_cube", "SELECT l_returnflag, l_linestatus, count(*) n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")(lambda r: r("lineitem").cube("l_returnflag", "l_linestatus").agg(n_rows.alias("n")))
-op("op_grouping_sets", "SELECT o_orderstatus, o_orderpriority, count(*) n FROM orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority))")(lambda r: r("orders").groupingSets([[F.col("o_orderstatus")], [F.col("o_orderpriority")]], "o_orderstatus", "o_orderpriority").agg(n_rows.alias("n")))
-op("op_pivot", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS f, count(*) FILTER (WHERE o_orderstatus = 'O') AS o FROM orders GROUP BY 1")(lambda r: r("orders").groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O"]).agg(n_rows).select("o_orderpriority", F.coalesce("F", F.lit(0)).alias("f"), F.coalesce("O", F.lit(0)).alias("o")))
+op("op_agg_filter", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') f, count(*) n FROM orders GROUP BY 1")(lambda r: r("orders").groupBy("o_orderpriority").agg(F.count_if(F.col("o_orderstatus") == "F").alias("f"), n_rows().alias("n")))
+op("op_having", "SELECT o_custkey, count(*) n FROM orders GROUP BY 1 HAVING count(*) > 12")(lambda r: r("orders").groupBy("o_custkey").agg(n_rows().alias("n")).where("n > 12"))
+op("op_rollup", "SELECT l_returnflag, l_linestatus, count(*) n FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)")(lambda r: r("lineitem").rollup("l_returnflag", "l_linestatus").agg(n_rows().alias("n")))
+op("op_cube", "SELECT l_returnflag, l_linestatus, count(*) n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")(lambda r: r("lineitem").cube("l_returnflag", "l_linestatus").agg(n_rows().alias("n")))
+op("op_grouping_sets", "SELECT o_orderstatus, o_orderpriority, count(*) n FROM orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority))")(lambda r: r("orders").groupingSets([[F.col("o_orderstatus")], [F.col("o_orderpriority")]], "o_orderstatus", "o_orderpriority").agg(n_rows().alias("n")))
+op("op_pivot", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS f, count(*) FILTER (WHERE o_orderstatus = 'O') AS o FROM orders GROUP BY 1")(lambda r: r("orders").groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O"]).agg(n_rows()).select("o_orderpriority", F.coalesce("F", F.lit(0)).alias("f"), F.coalesce("O", F.lit(0)).alias("o")))
 op("op_unpivot", "SELECT p_partkey, k, v FROM (SELECT p_partkey, p_size::DOUBLE size, p_retailprice price FROM part) UNPIVOT (v FOR k IN (size, price))")(lambda r: r("part").select("p_partkey", F.col("p_size").cast("double").alias("size"), F.col("p_retailprice").alias("price")).unpivot("p_partkey", ["size", "price"], "k", "v"))
 op("op_approx_distinct", None)(lambda r: r("lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey").alias("parts")))
 op("op_approx_percentile", None)(lambda r: r("orders").groupBy("o_orderstatus").agg(F.percentile_approx("o_totalprice", 0.5).alias("med")))
 
-W = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+def by_date():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
 
 
 def _win(name, sql, **columns):
     op(name, f"SELECT o_orderkey, {sql} FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey), y AS (PARTITION BY o_custkey ORDER BY year(o_orderdate))")(lambda r: r("orders").select("o_orderkey", *[c().alias(k) for k, c in columns.items()]))
 
 
-
 def by_year():
     return Window.partitionBy("o_custkey").orderBy(F.year("o_orderdate"))
 
 
-_win("op_win_rownum", "row_number() OVER w AS k", k=lambda: F.row_number().over(W))
+_win("op_win_rownum", "row_number() OVER w AS k", k=lambda: F.row_number().over(by_date()))
 _win("op_win_rank", "rank() OVER y AS k", k=lambda: F.rank().over(by_year()))
 _win("op_win_dense", "dense_rank() OVER y AS k", k=lambda: F.dense_rank().over(by_year()))
-_win("op_win_ntile", "ntile(4) OVER w AS k", k=lambda: F.ntile(4).over(W))
+_win("op_win_ntile", "ntile(4) OVER w AS k", k=lambda: F.ntile(4).over(by_date()))
 _win("op_win_dist", "round(percent_rank() OVER y, 9) AS p, round(cume_dist() OVER y, 9) AS c", p=lambda: F.round(F.percent_rank().over(by_year()), 9), c=lambda: F.round(F.cume_dist().over(by_year()), 9))
-_win("op_win_lag", "lag(o_orderkey) OVER w AS before, lead(o_orderkey, 2) OVER w AS after", before=lambda: F.lag("o_orderkey").over(W), after=lambda: F.lead("o_orderkey", 2).over(W))
-_win("op_win_first_last", "first_value(o_orderkey) OVER w AS f, nth_value(o_orderkey, 2) OVER w AS s", f=lambda: F.first("o_orderkey").over(W), s=lambda: F.nth_value("o_orderkey", 2).over(W))
-_win("op_win_rows", "sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)::BIGINT AS s", s=lambda: F.sum("o_orderkey").over(W.rowsBetween(-2, 0)))
-_win("op_win_running", "sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING)::BIGINT AS s", s=lambda: F.sum("o_orderkey").over(W.rowsBetween(Window.unboundedPreceding, 0)))
-_win("op_win_range", "count(*) OVER (PARTITION BY o_custkey ORDER BY year(o_orderdate) * 12 + month(o_orderdate) RANGE BETWEEN 11 PRECEDING AND CURRENT ROW) AS n", n=lambda: n_rows.over(Window.partitionBy("o_custkey").orderBy(F.year("o_orderdate") * 12 + F.month("o_orderdate")).rangeBetween(-11, 0)))
+_win("op_win_lag", "lag(o_orderkey) OVER w AS before, lead(o_orderkey, 2) OVER w AS after", before=lambda: F.lag("o_orderkey").over(by_date()), after=lambda: F.lead("o_orderkey", 2).over(by_date()))
+_win("op_win_first_last", "first_value(o_orderkey) OVER w AS f, nth_value(o_orderkey, 2) OVER w AS s", f=lambda: F.first("o_orderkey").over(by_date()), s=lambda: F.nth_value("o_orderkey", 2).over(by_date()))
+_win("op_win_rows", "sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)::BIGINT AS s", s=lambda: F.sum("o_orderkey").over(by_date().rowsBetween(-2, 0)))
+_win("op_win_running", "sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING)::BIGINT AS s", s=lambda: F.sum("o_orderkey").over(by_date().rowsBetween(Window.unboundedPreceding, 0)))
+_win("op_win_range", "count(*) OVER (PARTITION BY o_custkey ORDER BY year(o_orderdate) * 12 + month(o_orderdate) RANGE BETWEEN 11 PRECEDING AND CURRENT ROW) AS n", n=lambda: n_rows().over(Window.partitionBy("o_custkey").orderBy(F.year("o_orderdate") * 12 + F.month("o_orderdate")).rangeBetween(-11, 0)))
 
 op("op_sort_multi", "SELECT row_number() OVER (ORDER BY o_orderstatus DESC, o_totalprice, o_orderkey) AS k, o_orderkey FROM orders ORDER BY k LIMIT 200")(lambda r: r("orders").orderBy(F.desc("o_orderstatus"), "o_totalprice", "o_orderkey").limit(200).withColumn("k", F.row_number().over(Window.orderBy(F.desc("o_orderstatus"), "o_totalprice", "o_orderkey"))).select("k", "o_orderkey"))
 op("op_topk", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 25")(lambda r: r("orders").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(25).select("o_orderkey", "o_totalprice"))

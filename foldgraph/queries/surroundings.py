@@ -12,7 +12,10 @@ from ..registry import query
 from ..sources import tables
 from ..streaming import events as ev
 
-n_rows = F.count(F.lit(1))
+
+def n_rows():
+    return F.count(F.lit(1))
+
 NATION = "SELECT n_nationkey, n_name, n_regionkey FROM nation"
 NATION_SCHEMA = "n_nationkey int, n_name string, n_regionkey int"
 
@@ -61,7 +64,7 @@ def _(spark, d):
     g = Graph(spark, d)
     out = None
     for label in ("IN_REGION", "PLACED", "CONTAINS", "HAS_TAG", "REPLY_TO", "CONTAINER_OF", "HAS_MEMBER", "LIKES", "INTERESTED_IN", "KNOWS", "FOLLOWS", "LINKS_TO"):
-        one = g.edges(label).agg(n_rows.alias("n")).select(F.lit(label).alias("label"), "n")
+        one = g.edges(label).agg(n_rows().alias("n")).select(F.lit(label).alias("label"), "n")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -74,7 +77,7 @@ def _(spark, d):
 
 @query("src_json_rows", "SELECT count(*) n FROM nation")
 def _(spark, d):
-    return tables.to_json_rows(Graph(spark, d).table("nation")).where(F.get_json_object("json", "$.n_name").isNotNull()).agg(n_rows.alias("n"))
+    return tables.to_json_rows(Graph(spark, d).table("nation")).where(F.get_json_object("json", "$.n_name").isNotNull()).agg(n_rows().alias("n"))
 
 
 # Streams
@@ -106,7 +109,7 @@ def _(spark, d):
 @query("stream_dedup", "SELECT count(DISTINCT event_id) n FROM events")
 def _(spark, d):
     s = ev.events_stream(spark, d)
-    return ev.drain(ev.deduplicated(s.unionByName(s)).select("event_id")).agg(n_rows.alias("n"))
+    return ev.drain(ev.deduplicated(s.unionByName(s)).select("event_id")).agg(n_rows().alias("n"))
 
 
 @query("stream_static_join", "SELECT event_id, c_nationkey FROM events JOIN customer ON c_custkey = user_id")
