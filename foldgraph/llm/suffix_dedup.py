@@ -21,6 +21,7 @@ their text, so that of repeated rows the first stays whole; empty tables give em
 from __future__ import annotations
 
 import hashlib
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from .common import boxed, durable, forget, lean, ship, table, unboxed
+from .common import boxed, durable, forget, lean, scratch_root, ship, table, unboxed
 
 LENGTH, GRAM = 100, 24
 WINDOWS = LENGTH - GRAM + 1
@@ -37,7 +38,7 @@ WINDOWS = LENGTH - GRAM + 1
 RUNS = (16, 4, 1)
 #: Bytes hashed together; longer texts are cut into pieces that overlap.
 CHUNK, MARGIN = 1 << 17, 512
-#: At most so many bytes of places or spans are broadcast to the texts; more are joined by shuffle.
+#: At most so many bytes of places or spans are broadcast to the texts; for more the texts are dealt by doc.
 BROADCAST_BYTES = 64 << 20
 
 ROWS = pa.schema([("core", pa.int64()), ("span", pa.int64()), ("doc", pa.int64()), ("pos", pa.int32()), ("low", pa.int32()), ("high", pa.int32()), ("start", pa.int32()), ("stop", pa.int32())])
@@ -297,10 +298,28 @@ def refine(rows: DataFrame) -> DataFrame:
     return durable(dealt.mapInArrow(lean(_sorted_buckets), ROWS_DDL))
 
 
-def _with(texts: DataFrame, found: DataFrame, how: str) -> DataFrame:
-    """Texts joined to a stored table of (doc, packed numbers); broadcast only if the numbers are few enough bytes."""
-    size = found.agg(F.coalesce(F.sum(F.length("packed") + 64), F.lit(0))).first()[0]
-    return texts.join(F.broadcast(found) if size <= BROADCAST_BYTES else found, "doc", how)
+class Texts:
+    """Rows (doc, text, ...) that are joined by doc several times.
+
+    What is joined is broadcast if it is few enough bytes.  Else the texts are dealt by doc once, into a bucketed table in the
+    shared folder, and this and later joins move only the other side.
+    """
+
+    def __init__(self, rows: DataFrame):
+        self.rows, self.dealt = rows, False
+
+    def join(self, found: DataFrame, how: str) -> DataFrame:
+        """With a stored table of (doc, packed numbers)."""
+        size = found.agg(F.coalesce(F.sum(F.length("packed") + 64), F.lit(0))).first()[0]
+        if size <= BROADCAST_BYTES:
+            return self.rows.join(F.broadcast(found), "doc", how)
+        if not self.dealt:
+            spark = self.rows.sparkSession
+            n, name = int(spark.conf.get("spark.sql.shuffle.partitions")), f"texts_{uuid.uuid4().hex}"
+            dealt = self.rows.repartition(n, "doc")
+            dealt.write.bucketBy(n, "doc").sortBy("doc").option("path", f"{scratch_root(spark)}/tables/{name}").option("compression", "zstd").saveAsTable(name)
+            self.rows, self.dealt = spark.table(name), True
+        return self.rows.join(found.hint("merge"), "doc", how)
 
 
 def _pack(columns: list[str], join: bool):
@@ -324,13 +343,13 @@ def _by_document(rows: DataFrame, columns: list[str], join: bool = False) -> Dat
     return durable(lists.mapInArrow(lean(_pack(columns, join)), "doc long, packed binary"))
 
 
-def repeated_spans(texts: DataFrame) -> DataFrame:
+def repeated_spans(texts: Texts) -> DataFrame:
     """Stored rows (doc, packed starts and stops) of the bytes to remove; ``texts`` has doc, all different, and text."""
-    ship(texts.sparkSession)
-    rounds = [refine(texts.mapInArrow(lean(_initial), ROWS_DDL))]
+    ship(texts.rows.sparkSession)
+    rounds = [refine(texts.rows.select("doc", "text").mapInArrow(lean(_initial), ROWS_DDL))]
     for run in RUNS:
         active = _by_document(rounds[-1].where("low >= 0"), ["pos", "low", "high"])
-        rounds.append(refine(_with(texts, active, "inner").select("doc", "text", "packed").mapInArrow(lean(_split(run)), ROWS_DDL)))
+        rounds.append(refine(texts.join(active, "inner").select("doc", "text", "packed").mapInArrow(lean(_split(run)), ROWS_DDL)))
         forget(active)
     spans = rounds[0].where("low < 0")
     for r in rounds[1:]:
@@ -374,9 +393,9 @@ def _cut(with_text: bool):
 
 def remove_repeats(docs: DataFrame, keep: list[str], with_text: bool = False) -> DataFrame:
     """The columns ``keep`` of each document, its sizes and digest, and what is left of its text if asked."""
-    numbered = keyed(docs.select(boxed(keep), "doc_id", "text"))
-    spans = repeated_spans(numbered.select("doc", "text"))
-    rows = _with(numbered, spans, "left").select("_kept", "text", "packed")
+    texts = Texts(keyed(docs.select(boxed(keep), "doc_id", "text")).select("doc", "text", "_kept"))
+    spans = repeated_spans(texts)
+    rows = texts.join(spans, "left").select("_kept", "text", "packed")
     made = StructType().add(rows.schema["_kept"]).add("n_bytes", "long").add("n_removed", "long").add("n_spans", "long").add("kept_sha256", "string")
     made = made.add("kept_text", "string") if with_text else made
     return unboxed(rows.mapInArrow(lean(_cut(with_text)), made), made.names[1:])

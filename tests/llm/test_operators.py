@@ -450,3 +450,12 @@ def test_plan_is_best_fit():
         used = {s for _, _, n, first, _ in packing.plan(counts, 100) for s in range(first, first + n)}
         least = -(-sum(k * n for k, n in counts.items()) // 100)
         assert used == set(range(len(used))) and len(used) <= 1.25 * least + 1 + sum(n for k, n in counts.items() if k > 50)
+
+
+def test_suffix_dedup_with_texts_dealt_by_document(spark, distinct_ids, monkeypatch):
+    monkeypatch.setattr(suffix, "BROADCAST_BYTES", -1)
+    rows = sorted((r["doc_id"], r["text"]) for r in distinct_ids.collect())
+    out = suffix.remove_repeats(distinct_ids, ["doc_id"])
+    assert digests(out) == removed_by_hand(rows)
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert "Bucketed: true" in plan and "BroadcastHashJoin" not in plan
