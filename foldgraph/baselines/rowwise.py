@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 from pyspark.sql.types import LongType, StructType
 
+from ..storage import ship
+
 
 @udtf(returnType=StructType().add("nbr", LongType()))
 class Walk:
@@ -18,6 +20,7 @@ class Walk:
 def expand(ids: DataFrame, edges: DataFrame) -> DataFrame:
     """(id, nbr) for a batch of ids, one call of the function for each."""
     spark = ids.sparkSession
+    ship(spark)
     spark.udtf.register("walk_neighbours", Walk)
     near = edges.groupBy(F.col("src").alias("id")).agg(F.collect_list("dst").alias("near"))
     ids.join(near, "id").createOrReplaceTempView("walk_input")

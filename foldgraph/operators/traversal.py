@@ -7,7 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..storage import stored
+from ..storage import ship, stored
 
 
 def bfs(edges: DataFrame, starts: DataFrame, max_depth: int | None = None) -> DataFrame:
@@ -44,6 +44,7 @@ def dfs(edges: DataFrame, starts: DataFrame, max_edges: int = 1_000_000) -> Data
 
     The search itself is sequential, so the edges that a start can reach are bounded; more are refused.
     """
+    ship(edges.sparkSession)
     reach = bfs(edges, starts)
     own = reach.select("start", F.col("vertex").alias("src")).join(edges.select("src", "dst"), "src", "left")
     sizes = own.groupBy("start").count().where(F.col("count") > max_edges)

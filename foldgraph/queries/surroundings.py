@@ -10,6 +10,7 @@ from ..catalog import EDGES_SQL, Graph
 from ..functions import udfs
 from ..registry import query
 from ..sources import tables
+from ..storage import ship
 from ..streaming import events as ev
 
 
@@ -71,6 +72,7 @@ def _(spark, d):
 
 @query("src_ring_source", "SELECT range::BIGINT AS src, ((range + 1) % 1000)::BIGINT AS dst FROM range(1000)")
 def _(spark, d):
+    ship(spark)
     spark.dataSource.register(tables.RingSource)
     return spark.read.format("ring_edges").option("n", 1000).load()
 
@@ -138,31 +140,37 @@ def _(spark, d):
 
 @query("udf_scalar", "SELECT o_orderkey, list_sum(list_transform(string_split(o_orderkey::VARCHAR, ''), lambda x: x::INT))::BIGINT s FROM orders")
 def _(spark, d):
+    ship(spark)
     return Graph(spark, d).table("orders").select("o_orderkey", udfs.digit_sum("o_orderkey").alias("s"))
 
 
 @query("udf_pandas", "SELECT p_partkey, round(p_size * 1.1::DOUBLE, 4) v FROM part")
 def _(spark, d):
+    ship(spark)
     return Graph(spark, d).table("part").select("p_partkey", udfs.scaled(F.col("p_size").cast("double")).alias("v"))
 
 
 @query("udf_arrow", "SELECT o_orderkey, o_custkey + 1 v FROM orders")
 def _(spark, d):
+    ship(spark)
     return Graph(spark, d).table("orders").select("o_orderkey", udfs.arrow_plus()("o_custkey").alias("v"))
 
 
 @query("udaf_geo_mean", "SELECT p_type, round(exp(avg(ln(p_size))), 6) g FROM part GROUP BY 1")
 def _(spark, d):
+    ship(spark)
     return Graph(spark, d).table("part").groupBy("p_type").agg(udfs.geo_mean(F.col("p_size").cast("double")).alias("g")).select("p_type", F.round("g", 6).alias("g"))
 
 
 @query("udf_grouped_map", "SELECT o_custkey, o_orderkey FROM orders QUALIFY row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) <= 2")
 def _(spark, d):
+    ship(spark)
     return Graph(spark, d).table("orders").select("o_custkey", "o_orderkey", "o_totalprice").groupBy("o_custkey").applyInPandas(udfs.top_two, "o_custkey long, o_orderkey long")
 
 
 @query("udf_cogroup", "SELECT k, coalesce(a, 0) n_orders, coalesce(b, 0) n_events FROM (SELECT o_custkey k, count(*) a FROM orders GROUP BY 1) FULL JOIN (SELECT user_id k, count(*) b FROM events GROUP BY 1) USING (k)")
 def _(spark, d):
+    ship(spark)
     g = Graph(spark, d)
     a = g.table("orders").select(F.col("o_custkey").alias("k"), "o_orderkey").groupBy("k")
     return a.cogroup(g.table("events").select(F.col("user_id").alias("k"), "event_id").groupBy("k")).applyInPandas(udfs.count_both, "k long, n_orders long, n_events long")
@@ -170,16 +178,19 @@ def _(spark, d):
 
 @query("udf_map_arrow", "SELECT o_orderkey FROM orders WHERE o_orderkey % 2 = 0")
 def _(spark, d):
+    ship(spark)
     return Graph(spark, d).table("orders").select("o_orderkey").mapInArrow(udfs.even_rows, "o_orderkey long")
 
 
 @query("udtf_neighbors", "SELECT n_nationkey, unnest(range(1, n_regionkey + 1))::BIGINT n FROM nation")
 def _(spark, d):
+    ship(spark)
     udfs.register(spark)
     return spark.sql("SELECT n_nationkey, n FROM {t}, LATERAL countdown(n_regionkey)", t=Graph(spark, d).table("nation"))
 
 
 @query("udf_sql", "SELECT n_nationkey, (n_nationkey // 10 + n_nationkey % 10)::BIGINT s FROM nation")
 def _(spark, d):
+    ship(spark)
     udfs.register(spark)
     return spark.sql("SELECT n_nationkey, digit_sum(n_nationkey) AS s FROM {t}", t=Graph(spark, d).table("nation"))

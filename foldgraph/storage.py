@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+import zipfile
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -33,3 +36,17 @@ def stored(df: DataFrame) -> DataFrame:
 
 def few(df: DataFrame, most: int = BROADCAST_ROWS) -> bool:
     return df.limit(most + 1).count() <= most
+
+
+def ship(spark: SparkSession) -> None:
+    """Sends this package to the executors, once for each application, where their path lacks it."""
+    root = Path(__file__).resolve().parents[1]
+    sc = spark.sparkContext
+    if str(root) in os.environ.get("PYTHONPATH", "").split(os.pathsep) or getattr(sc, "_foldgraph_sent", False):
+        return
+    sc._foldgraph_sent = True
+    out = f"{tempfile.mkdtemp(prefix='code-')}/foldgraph_package.zip"
+    with zipfile.ZipFile(out, "w") as z:
+        for p in (root / "foldgraph").rglob("*.py"):
+            z.write(p, str(p.relative_to(root)))
+    sc.addPyFile(out)

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from pyspark.sql.types import LongType, StructField, StructType
 
-from ..storage import scratch
+from ..storage import scratch, ship
 
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -80,6 +80,7 @@ class Degree(StatefulProcessor):
 
 
 def degrees(events: DataFrame) -> DataFrame:
+    ship(events.sparkSession)
     return events.select("user_id", "event_id").groupBy("user_id").applyInPandasWithState(_count, "user_id long, n long", "n long", "update", "NoTimeout")
 
 
