@@ -7,7 +7,6 @@ children up the tree and join only the nodes whose columns they need.
 
 from __future__ import annotations
 
-from collections.abc import Callable
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -297,6 +296,3 @@ def sibling_cycle(left: DataFrame, right: DataFrame) -> DataFrame:
     """Of two siblings the right one, each cluster whole, as often as the left one is long: (prid, i, j, id)."""
     return right.select("prid", F.col("ord").alias("j"), "id").join(left.select("prid", F.col("ord").alias("i")), "prid").select("prid", "i", "j", "id")
 
-
-def rows_where(df: DataFrame, *conditions: Callable | Column | str) -> DataFrame:
-    return reduce(lambda d, c: d.where(c), conditions, df)

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from pyspark.sql import functions as F
-
 from ..catalog import EDGES_SQL, Graph
 from ..plans.pattern import count, match
 from ..plans.text import parse
