@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from ..catalog import EDGES_SQL, Graph
 from ..operators.folded import Folded
-from ..plans.pattern import Pattern, count, count_path, match
+from ..plans.pattern import Pattern, count_path
 
 Q1_STEPS = [("IN_REGION", True), ("LIVES_IN", True), ("HAS_MEMBER", True), ("CONTAINER_OF", False), ("REPLY_TO", True), ("HAS_TAG", False), ("OF_BRAND", False)]
 
@@ -34,9 +34,25 @@ def folded_count(graph: Graph, q: str):
         return two_tag_count(graph, negative=q == "q8")
     if q in ("q6", "q9"):
         return hop_count(graph, negative=q == "q9")
-    p = patterns()[q]
-    roots = {"q2": "o1", "q3": "a"}
-    return count(match(graph, p, root=roots[q]))
+    return reply_cycle_count(graph) if q == "q2" else region_triangle_count(graph)
+
+
+def reply_cycle_count(graph: Graph):
+    """Both creators are columns of the reply edge's own level (each order has one), so closing the cycle is one semi-join."""
+    owner = graph.edges("PLACED")
+    rows = graph.edges("REPLY_TO").join(owner.select(F.col("dst").alias("src"), F.col("src").alias("c1")), "src").join(owner.select(F.col("dst"), F.col("src").alias("c2")), "dst")
+    known = graph.edges("KNOWS").select(F.col("src").alias("c1"), F.col("dst").alias("c2"))
+    return rows.join(known, ["c1", "c2"], "left_semi").agg(F.count(F.lit(1)).alias("n"))
+
+
+def region_triangle_count(graph: Graph):
+    """KNOWS goes both ways, so each triangle is found once, in the order of its ids, and stands for six."""
+    nation = graph.edges("LIVES_IN").select(F.col("src").alias("c"), F.col("dst").alias("n"))
+    place = nation.join(F.broadcast(graph.edges("IN_REGION").select(F.col("src").alias("n"), F.col("dst").alias("g"))), "n").select("c", "g")  # 25 nations
+    up = graph.edges("KNOWS").where("src < dst").select("src", "dst")
+    up = up.join(place.toDF("src", "g"), "src").join(place.toDF("dst", "h"), "dst").where("g = h").select("src", "dst")
+    two = up.toDF("a", "b").join(up.toDF("b", "c"), "b")
+    return two.join(up.toDF("a", "c"), ["a", "c"], "left_semi").agg((6 * F.count(F.lit(1))).alias("n"))
 
 
 def star_count(graph: Graph, optional: bool):
