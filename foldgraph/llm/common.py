@@ -5,12 +5,14 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
-import zipfile
-from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import ship
+
+__all__ = ["WORD", "boxed", "durable", "forget", "lean", "lookup", "relieve", "scratch_root", "ship", "small", "table", "unboxed"]
+
 #: Words are maximal runs of anything but the ASCII space and the five ASCII control blanks (fixed values).
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -70,20 +72,6 @@ def lookup(rows: DataFrame, found: DataFrame, keys: list[str], salts: int = 32)
     return spread.join(salted, [*keys, "_salt"], "left").drop("_salt")
 
 
-def ship(spark: SparkSession) -> None:
-    """Sends this package to the executors where their path lacks it."""
-    root = Path(__file__).resolve().parents[2]
-    if str(root) in os.environ.get("PYTHONPATH", "").split(os.pathsep) or getattr(ship, "sent", None) == spark.sparkContext.applicationId:
-        return
-    ship.sent = spark.sparkContext.applicationId
-    out = f"{tempfile.mkdtemp(prefix='code-')}/foldgraph_llm.zip"
-    with zipfile.ZipFile(out, "w") as z:
-        z.writestr("foldgraph/__init__.py", "")
-        for p in (root / "foldgraph/llm").glob("*.py"):
-            z.write(p, f"foldgraph/llm/{p.name}")
-    spark.sparkContext.addPyFile(out)
-
-
 def boxed(keep: list[str]) -> Column:
     """The columns to keep in one struct, out of the way of an operator's own names."""
     return F.struct(*[F.col(f"`{c}`") for c in keep]).alias("_kept")
