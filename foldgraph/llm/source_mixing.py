@@ -190,8 +190,8 @@ def _sums(pulls, step, per_document: float, k: int):
 def fit_rates(features: DataFrame, domains: list[str], weights: dict[str, float], repeat: bool = True):
     """Steps (pulls, step, tokens a document) for stored ``features`` (tokens, posterior).
 
-    Targets are the weights' shares of all tokens; without ``repeat``, of as many tokens as the domains with a
-    weight have without repeating any.
+    Targets are the weights' shares of all tokens.  Without ``repeat`` the plain domain stays whole and the shares of the
+    others, in a corpus that it fills to its own share, are upper bounds: a domain with less is left as it is.
     """
     k = len(domains)
     p = [F.sum(F.col("tokens") * F.col("posterior")[i]) for i in range(k)]
@@ -201,8 +201,10 @@ def fit_rates(features: DataFrame, domains: list[str], weights: dict[str, float]
     n, tokens, now = first["n"], float(first["t"]), np.array(first["now"])
     wanted = np.array([weights[d] for d in domains])
     wanted = wanted / wanted.sum() if wanted.sum() else np.full(k, 1 / k)
-    total = tokens if repeat else min(now[i] / w for i, w in enumerate(wanted) if w > 0)
-    target = wanted * total
+    target = wanted * tokens
+    if not repeat:
+        whole = domains.index("plain") if "plain" in domains else int(wanted.argmax())
+        target = np.minimum(wanted * (now[whole] / wanted[whole]), now) if wanted[whole] > 0 else np.minimum(target, now)
     per_document = tokens / n
     step = 1.0 / (first["q"] / n / per_document**2 + RIDGE)
     pulls: list[tuple[np.ndarray, float]] = []

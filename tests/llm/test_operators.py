@@ -459,3 +459,17 @@ def test_suffix_dedup_with_texts_dealt_by_document(spark, distinct_ids, monkeypa
     assert digests(out) == removed_by_hand(rows)
     plan = out._jdf.queryExecution().executedPlan().toString()
     assert "Bucketed: true" in plan and "BroadcastHashJoin" not in plan
+
+
+def test_mixing_without_repeats_keeps_the_plain_domain_whole(spark):
+    import numpy as np
+
+    for share in (0.001, 0.01, 0.03, 0.2):
+        junk = np.arange(2000) < 2000 * share
+        tokens = np.where(np.arange(2000) % 7 == 0, 3000, 200)
+        p = np.where(junk[:, None], [0.02, 0.97, 0.01], [0.985, 0.01, 0.005])
+        df = spark.createDataFrame([(int(t), x.tolist()) for t, x in zip(tokens, p, strict=True)], "tokens long, posterior array<double>")
+        pulls, step, per = mixing.fit_rates(df, ["plain", "junk", "toxic"], mixing.TARGETS, repeat=False)
+        r = mixing.rate(tokens / per, p, pulls, step)
+        assert r[~junk].min() >= mixing.WHOLE, share
+        assert share < 0.1 or r[junk].max() < mixing.WHOLE
