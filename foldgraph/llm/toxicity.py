@@ -37,9 +37,10 @@ SAMPLE, SAMPLE_CHARS = 2500, 20_000_000
 CODE, WINDOW = 9, 7
 #: Bytes that a window must save with the toxic dictionary to be clear, by three measures.
 CLEAR = (2, 4, 7)
-#: A word is toxic if this many times likelier in toxic texts, in this share of them, and behind so many words for each text.
-RATIO, SHARE, SCATTER = 60.0, 0.008, 0.6
-BASE_WORDS, MOST_WORDS = 300, 600
+#: A word is toxic if it is in this many toxic texts at least, this many times likelier there, so unlikely to have come into
+#: them by chance, and behind so many words for each text.
+LEAST, RATIO, CHANCE, SCATTER = 4, 60.0, 2e-4, 0.6
+BASE_WORDS = 300
 THRESHOLD = 0.7
 #: Toxic share of the weighted calibration sample; above the labels' own share, as a missed toxic text costs more than
 #: a refused clean one.
@@ -86,7 +87,7 @@ def word_codes(texts: list[str]) -> Iterator[np.ndarray]:
 def compressor(content: bytes):
     import zstandard as zs
 
-    params = zs.ZstdCompressionParameters(min_match=7, strategy=zs.STRATEGY_DFAST, window_log=15, chain_log=16, hash_log=16, search_log=1, target_length=1, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
+    params = zs.ZstdCompressionParameters(min_match=7, strategy=zs.STRATEGY_DFAST, window_log=max(15, (2 * len(content)).bit_length()), chain_log=16, hash_log=16, search_log=1, target_length=1, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
     learned = zs.ZstdCompressionDict(content, dict_type=zs.DICT_TYPE_RAWCONTENT)
     learned.precompute_compress(compression_params=params)
     return zs.ZstdCompressor(dict_data=learned, compression_params=params).compress
@@ -114,6 +115,13 @@ def _apart(texts: list[np.ndarray]) -> list[np.ndarray]:
     return out
 
 
+def by_chance(a: int, b: int, share: float) -> float:
+    """How likely at least ``a`` of a + b texts are toxic, where ``share`` of all are."""
+    n, odds = a + b, math.log(share) - math.log1p(-share)
+    whole = math.lgamma(n + 1) + n * math.log1p(-share)
+    return sum(math.exp(whole - math.lgamma(k + 1) - math.lgamma(n - k + 1) + k * odds) for k in range(a, n + 1))
+
+
 def train(toxic: list[np.ndarray], ordinary: list[np.ndarray]) -> tuple[bytes, bytes]:
     """Contents of the toxic and the ordinary dictionary from texts' codes; near copies of a text count once."""
     toxic, ordinary = _apart(toxic), _apart(ordinary)
@@ -121,8 +129,8 @@ def train(toxic: list[np.ndarray], ordinary: list[np.ndarray]) -> tuple[bytes, b
     for seen, texts in zip(df, (ordinary, toxic), strict=True):
         for w in texts:
             seen.update(np.unique(w).tolist())
-    least = max(3, SHARE * len(toxic))
-    rare = {w for w, a in df[1].items() if a >= least and (a / len(toxic)) / ((df[0][w] + 0.5) / len(ordinary)) >= RATIO}
+    share = len(toxic) / (len(toxic) + len(ordinary))
+    rare = {w for w, a in df[1].items() if a >= LEAST and a * len(ordinary) >= RATIO * df[0][w] * len(toxic) and by_chance(a, df[0][w], share) <= CHANCE}
     # Words of a passage that some toxic texts share stand behind one word always; these do not count.
     behind: dict[int, set[int]] = {w: set() for w in rare}
     known = np.array(sorted(rare), U)
@@ -130,10 +138,11 @@ def train(toxic: list[np.ndarray], ordinary: list[np.ndarray]) -> tuple[bytes, b
         at = np.flatnonzero(np.isin(w[1:], known))
         for x, before in zip(w[at + 1].tolist(), w[at].tolist(), strict=True):
             behind[x].add(before)
-    chosen = sorted((-df[1][w], w) for w in rare if len(behind[w]) >= SCATTER * df[1][w])[:MOST_WORDS]
+    chosen = sorted((-df[1][w], w) for w in rare if len(behind[w]) >= SCATTER * df[1][w])
     front = stream(np.array([w for _, w in reversed(chosen)], U))
-    base = stream(np.array([w for w, _ in reversed(df[0].most_common(BASE_WORDS))], U))
-    return front + base, bytes(len(front)) + base  # padded, so that what both hold lies at the same distance
+    common = [w for w, _ in df[0].most_common(BASE_WORDS + len(chosen))]
+    base, own = stream(np.array(common[:BASE_WORDS][::-1], U)), stream(np.array(common[BASE_WORDS:][::-1], U))
+    return front + base, own.rjust(len(front), b"\0") + base  # of one length, so that what both hold lies at the same distance
 
 
 def features(codes: np.ndarray, toxic, ordinary) -> tuple[float, ...]:

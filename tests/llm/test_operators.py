@@ -473,3 +473,22 @@ def test_mixing_without_repeats_keeps_the_plain_domain_whole(spark):
         r = mixing.rate(tokens / per, p, pulls, step)
         assert r[~junk].min() >= mixing.WHOLE, share
         assert share < 0.1 or r[junk].max() < mixing.WHOLE
+
+
+def test_toxic_words_of_a_small_language_stay_in_a_large_sample():
+    import numpy as np
+
+    rng = np.random.default_rng(5)
+    ordinary = [rng.integers(0, 5000, 40).astype(np.uint64) for _ in range(1700)]
+    toxic = [rng.integers(0, 5000, 40).astype(np.uint64) for _ in range(1700)]
+    for i, w in enumerate(toxic):
+        own = 900_000 + np.arange(10) if i < 50 else 10_000 + np.arange(14) + 14 * (i % 45)
+        w[1::4] = rng.permutation(own)[: len(w[1::4])] if i >= 50 else np.where(np.arange(10) % 2 == 0, rng.permutation(own), w[1::4])
+    code = lambda x: toxicity.stream(toxicity.mix(np.atleast_1d(np.array(x, np.uint64))))
+    a, b = toxicity.train([toxicity.mix(w) for w in toxic], [toxicity.mix(w) for w in ordinary])
+    words = {a[i : i + toxicity.CODE] for i in range(0, len(a), toxicity.CODE)}
+    assert all(code(x) in words for x in range(900_000, 900_010))
+    assert all(code(x) in words for x in range(10_000, 10_630))
+    assert len(a) == len(b)
+    common = {b[i : i + toxicity.CODE] for i in range(0, len(b), toxicity.CODE)} - {bytes(toxicity.CODE)}
+    assert len(common) > toxicity.BASE_WORDS and common <= {code(x) for x in range(5000)}
