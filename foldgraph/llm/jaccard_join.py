@@ -15,7 +15,7 @@ exact; a step passes on only what it can't tell apart.
 
 Nulls and odd rows: a null or empty text has no shingles and is a component by itself; a text of one to four words
 has one shingle, the whole sequence; repeated rows are linked; rows that repeat a doc_id, or have none, are told
-apart by their text; an empty table gives no rows.
+apart by their text and keep the doc_id they have; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -344,8 +344,19 @@ def near_duplicates(texts: DataFrame) -> DataFrame:
 
 
 def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = keyed(table(spark, sf_dir, "documents").select("doc_id", "text"))
-    return near_duplicates(docs.select("doc", "text")).select(F.col("doc").alias("doc_id"), "n_shingles", F.col("label").alias("component_id"))
+    return components(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+def components(docs: DataFrame) -> DataFrame:
+    """Rows (doc_id, n_shingles, component_id), one for each of ``docs``; component_id is the doc_id of the component's
+    first row in the order of (doc_id, text), where nulls come first."""
+    numbered = keyed(docs)
+    found = near_duplicates(numbered.select("doc", "text"))
+    if numbered.where(~F.col("doc").eqNullSafe(F.col("doc_id").cast("long"))).isEmpty():
+        return found.select(F.col("doc").alias("doc_id"), "n_shingles", F.col("label").alias("component_id"))
+    ids = durable(numbered.select("doc", "doc_id"))
+    rows = found.join(ids, "doc")
+    return lookup(rows, ids.toDF("label", "component_id"), ["label"]).select("doc_id", "n_shingles", "component_id")
 
 
 SQL = r"""

@@ -475,6 +475,13 @@ def test_mixing_without_repeats_keeps_the_plain_domain_whole(spark):
         assert share < 0.1 or r[junk].max() < mixing.WHOLE
 
 
+def test_jaccard_keeps_null_and_repeated_ids(spark):
+    base = prose(70, 200)
+    docs = spark.createDataFrame([(5, base), (9, base), (7, prose(71, 100)), (7, prose(72, 100)), (None, prose(73, 100)), (3, "")], "doc_id long, text string").repartition(3)
+    out = sorted(((r["doc_id"], r["component_id"]) for r in jaccard.components(docs).collect()), key=str)
+    assert out == sorted([(5, 5), (9, 5), (7, 7), (7, 7), (None, None), (3, 3)], key=str)
+
+
 def test_toxic_words_of_a_small_language_stay_in_a_large_sample():
     import numpy as np
 
