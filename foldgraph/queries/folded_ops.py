@@ -9,7 +9,7 @@ from ..operators import folded as fo
 from ..operators.folded import Folded
 from ..operators.vec import densify
 from ..plans.pattern import Pattern, count, match
-from ..registry import query
+from ..registry import query, starts
 
 E = EDGES_SQL
 ORDERS = "o_totalprice > 300000"
@@ -157,41 +157,41 @@ def _(spark, d):
 # Trees
 
 
-def tree(spark, d, where="o_orderkey % 20 = 0"):
+def tree(spark, d, part):
     """An order with its parts, likers and replies."""
     g = Graph(spark, d)
-    return Folded.start(g, "Order", "o", where).expand("o", "HAS_TAG", "p").expand("o", "LIKES", "l", reverse=True).expand("o", "REPLY_TO", "r", reverse=True)
+    return Folded.start(g, "Order", "o", part("o_orderkey % 20 = 0")).expand("o", "HAS_TAG", "p").expand("o", "LIKES", "l", reverse=True).expand("o", "REPLY_TO", "r", reverse=True)
 
 
 def star(where="o_orderkey % 20 = 0"):
     return E + f", star AS (SELECT o_orderkey o, t.dst p, l.src l, r.src r FROM orders JOIN has_tag t ON t.src = o_orderkey JOIN likes l ON l.dst = o_orderkey JOIN reply_to r ON r.dst = o_orderkey WHERE {where})"
 
 
-@query("tree_expand_star", star() + " SELECT * FROM star")
-def _(spark, d):
-    return tree(spark, d).unfold("o", "p", "l", "r")
+@starts("tree_expand_star", star() + " SELECT * FROM star", "o", "p", "l", "r")
+def _(spark, d, part):
+    return tree(spark, d, part).unfold("o", "p", "l", "r")
 
 
-@query("tree_expand_old", E + "SELECT c_custkey c, o.dst o, t.dst p, n.dst k FROM customer JOIN placed o ON o.src = c_custkey JOIN has_tag t ON t.src = o.dst JOIN knows n ON n.src = c_custkey WHERE c_custkey % 50 = 0")
-def _(spark, d):
+@starts("tree_expand_old", E + "SELECT c_custkey c, o.dst o, t.dst p, n.dst k FROM customer JOIN placed o ON o.src = c_custkey JOIN has_tag t ON t.src = o.dst JOIN knows n ON n.src = c_custkey WHERE c_custkey % 50 = 0", "c", "o", "p", "k")
+def _(spark, d, part):
     g = Graph(spark, d)
-    return Folded.start(g, "Customer", "c", "c_custkey % 50 = 0").expand("c", "PLACED", "o").expand("o", "HAS_TAG", "p").expand("c", "KNOWS", "k").unfold("c", "o", "p", "k")
+    return Folded.start(g, "Customer", "c", part("c_custkey % 50 = 0")).expand("c", "PLACED", "o").expand("o", "HAS_TAG", "p").expand("c", "KNOWS", "k").unfold("c", "o", "p", "k")
 
 
-@query("tree_push_down", E + "SELECT o_orderkey o, r.src r, t.dst p FROM orders JOIN reply_to r ON r.dst = o_orderkey JOIN has_tag t ON t.src = r.src WHERE o_orderkey % 20 = 0")
-def _(spark, d):
+@starts("tree_push_down", E + "SELECT o_orderkey o, r.src r, t.dst p FROM orders JOIN reply_to r ON r.dst = o_orderkey JOIN has_tag t ON t.src = r.src WHERE o_orderkey % 20 = 0", "o", "r", "p")
+def _(spark, d, part):
     g = Graph(spark, d)
-    f = Folded.start(g, "Order", "o", "o_orderkey % 20 = 0").expand("o", "REPLY_TO", "r", reverse=True).expand("r", "HAS_TAG", "p").push_down("o", "p")
+    f = Folded.start(g, "Order", "o", part("o_orderkey % 20 = 0")).expand("o", "REPLY_TO", "r", reverse=True).expand("r", "HAS_TAG", "p").push_down("o", "p")
     return f.unfold("o", "r", "p")
 
 
-def siblings(spark, d):
+def siblings(spark, d, part):
     g = Graph(spark, d)
     from pyspark.sql import Window
 
     def side(label, key, other):
         w = Window.partitionBy(key).orderBy(other)
-        return g.edges(label).where(F.col(key) % 20 == 0).select(F.col(key).alias("prid"), F.col(other).alias("id"), (F.row_number().over(w) - 1).alias("ord"))
+        return g.edges(label).where(part(f"{key} % 20 = 0")).select(F.col(key).alias("prid"), F.col(other).alias("id"), (F.row_number().over(w) - 1).alias("ord"))
 
     return side("HAS_TAG", "src", "dst"), side("REPLY_TO", "dst", "src")
 
@@ -199,35 +199,35 @@ def siblings(spark, d):
 SIB = E + ", a AS (SELECT src prid, dst id, row_number() OVER (PARTITION BY src ORDER BY dst) - 1 k FROM has_tag WHERE src % 20 = 0), b AS (SELECT dst prid, src id, row_number() OVER (PARTITION BY dst ORDER BY src) - 1 k FROM reply_to WHERE dst % 20 = 0)"
 
 
-@query("tree_unfold_element", SIB + " SELECT a.prid, a.k::INT i, b.k::INT j, a.id FROM a JOIN b USING (prid)")
-def _(spark, d):
-    return fo.sibling_repeat(*siblings(spark, d))
+@starts("tree_unfold_element", SIB + " SELECT a.prid, a.k::INT i, b.k::INT j, a.id FROM a JOIN b USING (prid)", "prid", "i", "j", "id")
+def _(spark, d, part):
+    return fo.sibling_repeat(*siblings(spark, d, part))
 
 
-@query("tree_unfold_cluster", SIB + " SELECT a.prid, a.k::INT i, b.k::INT j, b.id FROM a JOIN b USING (prid)")
-def _(spark, d):
-    return fo.sibling_cycle(*siblings(spark, d))
+@starts("tree_unfold_cluster", SIB + " SELECT a.prid, a.k::INT i, b.k::INT j, b.id FROM a JOIN b USING (prid)", "prid", "i", "j", "id")
+def _(spark, d, part):
+    return fo.sibling_cycle(*siblings(spark, d, part))
 
 
-@query("tree_merge_two", E + "SELECT o_orderkey o, t.dst p, r.src r FROM orders JOIN has_tag t ON t.src = o_orderkey JOIN reply_to r ON r.dst = o_orderkey WHERE o_orderkey % 20 = 0")
-def _(spark, d):
+@starts("tree_merge_two", E + "SELECT o_orderkey o, t.dst p, r.src r FROM orders JOIN has_tag t ON t.src = o_orderkey JOIN reply_to r ON r.dst = o_orderkey WHERE o_orderkey % 20 = 0", "o", "p", "r")
+def _(spark, d, part):
     g = Graph(spark, d)
-    f = Folded.start(g, "Order", "o", "o_orderkey % 20 = 0").expand("o", "HAS_TAG", "p").expand("o", "REPLY_TO", "r", reverse=True)
+    f = Folded.start(g, "Order", "o", part("o_orderkey % 20 = 0")).expand("o", "HAS_TAG", "p").expand("o", "REPLY_TO", "r", reverse=True)
     f.merge_siblings(f.node("p"), f.node("r"))
     return f.unfold("o", "p", "r")
 
 
-@query("tree_case_star", star() + " SELECT * FROM star")
-def _(spark, d):
-    f = tree(spark, d)
+@starts("tree_case_star", star() + " SELECT * FROM star", "o", "p", "l", "r")
+def _(spark, d, part):
+    f = tree(spark, d, part)
     f.contract(f.nodes[0])
     return f.nodes[0].table.select("o", "p", "l", "r")
 
 
-@query("tree_case_chain", E + "SELECT o_orderkey o, r.src r, t.dst p FROM orders JOIN reply_to r ON r.dst = o_orderkey JOIN has_tag t ON t.src = r.src WHERE o_orderkey % 20 = 0")
-def _(spark, d):
+@starts("tree_case_chain", E + "SELECT o_orderkey o, r.src r, t.dst p FROM orders JOIN reply_to r ON r.dst = o_orderkey JOIN has_tag t ON t.src = r.src WHERE o_orderkey % 20 = 0", "o", "r", "p")
+def _(spark, d, part):
     g = Graph(spark, d)
-    f = Folded.start(g, "Order", "o", "o_orderkey % 20 = 0").expand("o", "REPLY_TO", "r", reverse=True).expand("r", "HAS_TAG", "p")
+    f = Folded.start(g, "Order", "o", part("o_orderkey % 20 = 0")).expand("o", "REPLY_TO", "r", reverse=True).expand("r", "HAS_TAG", "p")
     f.contract(f.nodes[0])
     return f.nodes[0].table.select("o", "r", "p")
 
@@ -235,31 +235,31 @@ def _(spark, d):
 GENERAL = E + "SELECT c_custkey c, o.dst o, t.dst p, r.src r, n.dst k FROM customer JOIN placed o ON o.src = c_custkey JOIN has_tag t ON t.src = o.dst JOIN reply_to r ON r.dst = o.dst JOIN knows n ON n.src = c_custkey WHERE c_custkey % 100 = 0"
 
 
-def general(spark, d):
+def general(spark, d, part):
     g = Graph(spark, d)
-    return Folded.start(g, "Customer", "c", "c_custkey % 100 = 0").expand("c", "PLACED", "o").expand("o", "HAS_TAG", "p").expand("o", "REPLY_TO", "r", reverse=True).expand("c", "KNOWS", "k")
+    return Folded.start(g, "Customer", "c", part("c_custkey % 100 = 0")).expand("c", "PLACED", "o").expand("o", "HAS_TAG", "p").expand("o", "REPLY_TO", "r", reverse=True).expand("c", "KNOWS", "k")
 
 
-@query("tree_case_general", GENERAL)
-def _(spark, d):
-    f = general(spark, d)
+@starts("tree_case_general", GENERAL, "c", "o", "p", "r", "k")
+def _(spark, d, part):
+    f = general(spark, d, part)
     f.contract(f.nodes[0])
     return f.nodes[0].table.select("c", "o", "p", "r", "k")
 
 
-@query("tree_filter", star() + " SELECT * FROM star WHERE (p + r) % 2 = 0")
-def _(spark, d):
-    return tree(spark, d).where("(p + r) % 2 = 0", "p", "r").unfold("o", "p", "l", "r")
+@starts("tree_filter", star() + " SELECT * FROM star WHERE (p + r) % 2 = 0", "o", "p", "l", "r")
+def _(spark, d, part):
+    return tree(spark, d, part).where("(p + r) % 2 = 0", "p", "r").unfold("o", "p", "l", "r")
 
 
-@query("tree_group", GENERAL.replace("SELECT c_custkey c, o.dst o, t.dst p, r.src r, n.dst k", "SELECT c_custkey c, t.dst p, count(*) n") + " GROUP BY 1, 2")
-def _(spark, d):
-    return general(spark, d).aggregate(["c", "p"], n=("count", None))
+@starts("tree_group", GENERAL.replace("SELECT c_custkey c, o.dst o, t.dst p, r.src r, n.dst k", "SELECT c_custkey c, t.dst p, count(*) n") + " GROUP BY 1, 2")
+def _(spark, d, part):
+    return general(spark, d, part).aggregate(["c", "p"], n=("count", None))
 
 
-@query("tree_count_nounfold", GENERAL.replace("SELECT c_custkey c, o.dst o, t.dst p, r.src r, n.dst k", "SELECT count(*) n"))
-def _(spark, d):
-    return general(spark, d).count()
+@starts("tree_count_nounfold", GENERAL.replace("SELECT c_custkey c, o.dst o, t.dst p, r.src r, n.dst k", "SELECT count(*) n"))
+def _(spark, d, part):
+    return general(spark, d, part).count()
 
 
 # Patterns
@@ -279,38 +279,38 @@ def _(spark, d):
     return Folded.start(g, "Customer", "a").expand("a", up, "b").expand("b", up, "c").close_edge("a", "KNOWS", "c").unfold("a", "b", "c")
 
 
-@query("pat_negative", E + "SELECT a.src a, b.dst c FROM knows a JOIN knows b ON b.src = a.dst WHERE a.src % 25 = 0 AND a.src <> b.dst AND NOT EXISTS (SELECT 1 FROM knows x WHERE x.src = a.src AND x.dst = b.dst)")
-def _(spark, d):
+@starts("pat_negative", E + "SELECT a.src a, b.dst c FROM knows a JOIN knows b ON b.src = a.dst WHERE a.src % 25 = 0 AND a.src <> b.dst AND NOT EXISTS (SELECT 1 FROM knows x WHERE x.src = a.src AND x.dst = b.dst)", "a", "c")
+def _(spark, d, part):
     g = Graph(spark, d)
-    return Folded.start(g, "Customer", "a", "c_custkey % 25 = 0").expand("a", "KNOWS", "b").expand("b", "KNOWS", "c").where("a <> c", "a", "c").forbid_edge("a", "KNOWS", "c").unfold("a", "c")
+    return Folded.start(g, "Customer", "a", part("c_custkey % 25 = 0")).expand("a", "KNOWS", "b").expand("b", "KNOWS", "c").where("a <> c", "a", "c").forbid_edge("a", "KNOWS", "c").unfold("a", "c")
 
 
-@query("pat_optional", E + "SELECT o_orderkey o, r.src r FROM orders LEFT JOIN reply_to r ON r.dst = o_orderkey WHERE o_orderkey % 10 = 0")
-def _(spark, d):
-    return Folded.start(Graph(spark, d), "Order", "o", "o_orderkey % 10 = 0").expand("o", "REPLY_TO", "r", reverse=True, optional=True).unfold("o", "r")
+@starts("pat_optional", E + "SELECT o_orderkey o, r.src r FROM orders LEFT JOIN reply_to r ON r.dst = o_orderkey WHERE o_orderkey % 10 = 0", "o", "r")
+def _(spark, d, part):
+    return Folded.start(Graph(spark, d), "Order", "o", part("o_orderkey % 10 = 0")).expand("o", "REPLY_TO", "r", reverse=True, optional=True).unfold("o", "r")
 
 
-@query("pat_optional_chain", E + "SELECT o_orderkey o, r.src r, l.src l FROM orders LEFT JOIN reply_to r ON r.dst = o_orderkey LEFT JOIN likes l ON l.dst = r.src WHERE o_orderkey % 10 = 0")
-def _(spark, d):
-    return Folded.start(Graph(spark, d), "Order", "o", "o_orderkey % 10 = 0").expand("o", "REPLY_TO", "r", reverse=True, optional=True).expand("r", "LIKES", "l", reverse=True, optional=True).unfold("o", "r", "l")
+@starts("pat_optional_chain", E + "SELECT o_orderkey o, r.src r, l.src l FROM orders LEFT JOIN reply_to r ON r.dst = o_orderkey LEFT JOIN likes l ON l.dst = r.src WHERE o_orderkey % 10 = 0", "o", "r", "l")
+def _(spark, d, part):
+    return Folded.start(Graph(spark, d), "Order", "o", part("o_orderkey % 10 = 0")).expand("o", "REPLY_TO", "r", reverse=True, optional=True).expand("r", "LIKES", "l", reverse=True, optional=True).unfold("o", "r", "l")
 
 
-@query("pat_path3", E + "SELECT k.src a, k.dst b, p.dst o FROM knows k JOIN placed p ON p.src = k.dst WHERE k.src % 25 = 0")
-def _(spark, d):
-    p = Pattern().v("a", "Customer", "c_custkey % 25 = 0").e("a", "KNOWS", "b").e("b", "PLACED", "o")
+@starts("pat_path3", E + "SELECT k.src a, k.dst b, p.dst o FROM knows k JOIN placed p ON p.src = k.dst WHERE k.src % 25 = 0", "a", "b", "o")
+def _(spark, d, part):
+    p = Pattern().v("a", "Customer", part("c_custkey % 25 = 0")).e("a", "KNOWS", "b").e("b", "PLACED", "o")
     return match(Graph(spark, d), p).unfold("a", "b", "o")
 
 
-@query("pat_tree", GENERAL)
-def _(spark, d):
-    p = Pattern().v("c", "Customer", "c_custkey % 100 = 0").e("c", "PLACED", "o").e("o", "HAS_TAG", "p").e("r", "REPLY_TO", "o").e("c", "KNOWS", "k")
+@starts("pat_tree", GENERAL, "c", "o", "p", "r", "k")
+def _(spark, d, part):
+    p = Pattern().v("c", "Customer", part("c_custkey % 100 = 0")).e("c", "PLACED", "o").e("o", "HAS_TAG", "p").e("r", "REPLY_TO", "o").e("c", "KNOWS", "k")
     return match(Graph(spark, d), p).unfold("c", "o", "p", "r", "k")
 
 
-@query("pat_edge_pred", E + "SELECT k.src a, k.dst b, c.dst p, c.eid FROM knows k JOIN placed o ON o.src = k.dst JOIN contains c ON c.src = o.dst WHERE k.since < 1996 * 12 AND k.src % 25 = 0 AND c.qty >= 40")
-def _(spark, d):
+@starts("pat_edge_pred", E + "SELECT k.src a, k.dst b, c.dst p, c.eid FROM knows k JOIN placed o ON o.src = k.dst JOIN contains c ON c.src = o.dst WHERE k.since < 1996 * 12 AND k.src % 25 = 0 AND c.qty >= 40", "a", "b", "p", "eid")
+def _(spark, d, part):
     g = Graph(spark, d)
-    f = Folded.start(g, "Customer", "a", "c_custkey % 25 = 0").expand("a", g.edges("KNOWS").where("since < 1996 * 12"), "b")
+    f = Folded.start(g, "Customer", "a", part("c_custkey % 25 = 0")).expand("a", g.edges("KNOWS").where("since < 1996 * 12"), "b")
     f.expand("b", "PLACED", "o").expand("o", g.edges("CONTAINS").where("qty >= 40"), "p", props=("eid",))
     return f.unfold("a", "b", "p", "p_eid").withColumnRenamed("p_eid", "eid")
 
@@ -320,10 +320,10 @@ def _(spark, d):
     return Folded.start(Graph(spark, d), "Order", "o").expand("o", "HAS_TAG", "p").close_edge("o", "CONTAINS", "p", multiplicity=True).count()
 
 
-@query("pat_complement", E + "SELECT count(*) FILTER (WHERE k) AS joined, count(*) FILTER (WHERE NOT k) AS apart, count(*) AS total FROM (SELECT EXISTS (SELECT 1 FROM knows x WHERE x.src = a.src AND x.dst = b.dst) k FROM knows a JOIN knows b ON b.src = a.dst WHERE a.src % 25 = 0 AND a.src <> b.dst)")
-def _(spark, d):
+@starts("pat_complement", E + "SELECT count(*) FILTER (WHERE k) AS joined, count(*) FILTER (WHERE NOT k) AS apart, count(*) AS total FROM (SELECT EXISTS (SELECT 1 FROM knows x WHERE x.src = a.src AND x.dst = b.dst) k FROM knows a JOIN knows b ON b.src = a.dst WHERE a.src % 25 = 0 AND a.src <> b.dst)")
+def _(spark, d, part):
     def hops():
-        return Folded.start(Graph(spark, d), "Customer", "a", "c_custkey % 25 = 0").expand("a", "KNOWS", "b").expand("b", "KNOWS", "c").where("a <> c", "a", "c")
+        return Folded.start(Graph(spark, d), "Customer", "a", part("c_custkey % 25 = 0")).expand("a", "KNOWS", "b").expand("b", "KNOWS", "c").where("a <> c", "a", "c")
 
     one = lambda f, name: count(f).withColumnRenamed("n", name)
     return one(hops().close_edge("a", "KNOWS", "c"), "joined").crossJoin(one(hops().forbid_edge("a", "KNOWS", "c"), "apart")).crossJoin(one(hops(), "total"))

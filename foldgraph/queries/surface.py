@@ -6,7 +6,8 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..catalog import Graph
-from ..registry import query
+from ..operators.vec import densify
+from ..registry import query, starts
 
 
 def n_rows():
@@ -78,9 +79,9 @@ def _(r):
     return both.withColumn("event_id", last).where("kind = 1").select("o_orderkey", "event_id")
 
 
-@op("op_join_interval", "WITH s AS (SELECT o_custkey c, c_nationkey n, min(o_orderdate) lo, max(o_orderdate) hi FROM orders JOIN customer ON c_custkey = o_custkey WHERE o_orderkey % 40 = 0 GROUP BY 1, 2) SELECT a.c a, b.c b FROM s a JOIN s b ON a.n = b.n AND a.c < b.c AND a.lo <= b.hi AND b.lo <= a.hi")
-def _(r):
-    s = r("orders").where("o_orderkey % 40 = 0").join(r("customer"), F.col("o_custkey") == F.col("c_custkey")).groupBy("o_custkey", "c_nationkey").agg(F.min("o_orderdate").alias("lo"), F.max("o_orderdate").alias("hi"))
+@starts("op_join_interval", "WITH s AS (SELECT o_custkey c, c_nationkey n, min(o_orderdate) lo, max(o_orderdate) hi FROM orders JOIN customer ON c_custkey = o_custkey WHERE o_orderkey % 40 = 0 GROUP BY 1, 2) SELECT a.c a, b.c b FROM s a JOIN s b ON a.n = b.n AND a.c < b.c AND a.lo <= b.hi AND b.lo <= a.hi", "a", "b")
+def _(spark, d, part):
+    s = t(spark, d, "orders").where(part("o_orderkey % 40 = 0")).join(t(spark, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).groupBy("o_custkey", "c_nationkey").agg(F.min("o_orderdate").alias("lo"), F.max("o_orderdate").alias("hi"))
     a, b = s.toDF("a", "n", "alo", "ahi"), s.toDF("b", "n", "blo", "bhi")
     return a.join(b, "n").where("a < b AND alo <= bhi AND blo <= ahi").select("a", "b")
 
@@ -136,6 +137,7 @@ _win("op_win_running", "sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_
 _win("op_win_range", "count(*) OVER (PARTITION BY o_custkey ORDER BY year(o_orderdate) * 12 + month(o_orderdate) RANGE BETWEEN 11 PRECEDING AND CURRENT ROW) AS n", n=lambda: n_rows().over(Window.partitionBy("o_custkey").orderBy(F.year("o_orderdate") * 12 + F.month("o_orderdate")).rangeBetween(-11, 0)))
 
 op("op_sort_multi", "SELECT row_number() OVER (ORDER BY o_orderstatus DESC, o_totalprice, o_orderkey) AS k, o_orderkey FROM orders ORDER BY k LIMIT 200")(lambda r: r("orders").orderBy(F.desc("o_orderstatus"), "o_totalprice", "o_orderkey").limit(200).withColumn("k", F.row_number().over(Window.orderBy(F.desc("o_orderstatus"), "o_totalprice", "o_orderkey"))).select("k", "o_orderkey"))
+op("whole_op_sort_multi", "SELECT row_number() OVER (ORDER BY o_orderstatus DESC, o_totalprice, o_orderkey) AS k, o_orderkey FROM orders")(lambda r: densify(r("orders"), F.desc("o_orderstatus"), "o_totalprice", "o_orderkey").select((F.col("pos") + 1).alias("k"), "o_orderkey"))
 op("op_topk", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 25")(lambda r: r("orders").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(25).select("o_orderkey", "o_totalprice"))
 op("op_limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 10 OFFSET 40")(lambda r: r("orders").orderBy("o_orderkey").offset(40).limit(10).select("o_orderkey"))
 op("op_topk_group", "SELECT c_nationkey, c_custkey FROM customer QUALIFY row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) <= 3")(lambda r: r("customer").withColumn("k", F.row_number().over(Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey"))).where("k <= 3").select("c_nationkey", "c_custkey"))
@@ -167,8 +169,8 @@ op("fn_date", "SELECT o_orderkey, year(o_orderdate)::INT y, month(o_orderdate)::
 op("fn_interval", "SELECT o_orderkey, (o_orderdate + INTERVAL 3 MONTH)::DATE a, (o_orderdate - INTERVAL 10 DAY)::DATE b FROM orders")(lambda r: r("orders").select("o_orderkey", F.to_date(F.col("o_orderdate") + F.expr("INTERVAL 3 MONTHS")).alias("a"), F.to_date(F.col("o_orderdate") - F.expr("INTERVAL 10 DAYS")).alias("b")))
 op("fn_math", "SELECT p_partkey, abs(p_size - 25)::INT a, round(p_retailprice, 1) r, floor(p_retailprice)::BIGINT f, ceil(p_retailprice)::BIGINT c, (p_size % 7)::INT m, round(sqrt(p_size), 9) q, greatest(p_size, 20) g, least(p_size, 20) l, p_retailprice / nullif(p_size % 3, 0) d FROM part")(
     lambda r: r("part").select("p_partkey", F.abs(F.col("p_size") - 25).alias("a"), F.round("p_retailprice", 1).alias("r"), F.floor("p_retailprice").alias("f"), F.ceil("p_retailprice").alias("c"), F.pmod("p_size", F.lit(7)).alias("m"), F.round(F.sqrt("p_size"), 9).alias("q"), F.greatest("p_size", F.lit(20)).alias("g"), F.least("p_size", F.lit(20)).alias("l"), F.try_divide("p_retailprice", F.col("p_size") % 3).alias("d")))
-op("fn_array_hof", "SELECT doc_id, list_sum(list_transform(string_split(text, ' '), lambda x: length(x)))::BIGINT total, len(list_filter(string_split(text, ' '), lambda x: length(x) > 8))::INT long_words FROM documents WHERE doc_id % 10 = 0")(
-    lambda r: r("documents").where("doc_id % 10 = 0").select("doc_id", F.aggregate(F.transform(F.split("text", " "), F.length), F.lit(0).cast("long"), lambda a, x: a + x).alias("total"), F.size(F.filter(F.split("text", " "), lambda x: F.length(x) > 8)).alias("long_words")))
+starts("fn_array_hof", "SELECT doc_id, list_sum(list_transform(string_split(text, ' '), lambda x: length(x)))::BIGINT total, len(list_filter(string_split(text, ' '), lambda x: length(x) > 8))::INT long_words FROM documents WHERE doc_id % 10 = 0")(
+    lambda spark, d, part: t(spark, d, "documents").where(part("doc_id % 10 = 0")).select("doc_id", F.aggregate(F.transform(F.split("text", " "), F.length), F.lit(0).cast("long"), lambda a, x: a + x).alias("total"), F.size(F.filter(F.split("text", " "), lambda x: F.length(x) > 8)).alias("long_words")))
 op("fn_array_set", "SELECT a.n_regionkey r, len(list_intersect(list(a.n_nationkey), [1, 2, 3, 4]))::INT i, len(list_distinct(list(a.n_nationkey % 3)))::INT d, list_contains(list(a.n_nationkey), 7) c FROM nation a GROUP BY 1")(
     lambda r: r("nation").groupBy(F.col("n_regionkey").alias("r")).agg(F.collect_list("n_nationkey").alias("x")).select("r", F.size(F.array_intersect("x", F.array(*map(F.lit, (1, 2, 3, 4))))).alias("i"), F.size(F.array_distinct(F.transform("x", lambda v: v % 3))).alias("d"), F.array_contains("x", 7).alias("c")))
 op("fn_explode", "SELECT item_id, unnest(string_split(text, ' ')) w, unnest(range(0, len(string_split(text, ' '))))::INT k FROM benchmark")(lambda r: r("benchmark").select("item_id", F.posexplode(F.split("text", " ")).alias("k", "w")))

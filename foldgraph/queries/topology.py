@@ -8,7 +8,7 @@ from ..catalog import EDGES_SQL, Graph
 from ..operators import adjacency as a
 from ..operators import neighbors as nb
 from ..operators import vec as v
-from ..registry import query
+from ..registry import query, starts
 
 
 def n_orders(g):
@@ -137,19 +137,19 @@ def _(spark, d):
     return nb.neighbors_by_offsets(batch(g), g.edges("HAS_TAG"), n_orders(g))
 
 
-@query("nbr_reverse", EDGES_SQL + "SELECT p_partkey pos, (row_number() OVER (PARTITION BY p_partkey ORDER BY src) - 1)::INT ord, src nbr FROM part JOIN has_tag ON dst = p_partkey WHERE p_partkey % 7 = 0")
-def _(spark, d):
+@starts("nbr_reverse", EDGES_SQL + "SELECT p_partkey pos, (row_number() OVER (PARTITION BY p_partkey ORDER BY src) - 1)::INT ord, src nbr FROM part JOIN has_tag ON dst = p_partkey WHERE p_partkey % 7 = 0", "pos", "ord", "nbr")
+def _(spark, d, part):
     g = Graph(spark, d)
-    ids = g.table("part").where("p_partkey % 7 = 0").select(F.col("p_partkey").alias("pos"), F.col("p_partkey").alias("val"))
+    ids = g.table("part").where(part("p_partkey % 7 = 0")).select(F.col("p_partkey").alias("pos"), F.col("p_partkey").alias("val"))
     return nb.neighbors(ids, a.cluster(g.edges("HAS_TAG"), by="dst"))
 
 
-@query("nbr_both", EDGES_SQL + ", both_ways AS (SELECT src, dst FROM reply_to UNION ALL SELECT dst, src FROM reply_to) SELECT src pos, (row_number() OVER (PARTITION BY src ORDER BY dst) - 1)::INT ord, dst nbr FROM both_ways WHERE src % 5 = 0")
-def _(spark, d):
+@starts("nbr_both", EDGES_SQL + ", both_ways AS (SELECT src, dst FROM reply_to UNION ALL SELECT dst, src FROM reply_to) SELECT src pos, (row_number() OVER (PARTITION BY src ORDER BY dst) - 1)::INT ord, dst nbr FROM both_ways WHERE src % 5 = 0", "pos", "ord", "nbr")
+def _(spark, d, part):
     g = Graph(spark, d)
     e = g.edges("REPLY_TO").select("src", "dst")
     both = e.unionByName(e.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
-    ids = g.table("orders").where("o_orderkey % 5 = 0").select(F.col("o_orderkey").alias("pos"), F.col("o_orderkey").alias("val"))
+    ids = g.table("orders").where(part("o_orderkey % 5 = 0")).select(F.col("o_orderkey").alias("pos"), F.col("o_orderkey").alias("val"))
     return nb.neighbors(ids, a.cluster(both))
 
 
@@ -200,6 +200,15 @@ def _(spark, d):
     return keyed(spark, d, [True, False]).where("o_orderkey % 10 = 0").select(F.rank().over(Window.orderBy("key")).cast("long").alias("place"), "o_orderkey")
 
 
+@query("whole_key_sort_equiv", "SELECT rank() OVER (ORDER BY year(o_orderdate) DESC, o_custkey) AS place, o_orderkey FROM orders")
+def _(spark, d):
+    """Ranks of all rows: the rows of smaller keys, summed over blocks of the keys' places."""
+    rows = keyed(spark, d, [True, False])
+    keys = v.densify(rows.groupBy("key").agg(F.count(F.lit(1)).alias("val")), "key")
+    before = v.prefix_sum(keys.select("pos", "val"), exclusive=True).join(keys.select("pos", "key"), "pos")
+    return rows.join(before, "key").select((F.col("val") + 1).cast("long").alias("place"), "o_orderkey")
+
+
 @query("key_groupby_equiv", "SELECT min(o_custkey) a, min(year(o_orderdate)) b, count(*) n FROM orders GROUP BY o_custkey, year(o_orderdate)")
 def _(spark, d):
     return keyed(spark, d, [True, True]).groupBy("key").agg(F.min("a").alias("a"), F.min("b").cast("long").alias("b"), F.count(F.lit(1)).alias("n")).drop("key")

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from ..catalog import EDGES_SQL, Graph
 from ..operators import traversal as t
-from ..registry import query
+from ..registry import query, starts
 
 N = "(SELECT count(*) FROM customer)"
 
@@ -56,14 +56,14 @@ def _(spark, d):
     return t.bfs_mask(g.edges("KNOWS"), 0, customers(g))
 
 
-@query("trav_dfs_forest", EDGES_SQL + """, down AS MATERIALIZED (SELECT dst src, src dst FROM reply_to),
+@starts("trav_dfs_forest", EDGES_SQL + """, down AS MATERIALIZED (SELECT dst src, src dst FROM reply_to),
 starts AS (SELECT o_orderkey AS start FROM orders WHERE o_orderkey NOT IN (SELECT src FROM reply_to) AND o_orderkey % 10 = 0),
 walk AS (SELECT start, start AS vertex, [start] AS path FROM starts UNION ALL SELECT w.start, k.dst, list_append(w.path, k.dst) FROM walk w JOIN down k ON k.src = w.vertex)
-SELECT start, vertex, (row_number() OVER (PARTITION BY start ORDER BY path) - 1)::INT AS ord FROM walk""")
-def _(spark, d):
+SELECT start, vertex, (row_number() OVER (PARTITION BY start ORDER BY path) - 1)::INT AS ord FROM walk""", "start", "vertex", "ord")
+def _(spark, d, part):
     g = Graph(spark, d)
     down = g.edges("REPLY_TO").select(F.col("dst").alias("src"), F.col("src").alias("dst"))
-    roots = g.vertices("Order").select(F.col("id").alias("start")).where("start % 10 = 0").join(g.edges("REPLY_TO").select(F.col("src").alias("start")), "start", "left_anti")
+    roots = g.vertices("Order").select(F.col("id").alias("start")).where(part("start % 10 = 0")).join(g.edges("REPLY_TO").select(F.col("src").alias("start")), "start", "left_anti")
     return t.dfs(down, roots)
 
 
@@ -82,10 +82,10 @@ def _(spark, d):
     return t.thread_roots(g.edges("REPLY_TO"), g.vertices("Order").select("id"))
 
 
-@query("pat_reach_star", EDGES_SQL + ROOTS + " SELECT id AS start, root AS vertex, depth::INT hops FROM climb WHERE depth BETWEEN 1 AND 4 AND id % 10 = 0")
-def _(spark, d):
+@starts("pat_reach_star", EDGES_SQL + ROOTS + " SELECT id AS start, root AS vertex, depth::INT hops FROM climb WHERE depth BETWEEN 1 AND 4 AND id % 10 = 0", "start", "vertex", "hops")
+def _(spark, d, part):
     g = Graph(spark, d)
-    return t.reach_star(g.edges("REPLY_TO"), g.vertices("Order").where("id % 10 = 0").select(F.col("id").alias("start")), 1, 4)
+    return t.reach_star(g.edges("REPLY_TO"), g.vertices("Order").where(part("id % 10 = 0")).select(F.col("id").alias("start")), 1, 4)
 
 
 @query("base_bfs_cte", _bfs("SELECT 0 AS start", 6) + "SELECT vertex, level FROM reached")

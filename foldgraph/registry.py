@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
+from pyspark.sql import functions as F
+
 _QUERIES: dict[str, Callable] = {}
 _SQL: dict[str, str] = {}
 
@@ -20,6 +23,34 @@ def query(name: str, sql: str | None = None):
     return add
 
 
+def every(condition: str) -> str:
+    """Stands for a condition on starts where all starts are wanted."""
+    return "true"
+
+
+def starts(name: str, sql: str, by: str | None = None, *others: str):
+    """Registers a function (spark, sf_dir, part) -> DataFrame twice; ``part`` takes each condition on its starts.
+
+    ``name`` lists the results of the starts that satisfy the conditions.  ``whole_name`` covers all starts: of each
+    ``by`` it gives the rows and a sum of codes of ``others`` in them, or without ``by`` all rows as they are.
+    """
+    whole = re.sub(r"\b[\w.]+ % \d+ = 0", "true", sql)
+    code = "0"
+    for c in others:
+        code = f"({code} * 31 + coalesce({c}, -1))"
+    code = f"sum({code} % 1000003)"
+
+    def add(f):
+        def all_starts(spark, d):
+            out = f(spark, d, every)
+            return out.groupBy(by).agg(F.count(F.lit(1)).alias("n"), F.expr(code).alias("code")) if by else out
+
+        query(f"whole_{name}", f"SELECT {by}, count(*) n, {code}::BIGINT AS code FROM ({whole}) GROUP BY 1" if by else whole)(all_starts)
+        return query(name, sql)(lambda spark, d: f(spark, d, str))
+
+    return add
+
+
 def queries() -> dict[str, Callable]:
     from . import queries as _  # noqa: F401  registers them
 
