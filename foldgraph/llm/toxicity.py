@@ -1,12 +1,13 @@
 """Operator 7: toxicity by compression distance.
 
-Texts are compressed as streams of words: each lower-case word is one code of 9 bytes, a hash, so that words match whole
-or not at all.  Two zstandard dictionaries are trained on a bounded sample of labelled texts: both hold ordinary words;
-one also holds what toxic texts repeat and ordinary ones lack.  Each text is cut into windows of words, each window is
-compressed with both, and the bytes saved by the toxic dictionary are the window's distance.  A logistic curve
-fitted on labelled texts that the dictionaries have not seen calibrates a text's distances into a score.
-
-Bound: ``SAMPLE`` labelled texts of each class, the first by a hash of doc_id, and of them at most ``SAMPLE_CHARS``
+Two zstandard dictionaries are trained on a bounded sample of labelled texts, one on the toxic and one on the ordinary
+texts, each from its own class alone.  Texts are trained on and compressed as streams of words: a lower-case word is a
+code of 16 bytes, a digest, so that words match whole or not at all.  Each text is cut into windows of words, each
+window is compressed with both dictionaries, and the bytes by which the toxic one makes it shorter are its distance.  A
+logistic curve fitted on labelled texts that the dictionaries have not seen calibrates a text's distances into a score;
+the same texts choose the size of the dictionaries among ``SIZES``.
+
+Bound: ``SAMPLE`` labelled texts of each class, the first by a hash of doc_id, without those of more than ``LONGEST``
 characters; everything else covers all rows and whole texts.
 
 Nulls and odd rows: a null text is empty, has one empty window and the score of no evidence; repeated rows are scored
@@ -16,8 +17,8 @@ each; labels with a null id or null class are ignored; without labels of both cl
 
 from __future__ import annotations
 
+import hashlib
 import math
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,131 +28,85 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
 from .common import boxed, lean, ship, table, unboxed
-from .jaccard_join import LOWER
-from .suffix_dedup import Hasher, U, mix
-
-SAMPLE, SAMPLE_CHARS = 2500, 20_000_000
-#: Bytes of a word's code, and words in a window: windows stay under the 64 bytes from which zstandard codes literals by
-#: entropy, so that lengths differ by matches alone; and codes start at multiples of three, the places of a dictionary
-#: that zstandard always indexes, so that what both dictionaries hold is found in both.
-CODE, WINDOW = 9, 7
-#: Bytes that a window must save with the toxic dictionary to be clear, by three measures.
-CLEAR = (2, 4, 7)
-#: A word is toxic if it is in this many toxic texts at least, this many times likelier there, so unlikely to have come into
-#: them by chance, and behind so many words for each text.
-LEAST, RATIO, CHANCE, SCATTER = 4, 60.0, 2e-4, 0.6
-BASE_WORDS = 300
+
+#: Labelled texts of each class that are learned from at most, and characters of each at most.
+SAMPLE, LONGEST = 6000, 20_000
+#: Bytes of a word's code, and words in a window: a window stays under the 64 bytes from which zstandard codes literals
+#: by entropy, so that lengths differ by matches alone.
+CODE, WINDOW = 16, 2
+#: Bytes of the toxic dictionary to choose from; the ordinary one is WIDER times as large, as ordinary texts have more words.
+SIZES, WIDER = (24_576, 32_768, 49_152, 65_536), 4
+#: Bytes that a window must save with the toxic dictionary to be clear, by four measures; and must lose, by a fifth.
+CLEAR, LOSS = (2, 6, 10, 18), -6
 THRESHOLD = 0.7
 #: Toxic share of the weighted calibration sample; above the labels' own share, as a missed toxic text costs more than
 #: a refused clean one.
-PRIOR = 0.3
-#: All that parts words: ASCII other than letters and digits (fixed values).
-PARTS = np.array([c < 128 and not chr(c).isalnum() for c in range(256)])
-
-
-def word_codes(texts: list[str]) -> Iterator[np.ndarray]:
-    """The codes of each text's words, letters A to Z in lower case."""
-    hasher, room = None, 0
-    group: list[bytes] = []
-
-    def flush() -> Iterator[np.ndarray]:
-        nonlocal hasher, room
-        data = LOWER[np.frombuffer(b" ".join([*group, b""]), np.uint8)]
-        if len(data) > room:
-            room = max(len(data), 1 << 19)
-            hasher = Hasher(room)
-        with np.errstate(over="ignore"):
-            hasher.load(data)
-            gap = PARTS[data]
-            start = np.flatnonzero(~gap & np.r_[True, gap[:-1]])
-            stop = np.flatnonzero(~gap & np.r_[gap[1:], True]) + 1
-            codes = hasher.of(0, start, stop) ^ mix((stop - start).astype(U))
-        first = 0
-        for last in np.searchsorted(start, np.cumsum([len(t) + 1 for t in group])).tolist():
-            yield codes[first:last]
-            first = last
-
-    size = 0
-    for t in texts:
-        b = t.encode("utf-8", "surrogatepass")
-        if group and size + len(b) > 1 << 18:
-            yield from flush()
-            group.clear()
-            size = 0
-        group.append(b)
-        size += len(b) + 1
-    if group:
-        yield from flush()
+PRIOR = 0.4
+#: All that parts words, ASCII other than letters and digits (fixed values), goes to a space; A to Z to lower case.
+PLAIN = bytes(c | 32 if 65 <= c <= 90 else 32 if c < 128 and not chr(c).isalnum() else c for c in range(256))
+
+
+class Codes(dict):
+    """The code of each word met so far; forgotten when they are many."""
+
+    def __missing__(self, word: bytes) -> bytes:
+        if len(self) >= 1 << 19:
+            self.clear()
+        code = self[word] = hashlib.blake2b(word, digest_size=CODE).digest()
+        return code
+
+
+def stream(text: str, codes: Codes) -> bytes:
+    """A text's words as codes."""
+    return b"".join([codes[w] for w in text.encode("utf-8", "surrogatepass").translate(PLAIN).split(b" ") if w])
 
 
 def compressor(content: bytes):
+    """Compression with a dictionary's content as history; its entropy tables are left out, as they blur single words."""
     import zstandard as zs
 
-    params = zs.ZstdCompressionParameters(min_match=7, strategy=zs.STRATEGY_DFAST, window_log=max(15, (2 * len(content)).bit_length()), chain_log=16, hash_log=16, search_log=1, target_length=1, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
+    params = zs.ZstdCompressionParameters(min_match=6, strategy=zs.STRATEGY_BTLAZY2, window_log=max(15, (2 * len(content)).bit_length()), chain_log=19, hash_log=17, search_log=6, target_length=16, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
     learned = zs.ZstdCompressionDict(content, dict_type=zs.DICT_TYPE_RAWCONTENT)
     learned.precompute_compress(compression_params=params)
     return zs.ZstdCompressor(dict_data=learned, compression_params=params).compress
 
 
-def stream(codes: np.ndarray) -> bytes:
-    """The codes as bytes, nine for each word."""
-    out = np.empty((len(codes), CODE), np.uint8)
-    out[:, :8] = codes.astype("<u8").view(np.uint8).reshape(-1, 8)
-    out[:, 8] = mix(codes) & U(255)
-    return out.tobytes()
-
-
-def _apart(texts: list[np.ndarray]) -> list[np.ndarray]:
-    """Texts without near copies of earlier ones: those that share two of their three least shingle hashes."""
+def _apart(texts: list[bytes]) -> list[bytes]:
+    """Texts without near copies of earlier ones: those that share two of their three least hashes of word triples."""
     seen: set[int] = set()
     out = []
-    for w in texts:
+    for t in texts:
+        w = np.frombuffer(t, "<u8")[:: CODE // 8]
         with np.errstate(over="ignore"):
-            s = mix(w[:-2] * U(3) + w[1:-1] * U(5) + w[2:]) if len(w) > 2 else w
-        least = np.unique(s)[:3].tolist()
+            triples = (w[:-2] * np.uint64(0x9E3779B97F4A7C15) + w[1:-1]) * np.uint64(0xD1342543DE82EF95) + w[2:] if len(w) > 2 else w
+            triples = triples ^ (triples >> np.uint64(29))
+        least = np.unique(triples * np.uint64(0xBF58476D1CE4E5B9))[:3].tolist()
         if not least or sum(h in seen for h in least) < min(2, len(least)):
-            out.append(w)
+            out.append(t)
             seen.update(least)
     return out
 
 
-def by_chance(a: int, b: int, share: float) -> float:
-    """How likely at least ``a`` of a + b texts are toxic, where ``share`` of all are."""
-    n, odds = a + b, math.log(share) - math.log1p(-share)
-    whole = math.lgamma(n + 1) + n * math.log1p(-share)
-    return sum(math.exp(whole - math.lgamma(k + 1) - math.lgamma(n - k + 1) + k * odds) for k in range(a, n + 1))
-
-
-def train(toxic: list[np.ndarray], ordinary: list[np.ndarray]) -> tuple[bytes, bytes]:
-    """Contents of the toxic and the ordinary dictionary from texts' codes; near copies of a text count once."""
-    toxic, ordinary = _apart(toxic), _apart(ordinary)
-    df = [Counter(), Counter()]
-    for seen, texts in zip(df, (ordinary, toxic), strict=True):
-        for w in texts:
-            seen.update(np.unique(w).tolist())
-    share = len(toxic) / (len(toxic) + len(ordinary))
-    rare = {w for w, a in df[1].items() if a >= LEAST and a * len(ordinary) >= RATIO * df[0][w] * len(toxic) and by_chance(a, df[0][w], share) <= CHANCE}
-    # Words of a passage that some toxic texts share stand behind one word always; these do not count.
-    behind: dict[int, set[int]] = {w: set() for w in rare}
-    known = np.array(sorted(rare), U)
-    for w in toxic:
-        at = np.flatnonzero(np.isin(w[1:], known))
-        for x, before in zip(w[at + 1].tolist(), w[at].tolist(), strict=True):
-            behind[x].add(before)
-    chosen = sorted((-df[1][w], w) for w in rare if len(behind[w]) >= SCATTER * df[1][w])
-    front = stream(np.array([w for _, w in reversed(chosen)], U))
-    common = [w for w, _ in df[0].most_common(BASE_WORDS + len(chosen))]
-    base, own = stream(np.array(common[:BASE_WORDS][::-1], U)), stream(np.array(common[BASE_WORDS:][::-1], U))
-    return front + base, own.rjust(len(front), b"\0") + base  # of one length, so that what both hold lies at the same distance
-
-
-def features(codes: np.ndarray, toxic, ordinary) -> tuple[float, ...]:
-    """The largest distance of a window; how many windows, and what share of them, have a clear one, by three measures of clear."""
-    data, size = stream(codes), CODE * WINDOW
-    gains = [len(ordinary(w)) - len(toxic(w)) for w in (data[i : i + size] for i in range(0, max(1, len(data)), size))]
+def train(texts: list[bytes], size: int) -> bytes:
+    """The dictionary of one class from its texts' streams; near copies count once.
+
+    Samples too small to be trained on are the dictionary themselves, their last ``size`` bytes.
+    """
+    import zstandard as zs
+
+    texts = [t for t in _apart(texts) if t]
+    try:
+        return zs.train_dictionary(min(size, sum(map(len, texts)) // 2), texts, k=CODE, d=8).as_bytes()
+    except (zs.ZstdError, ValueError):
+        return b"".join(texts)[-size:]
+
+
+def features(words: bytes, toxic, ordinary) -> tuple[float, ...]:
+    """The largest distance of a window; how many windows, and what share of them, have a clear one, by each measure."""
+    size = CODE * WINDOW
+    gains = [len(ordinary(w)) - len(toxic(w)) for w in (words[i : i + size] for i in range(0, max(1, len(words)), size))]
     out = [float(max(0, *gains, 0))]
-    for least in CLEAR:
-        n = sum(g >= least for g in gains)
+    for n in [*(sum(g >= least for g in gains) for least in CLEAR), sum(g <= LOSS for g in gains)]:
         out += [math.log1p(n), math.log1p(1000 * n / len(gains))]
     return tuple(out)
 
@@ -169,26 +124,35 @@ def calibrate(x: np.ndarray, y: np.ndarray, weight: np.ndarray) -> np.ndarray:
 
 
 def fit(texts: list[str], labels: list[int], share: float = PRIOR) -> dict | None:
-    """Dictionaries from two thirds of the sample, calibration on the rest (on all if that has few toxic texts).
+    """Dictionaries from three quarters of the sample, their size and the calibration from the rest.
 
+    Where the rest has few toxic texts, both come from the whole sample, with the smallest dictionaries.
     ``share``: of toxic texts in the weighted calibration sample.
     """
     if len(set(labels)) < 2:
         return None
-    texts = list(word_codes(texts))
-    held = [i % 3 == 0 for i in range(len(texts))]
-    if sum(h and y for h, y in zip(held, labels, strict=True)) < 40:
-        held = [True] * len(texts)
-        learn = range(len(texts))
-    else:
-        learn = [i for i, h in enumerate(held) if not h]
-    toxic, ordinary = train([texts[i] for i in learn if labels[i]], [texts[i] for i in learn if not labels[i]])
-    a, b = compressor(toxic), compressor(ordinary)
-    x = np.array([features(t, a, b) for t, h in zip(texts, held, strict=True) if h])
-    y = np.array([float(v) for v, h in zip(labels, held, strict=True) if h])
-    scale = np.maximum(x.max(axis=0), 1e-9)
-    w = np.where(y == 1, share / max(y.mean(), 1e-9), (1 - share) / max(1 - y.mean(), 1e-9))
-    return {"toxic": toxic, "ordinary": ordinary, "scale": scale.tolist(), "beta": calibrate(x / scale, y, w).tolist()}
+    codes = Codes()
+    words = [stream(t, codes) for t in texts]
+    y = np.array(labels, float)
+    rest = np.arange(len(texts)) % 4 == 0
+    sizes = SIZES
+    if y[rest].sum() < 40:
+        rest[:], sizes = True, SIZES[:1]
+    learn = ~rest if not rest.all() else rest
+    y = y[rest]
+    weight = np.where(y == 1, share / max(y.mean(), 1e-9), (1 - share) / max(1 - y.mean(), 1e-9))
+    best = None
+    for size in sizes:
+        toxic, ordinary = (train([w for w, own, k in zip(words, learn, labels, strict=True) if own and k == of], n) for of, n in ((1, size), (0, size * WIDER)))
+        a, b = compressor(toxic), compressor(ordinary)
+        x = np.array([features(w, a, b) for w, own in zip(words, rest, strict=True) if own])
+        scale = np.maximum(x.max(axis=0), 1e-9)
+        beta = calibrate(x / scale, y, weight)
+        z = np.clip(beta[0] + (x / scale) @ beta[1:], -30, 30)
+        loss = float((weight * np.logaddexp(0, np.where(y == 1, -z, z))).mean())
+        if best is None or loss < best[0]:
+            best = loss, {"toxic": toxic, "ordinary": ordinary, "scale": scale.tolist(), "beta": beta.tolist()}
+    return best[1]
 
 
 def _score(model: dict | None):
@@ -196,12 +160,12 @@ def _score(model: dict | None):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if model:
-            a, b = compressor(model["toxic"]), compressor(model["ordinary"])
+            a, b, codes = compressor(model["toxic"]), compressor(model["ordinary"]), Codes()
             beta = [model["beta"][0], *(c / s for c, s in zip(model["beta"][1:], model["scale"], strict=True))]
         for batch in (x.slice(at, 512) for x in batches for at in range(0, x.num_rows, 512)):
             scores = []
-            for codes in word_codes([t.as_py() or "" for t in batch.column("_text")]):
-                z = beta[0] + sum(c * v for c, v in zip(beta[1:], features(codes, a, b), strict=True)) if model else -math.inf
+            for t in batch.column("_text"):
+                z = beta[0] + sum(c * v for c, v in zip(beta[1:], features(stream(t.as_py() or "", codes), a, b), strict=True)) if model else -math.inf
                 scores.append(1 / (1 + math.exp(-max(-700.0, z))))
             rest = [c for c in batch.schema.names if c != "_text"]
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in rest), pa.array(scores, schema[0].type)], names=[*rest, "score"])
@@ -222,11 +186,8 @@ def learn(docs: DataFrame, labels: DataFrame) -> dict | None:
         some = told.where(F.col("toxic") == k).orderBy(F.xxhash64("doc_id"), "doc_id").limit(SAMPLE)
         picked = some if picked is None else picked.unionByName(some)
     rows = docs.where(F.col("text").isNotNull()).select("doc_id", "text").join(F.broadcast(picked), "doc_id")  # 2 x SAMPLE rows at most
-    room = SAMPLE_CHARS // (2 * SAMPLE)
-    short = rows.where(F.length("text") <= 10 * room).select("doc_id", "toxic", "text")
-    sample = sorted({r["doc_id"]: tuple(r) for r in short.collect()}.values())
-    total = 0
-    sample = [r for r in sample if (total := total + len(r[2])) <= 2 * SAMPLE_CHARS]
+    short = rows.where(F.length("text") <= LONGEST).select("doc_id", "toxic", "text")
+    sample = sorted({r["doc_id"]: tuple(r) for r in short.collect()}.values(), key=lambda r: hashlib.md5(str(r[0]).encode()).digest())
     return fit([r[2] for r in sample], [r[1] for r in sample])
 
 

@@ -482,20 +482,23 @@ def test_jaccard_keeps_null_and_repeated_ids(spark):
     assert out == sorted([(5, 5), (9, 5), (7, 7), (7, 7), (None, None), (3, 3)], key=str)
 
 
-def test_toxic_words_of_a_small_language_stay_in_a_large_sample():
-    import numpy as np
-
-    rng = np.random.default_rng(5)
-    ordinary = [rng.integers(0, 5000, 40).astype(np.uint64) for _ in range(1700)]
-    toxic = [rng.integers(0, 5000, 40).astype(np.uint64) for _ in range(1700)]
-    for i, w in enumerate(toxic):
-        own = 900_000 + np.arange(10) if i < 50 else 10_000 + np.arange(14) + 14 * (i % 45)
-        w[1::4] = rng.permutation(own)[: len(w[1::4])] if i >= 50 else np.where(np.arange(10) % 2 == 0, rng.permutation(own), w[1::4])
-    code = lambda x: toxicity.stream(toxicity.mix(np.atleast_1d(np.array(x, np.uint64))))
-    a, b = toxicity.train([toxicity.mix(w) for w in toxic], [toxicity.mix(w) for w in ordinary])
-    words = {a[i : i + toxicity.CODE] for i in range(0, len(a), toxicity.CODE)}
-    assert all(code(x) in words for x in range(900_000, 900_010))
-    assert all(code(x) in words for x in range(10_000, 10_630))
-    assert len(a) == len(b)
-    common = {b[i : i + toxicity.CODE] for i in range(0, len(b), toxicity.CODE)} - {bytes(toxicity.CODE)}
-    assert len(common) > toxicity.BASE_WORDS and common <= {code(x) for x in range(5000)}
+def test_each_dictionary_is_learned_from_its_own_class():
+    codes = toxicity.Codes()
+    ordinary = [prose(i, 80) for i in range(400)]
+    toxic = [prose(1000 + i, 80) + " rotter" + " blackguard" * (i % 2) for i in range(400)]
+    a, b = (toxicity.train([toxicity.stream(t, codes) for t in texts], 16_384) for texts in (toxic, ordinary))
+    for word in (b"rotter", b"blackguard"):
+        assert codes[word] in a and codes[word] not in b
+    words = {w for t in ordinary for w in t.lower().split()}
+    assert sum(codes[w.encode()] in b for w in words) >= 0.5 * min(len(words), 1024)
+    assert toxicity.train([toxicity.stream(t, codes) for t in toxic], 16_384) == a  # nothing of the other class, and no chance
+    alone = toxicity.train([toxicity.stream("one text only", codes)], 16_384)
+    assert alone == toxicity.stream("one text only", codes)
+
+
+def test_toxicity_sample_bounds_are_the_documented_ones(spark):
+    long = "x " * toxicity.LONGEST
+    docs = spark.createDataFrame([(i, long if i == 3 else prose(i, 50) + (" rotter" if i % 2 else "")) for i in range(60)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(60)], "doc_id long, toxic int")
+    model = toxicity.learn(docs, labels)
+    assert toxicity.Codes()[b"x"] not in model["toxic"]
