@@ -487,10 +487,13 @@ def test_each_dictionary_is_learned_from_its_own_class():
     ordinary = [prose(i, 80) for i in range(400)]
     toxic = [prose(1000 + i, 80) + " rotter" + " blackguard" * (i % 2) for i in range(400)]
     a, b = (toxicity.train([toxicity.stream(t, codes) for t in texts], 16_384) for texts in (toxic, ordinary))
+    shorter, longer = toxicity.compressor(a), toxicity.compressor(b)
     for word in (b"rotter", b"blackguard"):
-        assert codes[word] in a and codes[word] not in b
-    words = {w for t in ordinary for w in t.lower().split()}
-    assert sum(codes[w.encode()] in b for w in words) >= 0.5 * min(len(words), 1024)
+        window = codes[word] + codes[b"unheard"]
+        assert len(shorter(window)) < len(longer(window)) and codes[word] not in b
+    words = sorted({w for t in ordinary for w in t.lower().split()})
+    known = [len(longer(codes[w.encode()] + codes[b"unheard"])) < len(longer(codes[b"rotter"] + codes[b"unheard"])) for w in words]
+    assert sum(known) >= 0.5 * min(len(words), 1024)
     assert toxicity.train([toxicity.stream(t, codes) for t in toxic], 16_384) == a  # nothing of the other class, and no chance
     alone = toxicity.train([toxicity.stream("one text only", codes)], 16_384)
     assert alone == toxicity.stream("one text only", codes)
