@@ -6,8 +6,9 @@ to one root.  Roots are compared first; below, only children of mismatching node
 
 Nulls and odd rows: null urls and pages are empty strings; records without an id are not audited; records with one id
 are one unit, hashed by their number and the sums of their digests' words, which needs no group in memory; a record
-that the replica lacks is ``missing``, one that only the replica has is ``extra`` and lies in a range of its
-own (-1); equal replicas, or empty ones, give no rows.
+that the replica lacks is ``missing``, one that only the replica has is ``extra`` and lies outside the manifest's ranges
+(range_no -1; they are dealt by a hash over as many ranges below zero as their number asks for); equal replicas, or empty
+ones, give no rows.
 """
 
 from __future__ import annotations
@@ -18,6 +19,8 @@ from pyspark.sql import functions as F
 from .common import durable, table
 
 RANGE, FANOUT = 1 << 16, 16
+#: Records that only the replica has, in one range of theirs, about.
+EXTRAS = 512
 
 
 def record(page_id: Column, url: Column, html: Column) -> Column:
@@ -79,8 +82,11 @@ def differing(a: DataFrame, b: DataFrame, key: str) -> DataFrame:
 def audit(pages: DataFrame, replica: DataFrame) -> DataFrame:
     """A row for each record of ``replica`` (page_id, url, html) that is not as in ``pages``, with its place."""
     first = manifest(units(pages))
-    second = units(replica).join(first.select("id", "offset", "range"), "id", "left").withColumn("range", F.coalesce("range", F.lit(-1).cast("long")))
-    second = durable(second.select("id", "length", "digest", "offset", "range"))
+    second = durable(units(replica).join(first.select("id", "offset", "range"), "id", "left").select("id", "length", "digest", "offset", "range"))
+    own = -(-second.where("range IS NULL").count() // EXTRAS)
+    if own:
+        below = -1 - F.pmod(F.xxhash64("id"), F.lit(own))
+        second = durable(second.withColumn("range", F.coalesce("range", below)))
     ranges = (first.agg(F.max("range")).first()[0] or 0) + 1
     trees = tree(first, ranges), tree(second, ranges)
     wrong = None
