@@ -2,13 +2,16 @@
 
 1. One pass turns each text into token ids and cuts documents longer than a sequence; only the pieces' lengths and
    checksums go on.
-2. ``plan`` runs best-fit, longest first, over (length, count): at most ``capacity`` counts, whatever the number of
-   documents.  It gives slots: so many pieces of a length, by their rank, go to consecutive sequences at one offset.
+2. ``plan`` runs best-fit, longest first, over (length, count), with the very sequences that best-fit piece by piece would
+   fill: the tightest room takes a length until it is too small for it, then the next tightest, then new sequences.  It
+   gives slots: so many pieces of a length, by their rank, go to consecutive sequences, so many to each.  Their number
+   follows the lengths and rooms that there are, both under the capacity, and not the documents.
 3. Pieces get a rank within their length (counted by length and bucket, so a length that a third of all pieces have
-   is dealt over many tasks) and take their slots by a search in the plan, whose size the capacity bounds.
+   is dealt over as many tasks as it has ``DEAL`` pieces) and take their slots by a search in the plan.
 
 Nulls and odd rows: a null or empty text is the end token alone; repeated rows are packed each on their own;
-a null ``doc_id`` stays null; an empty table gives no pieces.
+a null ``doc_id`` stays null; an empty table gives no pieces; ``pack`` keeps all other columns, and one called as
+its own two gets ``_in`` behind it.
 """
 
 from __future__ import annotations
@@ -23,14 +26,16 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from .common import durable, ship, table
+from .common import boxed, durable, ship, table, unboxed
 
 CAPACITY, END = 4096, 1
 VOCABULARY = "word_bpe_49k.json"
 #: Words kept with their ids in each Python worker, at most.
 CACHED_WORDS = 600_000
-BUCKETS = 64
+#: Pieces of one length that are ranked in one task, about.
+DEAL = 250_000
 
 #: Texts of these characters alone are split here, at the vocabulary's own boundaries; all others go through the library.
 _PLAIN = re.compile(r"[\t\n\r\x20-\x7e\xa1-\xff]*")
@@ -111,9 +116,9 @@ def pieces(docs: DataFrame, vocabulary: str = VOCABULARY, capacity: int = CAPACI
 def plan(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[int, int, int, int, int]]:
     """Best-fit, longest first, over counts of lengths.
 
-    Gives slots (length, first rank, how many, first sequence, offset): pieces of that length with ranks from the
-    first on lie in sequences from the first on, one each, at that offset.  Sequences with the same room are
-    kept as ranges of numbers, so a step fills a whole range.
+    Gives slots (length, first rank, pieces in each sequence, first sequence, offset): pieces of that length with ranks from
+    the first on, up to the next slot's, go to sequences from the first on, one after another from that offset.
+    Sequences with the same room are kept as ranges of numbers, so a step fills a whole range.
     """
     slots: list[tuple[int, int, int, int, int]] = []
     rooms: list[int] = []  # sorted, those with a range
@@ -137,26 +142,18 @@ def plan(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[int, in
                 first, n = ranges[room].pop()
                 if not ranges[room]:
                     del ranges[room], rooms[at]
-                used = min(n, left)
-                give(room, first + used, n - used)
             else:
-                fit = capacity // length
-                room, used, first = capacity, -(-left // fit), made
-                made += used
-                # New sequences hold as many of this length as fit, filled one layer at a time.
-                for layer in range(1, fit):
-                    more = min(used, left - used * layer)
-                    if more <= 0:
-                        break
-                    slots.append((length, rank + used * layer, more, first, length * layer))
-                full, rest = divmod(left, used)
-                slots.append((length, rank, used, first, 0))
-                give(capacity - length * (full + 1), first, rest)
-                give(capacity - length * full, first + rest, used - rest)
-                break
-            slots.append((length, rank, used, first, capacity - room))
-            give(room - length, first, used)
-            left, rank = left - used, rank + used
+                room, first, n = capacity, made, -(-left // (capacity // length))
+                made += n
+            each = room // length
+            full = min(n, left // each)
+            some = left - full * each if full < n else 0  # in the sequence after the full ones
+            slots.append((length, rank, each, first, capacity - room))
+            give(room - each * length, first, full)
+            if some:
+                give(room - some * length, first + full, 1)
+            give(room, first + full + (some > 0), n - full - (some > 0))
+            left, rank = left - full * each - some, rank + full * each + some
     return slots
 
 
@@ -171,38 +168,41 @@ def _place(slots: np.ndarray):
             for n in np.unique(length):
                 mine, own = length == n, by_length[int(n)]
                 k = np.searchsorted(own[:, 1], rank[mine], "right") - 1
-                sequence[mine] = own[k, 3] + rank[mine] - own[k, 1]
-                offset[mine] = own[k, 4]
-            keep = [c for c in batch.schema.names if c not in ("bucket", "rank")]
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(sequence), pa.array(offset)], names=[*keep, "sequence_id", "offset"])
+                nth, each = rank[mine] - own[k, 1], own[k, 2]
+                sequence[mine] = own[k, 3] + nth // each
+                offset[mine] = own[k, 4] + nth % each * n
+            yield pa.RecordBatch.from_arrays([batch.column("_kept"), pa.array(sequence), pa.array(offset)], names=["_kept", "sequence_id", "offset"])
 
     return run
 
 
-def pack(cut: DataFrame, capacity: int = CAPACITY) -> DataFrame:
+def pack(cut: DataFrame, capacity: int = CAPACITY, deal: int = DEAL) -> DataFrame:
     """``sequence_id`` and ``offset`` for stored pieces (``doc_id``, ``piece``, ``length`` and any other columns)."""
-    dealt = cut.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(BUCKETS)).cast("int"))
-    sizes = dealt.groupBy("length", "bucket").agg(F.count(F.lit(1)).alias("n")).collect()  # capacity x buckets rows at most
-    table_of = np.zeros((capacity + 1, BUCKETS), np.int64)
-    for length, bucket, n in sizes:
-        table_of[length, bucket] = n
-    counts = {int(n): int(table_of[n].sum()) for n in np.flatnonzero(table_of.sum(axis=1))}
-    starts = table_of.cumsum(axis=1) - table_of
+    spark = cut.sparkSession
+    rows = cut.select(boxed(cut.columns), "doc_id", "piece", F.col("length").cast("long").alias("length"), F.xxhash64(*[c for c, t in cut.dtypes if t in ("bigint", "int", "string")]).alias("hash"))
+    counts = {r["length"]: r["n"] for r in rows.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # capacity rows at most
+    deals = spark.createDataFrame([(length, -(-n // deal)) for length, n in counts.items()], "length long, deals long")
+    dealt = rows.join(F.broadcast(deals), "length").withColumn("bucket", F.pmod("hash", "deals")).drop("hash", "deals")
+    starts: dict[tuple[int, int], int] = {}
+    at: dict[int, int] = {}
+    for length, bucket, n in sorted(tuple(r) for r in dealt.join(F.broadcast(deals.where("deals > 1").select("length")), "length", "left_semi").groupBy("length", "bucket").count().collect()):  # a row for DEAL pieces, about
+        starts[length, bucket] = at.get(length, 0)
+        at[length] = at.get(length, 0) + n
     slots = np.array(sorted(plan(counts, capacity)), dtype=np.int64).reshape(-1, 5)
 
     def ranked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            first = starts[batch.column("length").to_numpy(), batch.column("bucket").to_numpy()]
+            first = [starts.get(k, 0) for k in zip(batch.column("length").to_pylist(), batch.column("bucket").to_pylist(), strict=True)]
             names = batch.schema.names
-            yield batch.set_column(names.index("rank"), "rank", pc.add(batch.column("rank"), pa.array(first)))
+            yield batch.set_column(names.index("rank"), "rank", pc.add(batch.column("rank"), pa.array(first, pa.int64())))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         return _place(slots)(ranked(batches))
 
     w = Window.partitionBy("length", "bucket").orderBy("doc_id", "piece")
-    ranks = dealt.withColumn("rank", F.row_number().over(w).cast("long") - 1)
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in cut.schema)
-    return ranks.mapInArrow(run, f"{fields}, sequence_id long, offset long")
+    ranks = dealt.withColumn("rank", F.row_number().over(w).cast("long") - 1).select("_kept", "length", "bucket", "rank")
+    made = StructType([ranks.schema["_kept"]]).add("sequence_id", "long").add("offset", "long")
+    return unboxed(ranks.mapInArrow(run, made), ["sequence_id", "offset"])
 
 
 def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

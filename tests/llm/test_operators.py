@@ -442,14 +442,77 @@ def test_encoder_equals_library():
         assert code.encode(t) == np.array(code.library.encode(t, add_special_tokens=False).ids, "<u4").tobytes()
 
 
+def best_fit_by_piece(counts, capacity):
+    """Rooms of all sequences after best-fit, a piece at a time, longest first."""
+    rooms = []
+    for length in sorted(counts, reverse=True):
+        for _ in range(counts[length]):
+            fits = [(r, i) for i, r in enumerate(rooms) if r >= length]
+            if fits:
+                rooms[min(fits)[1]] -= length
+            else:
+                rooms.append(capacity - length)
+    return rooms
+
+
 def test_plan_is_best_fit():
-    assert sorted(packing.plan({7: 1, 5: 1, 3: 1, 2: 2}, 10)) == [(2, 0, 1, 1, 5), (2, 1, 1, 1, 7), (3, 0, 1, 0, 7), (5, 0, 1, 1, 0), (7, 0, 1, 0, 0)] or len({s[3] for s in packing.plan({7: 1, 5: 1, 3: 1, 2: 2}, 10)}) == 2
     rng = np.random.default_rng(0)
-    for _ in range(50):
-        counts = {int(k): int(rng.integers(1, 40)) for k in rng.choice(np.arange(1, 101), 12, replace=False)}
-        used = {s for _, _, n, first, _ in packing.plan(counts, 100) for s in range(first, first + n)}
-        least = -(-sum(k * n for k, n in counts.items()) // 100)
-        assert used == set(range(len(used))) and len(used) <= 1.25 * least + 1 + sum(n for k, n in counts.items() if k > 50)
+    cases = [({16: 28, 6: 3, 11: 9, 28: 9, 8: 27}, 50), ({7: 1, 5: 1, 3: 1, 2: 2}, 10), ({1: 7}, 3), ({}, 10)]
+    cases += [({int(k): int(rng.integers(1, 40)) for k in rng.choice(np.arange(1, 61), 8, replace=False)}, 60) for _ in range(150)]
+    for counts, capacity in cases:
+        slots = sorted(packing.plan(counts, capacity))
+        filled: dict[int, list[tuple[int, int]]] = {}
+        for length, n in counts.items():
+            own = [s for s in slots if s[0] == length]
+            for rank in range(n):
+                _, r0, each, first, offset = [s for s in own if s[1] <= rank][-1]
+                filled.setdefault(first + (rank - r0) // each, []).append((offset + (rank - r0) % each * length, length))
+        for parts in filled.values():
+            at = 0
+            for offset, length in sorted(parts):
+                assert offset == at
+                at += length
+            assert at <= capacity
+        rooms = [capacity - sum(n for _, n in parts) for parts in filled.values()]
+        assert sorted(filled) == list(range(len(filled))) and sorted(rooms) == sorted(best_fit_by_piece(counts, capacity))
+
+
+def test_packing_checksums_hot_lengths_and_clashing_names(spark):
+    from foldgraph import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(_tokenizer_assets.path(packing.VOCABULARY))
+    texts = [(i, "word " * 9) for i in range(40)] + [(100 + i, prose(i, 30 * i)) for i in range(1, 12)] + [(200, None), (201, "")]
+    df = spark.createDataFrame(texts, "doc_id long, text string")
+    cut = packing.durable(packing.pieces(df, capacity=128))
+    for name in ("rank", "bucket", "hash", "sequence_id"):
+        cut = cut.withColumn(name, F.lit("mine"))
+    out = packing.pack(cut, 128, deal=7).collect()
+    assert {r["rank"] for r in out} == {r["bucket"] for r in out} == {r["sequence_id_in"] for r in out} == {"mine"}
+    want = {}
+    for i, t in texts:
+        ids = [*library.encode(t or "", add_special_tokens=False).ids, 1]
+        for k in range(0, len(ids), 128):
+            want[i, k // 128] = (k, len(ids[k : k + 128]), zlib.crc32(np.array(ids[k : k + 128], "<u4").tobytes()))
+    assert {(r["doc_id"], r["piece"]): (r["start"], r["length"], r["ids_crc32"]) for r in out} == want
+    sequences = {}
+    for r in out:
+        sequences.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    counts = {}
+    for _, n, _ in want.values():
+        counts[n] = counts.get(n, 0) + 1
+    assert len(sequences) == len(best_fit_by_piece(counts, 128))
+    for parts in sequences.values():
+        parts.sort()
+        assert [o for o, _ in parts] == [sum(n for _, n in parts[:k]) for k in range(len(parts))]
+
+
+def test_fixity_of_very_many_extra_records(spark, monkeypatch):
+    monkeypatch.setattr(warc, "EXTRAS", 4)
+    a = pages(spark)
+    more = spark.createDataFrame([(1000 + i, "u", prose(i, 5) * (900 if i == 3 else 1)) for i in range(150)], a.schema)
+    found = warc.audit(a, a.unionByName(more)).collect()
+    assert sorted((r["page_id"], r["status"], r["range_no"]) for r in found) == [(1000 + i, "extra", -1) for i in range(150)]
 
 
 def test_suffix_dedup_with_texts_dealt_by_document(spark, distinct_ids, monkeypatch):
