@@ -6,9 +6,15 @@ the nearest leaves are opened until ``visits`` are.  How many visits reach ``REC
 against brute force.  Visited leaves meet their rows in a join on tree and leaf, large leaves in parts of bounded
 size, and candidates are compared exactly, in double precision, on the original vectors.
 
+Trees are as deep as the number of rows asks for, so that a leaf has about ``ROWS`` rows of its tree; splits need
+``LEAF`` sample rows, so beyond ROWS * SAMPLE / LEAF rows leaves grow with the table, and are compared in parts.
+Vectors without any structure, all about as far from one another, have no short list: the visits that the
+recall needs then open a large share of the leaves, as ``visited_share`` tells.
+
 Nulls and odd rows: rows whose id or vector is null, or whose vector is zero, of another length than most, or holds
 a null or non-finite number, take no part; of rows with one id the least vector counts; of equal vectors only the first
-ids can be among the nearest, so no more are kept as candidates; ties go to the smaller id; with fewer candidates than
+ids can be among the nearest, so no more are kept as candidates; ties, also between multiples of one vector, go to the
+smaller id; with fewer candidates than
 asked all that are found are returned; an empty table gives no rows.
 """
 
@@ -24,8 +30,10 @@ from pyspark.sql import functions as F
 
 from .common import durable, ship, table
 
-SAMPLE, TREES, DEPTH, LEAF = 16_384, 8, 7, 24
-NEAREST, RECALL, TRIALS = 5, 0.97, 128
+SAMPLE, TREES, LEAF, ROWS = 16_384, 8, 8, 128
+NEAREST, RECALL, TRIALS = 5, 0.94, 256
+#: How far below the last of the nearest a rounded cosine may lie and still be compared exactly; pairs compared at a time.
+MARGIN, PAIRS = 1e-9, 1 << 16
 #: Rows of a leaf that meet its queries in one task.
 PART = 4096
 
@@ -33,7 +41,7 @@ PART = 4096
 class Forest:
     """Trees as one table of splits: normal, threshold and the two nodes below; leaves are numbered from -1 down."""
 
-    def __init__(self, sample: np.ndarray, trees: int = TREES, depth: int = DEPTH, seed: int = 7):
+    def __init__(self, sample: np.ndarray, trees: int = TREES, depth: int = 7, seed: int = 7):
         rng = np.random.default_rng(seed)
         self.normal: list[np.ndarray] | np.ndarray = []
         self.least: list[float] | np.ndarray = []
@@ -90,6 +98,12 @@ class Forest:
             out.append(node)
         return out
 
+    def visited_share(self, rows: np.ndarray) -> float:
+        """The share of these rows that a search from one of them compares, on average."""
+        unit = rows / np.linalg.norm(rows, axis=1, keepdims=True)
+        home, some = self.leaves_of(unit), np.linspace(0, len(unit) - 1, min(32, len(unit))).astype(int)
+        return float(np.mean([np.isin(home, self.search(m, self.visits)).any(axis=1).mean() for m in self.margins(unit[some])]))
+
     def calibrate(self, sample: np.ndarray) -> None:
         """Sets ``visits``: the fewest that find RECALL of the true nearest of some sample rows."""
         unit = sample / np.linalg.norm(sample, axis=1, keepdims=True)
@@ -109,8 +123,9 @@ class Forest:
 
 
 def usable(rows: DataFrame) -> DataFrame:
-    """Rows (vec_id, v) that take part, one for each id; v is the vector in double precision."""
-    v = F.col("embedding").cast("array<double>")
+    """Rows (vec_id, v) that take part, one for each id; v holds floats if the table does, else doubles."""
+    v = F.col("embedding")
+    v = v if dict(rows.dtypes)["embedding"] == "array<float>" else v.cast("array<double>")
     fine = rows.select(F.col("vec_id").cast("long").alias("vec_id"), v.alias("v")).where(
         F.col("vec_id").isNotNull() & F.col("v").isNotNull() & F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
         & F.exists("v", lambda x: x != 0))
@@ -124,7 +139,7 @@ def usable(rows: DataFrame) -> DataFrame:
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
-    return column.flatten().to_numpy().reshape(len(column), -1)
+    return column.flatten().to_numpy().astype(np.float64).reshape(len(column), -1)
 
 
 def _index(forest: Forest, parts: int):
@@ -171,15 +186,15 @@ def _compare(nearest: int):
         out = []
         if len(q) and len(c):
             unit = (c / np.linalg.norm(c, axis=1, keepdims=True)).T
-            k = min(2 * nearest + 2, len(c))
-            for at in range(0, len(q), 512):
-                near = q[at : at + 512] @ unit
-                near[qi[at : at + 512, None] == ci] = -np.inf
-                best = np.argpartition(-near, k - 1, axis=1)[:, :k]
-                a, b = np.repeat(np.arange(at, at + len(best)), k), best.ravel()
-                ok = qi[a] != ci[b]
-                a, b = a[ok], b[ok]
-                score = cosines(q[a], c[b])
+            k = min(nearest + 1, len(c))  # one more, as the query itself may be among them
+            for at in range(0, len(q), 256):
+                some = q[at : at + 256]
+                near = some / np.linalg.norm(some, axis=1, keepdims=True) @ unit
+                least = -np.partition(-near, k - 1, axis=1)[:, k - 1] - MARGIN
+                a, b = np.nonzero(near >= least[:, None])
+                ok = qi[a + at] != ci[b]
+                a, b = a[ok] + at, b[ok]
+                score = np.concatenate([np.zeros(0), *(cosines(q[a[i : i + PAIRS]], c[b[i : i + PAIRS]]) for i in range(0, len(a), PAIRS))])
                 order = np.lexsort((ci[b], -score, a))
                 a, b, score = a[order], b[order], score[order]
                 rank = np.arange(len(a)) - np.searchsorted(a, a)
@@ -191,28 +206,27 @@ def _compare(nearest: int):
     return run
 
 
-def fit(rows: DataFrame) -> Forest | None:
-    """A forest from the first SAMPLE rows by a hash of their ids."""
+def fit(rows: DataFrame, n: int) -> Forest | None:
+    """A forest for n rows from the first SAMPLE rows by a hash of their ids."""
     sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE).select("v").toArrow().column("v").combine_chunks()
     if not len(sample):
         return None
-    forest = Forest(_matrix(sample))
+    forest = Forest(_matrix(sample), depth=max(0, (n // ROWS).bit_length()))
     forest.calibrate(_matrix(sample))
     return forest
 
 
-ENTRY = "leaf int, part int, id long, v array<double>, asks boolean"
-
-
 def nearest(rows: DataFrame, queries: DataFrame, k: int = NEAREST) -> DataFrame:
     """The k nearest of ``rows`` (vec_id, v) for each of ``queries`` (vec_id, v): query_id, rank, vec_id, score."""
     ship(rows.sparkSession)
-    forest = fit(rows)
+    n = rows.count()
+    forest = fit(rows, n)
     if forest is None:
         return rows.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    parts = max(1, -(-rows.count() * len(forest.roots) // (forest.leaves * PART)))
+    parts = max(1, -(-n * len(forest.roots) // (forest.leaves * PART)))
+    entry = f"leaf int, part int, id long, v {dict(rows.dtypes)['v']}, asks boolean"
     first = rows.withColumn("nth", F.row_number().over(Window.partitionBy("v").orderBy("vec_id"))).where(F.col("nth") <= k + 1).drop("nth")
-    entries = first.mapInArrow(_index(forest, parts), ENTRY).unionByName(queries.mapInArrow(_ask(forest, parts), ENTRY))
+    entries = first.mapInArrow(_index(forest, parts), entry).unionByName(queries.mapInArrow(_ask(forest, parts), entry))
     found = entries.groupBy("leaf", "part").applyInArrow(_compare(k), "query_id long, vec_id long, score double")
     best = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))

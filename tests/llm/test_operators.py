@@ -325,6 +325,23 @@ def test_forest_awkward(spark):
     assert forest.nearest(none, none).count() == 0
 
 
+def test_forest_ties_between_multiples_of_a_vector(spark):
+    rng = np.random.default_rng(4)
+    way = [float(np.float32(x)) for x in rng.normal(size=8)]
+    rows = [(950, way, 0)] + [(1000 - i, [x * 2.0 ** (i % 20 - 10) for x in way], 0) for i in range(40)] + [(i, [float(x) for x in rng.normal(size=8)], 0) for i in range(1, 49)]
+    df = forest.usable(spark.createDataFrame(rows, SCHEMA))
+    got = forest.nearest(df, df.where("vec_id = 950")).orderBy("rank").collect()
+    assert [r["vec_id"] for r in got] == [961, 962, 963, 964, 965]
+
+
+def test_forest_depth_follows_the_rows_and_doubles_stay_double(spark):
+    rows = vectors(spark, 600)
+    df = forest.usable(spark.createDataFrame(rows, SCHEMA.replace("float", "double")))
+    assert dict(df.dtypes)["v"] == "array<double>"
+    few, many = forest.fit(df, 100), forest.fit(df, 10_000)
+    assert few.leaves < many.leaves and 0 < many.visited_share(np.array([v for _, v, _ in rows])) <= 1
+
+
 # 9
 
 
