@@ -15,7 +15,8 @@ exact; a step passes on only what it can't tell apart.
 
 Nulls and odd rows: a null or empty text has no shingles and is a component by itself; a text of one to four words
 has one shingle, the whole sequence; repeated rows are linked; rows that repeat a doc_id, or have none, are told
-apart by their text and keep the doc_id they have; an empty table gives no rows.
+apart by their text and keep the doc_id they have, and a component is called by its least doc_id; an empty table gives
+no rows.
 """
 
 from __future__ import annotations
@@ -30,7 +31,7 @@ from pyspark.sql import functions as F
 
 from .common import durable, lean, lookup, ship, small, table
 from .components import connected
-from .suffix_dedup import Hasher, U, keyed, mix
+from .suffix_dedup import U, keyed, mix
 
 WORDS = 5
 #: A pair links if MOST times its intersection is at least LEAST times its union (fixed values).
@@ -38,8 +39,8 @@ MOST, LEAST = 100, 80
 #: Regions of more sets than this are overfull.
 REGION = 16
 EXTRA = 4
-#: Clusters of more sets than this are compared in parts of this many.
-PART = 8192
+#: Clusters of more sets, or more shingles, than this are compared in parts of about so many.
+PART, PART_SHINGLES = 8192, 1 << 21
 #: Rows of ids broadcast to the texts, at most.
 BROADCAST_IDS = 2_000_000
 SPACE = np.zeros(256, bool)
@@ -66,51 +67,36 @@ def needed(n, m):
     return np.minimum(1 + np.minimum(extra(n), extra(m)), least_overlap(np.maximum(n, m)))
 
 
+class Words(dict):
+    """The hash of each word met so far, of its letters by a cryptographic digest; forgotten when they are many."""
+
+    def __missing__(self, word: bytes) -> int:
+        if len(self) >= 1 << 19:
+            self.clear()
+        code = self[word] = int.from_bytes(hashlib.blake2b(word, digest_size=8).digest(), "little")
+        return code
+
+
 def shingle_sets(texts: list[str | None]) -> Iterator[np.ndarray]:
     """The sorted hashes of each text's distinct shingles."""
-    hasher, room, group, size = None, 0, [], 0
-
-    def flush() -> Iterator[np.ndarray]:
-        nonlocal hasher, room
-        data = LOWER[np.frombuffer(b" ".join([*group, b""]), np.uint8)]
-        if len(data) > room:
-            room = max(len(data), 1 << 19)
-            hasher = Hasher(room)
-        ends = np.cumsum([len(t) + 1 for t in group])
-        with np.errstate(over="ignore"):
-            hasher.load(data)
-            gap = SPACE[data]
-            start = np.flatnonzero(~gap & np.r_[True, gap[:-1]])
-            stop = np.flatnonzero(~gap & np.r_[gap[1:], True]) + 1
-            word = hasher.of(0, start, stop) ^ mix((stop - start).astype(U))
-            cuts = np.searchsorted(start, ends)
-            k = max(0, len(word) - WORDS + 1)
-            joined = word[:k].copy()
-            for i in range(1, WORDS):
-                joined = mix(joined * U(0x9E3779B97F4A7C15) + word[i : k + i])
-            first = 0
-            for last in cuts.tolist():
-                if last - first >= WORDS:
-                    yield np.unique(joined[first : last - WORDS + 1])
-                elif last > first:
-                    one = mix(U(last - first) + word[first : first + 1])
-                    for w in range(first + 1, last):
-                        one = mix(one * U(0xD1342543DE82EF95) + word[w : w + 1])
-                    yield one
-                else:
-                    yield np.zeros(0, U)
-                first = last
-
-    for t in texts:
-        b = (t or "").encode("utf-8", "surrogatepass")
-        if group and size + len(b) > 1 << 18:
-            yield from flush()
-            group.clear()
-            size = 0
-        group.append(b)
-        size += len(b) + 1
-    if group:
-        yield from flush()
+    known = Words()
+    with np.errstate(over="ignore"):
+        for t in texts:
+            words = (t or "").encode("utf-8", "surrogatepass").lower().split()  # of bytes: A to Z, and the six blanks alone
+            word = np.fromiter(map(known.__getitem__, words), U, len(words))
+            k = len(word) - WORDS + 1
+            if k > 0:
+                joined = word[:k].copy()
+                for i in range(1, WORDS):
+                    joined = mix(joined * U(0x9E3779B97F4A7C15) + word[i : k + i])
+                yield np.unique(joined)
+            elif len(word):
+                one = mix(U(len(word)) + word[:1])
+                for w in range(1, len(word)):
+                    one = mix(one * U(0xD1342543DE82EF95) + word[w : w + 1])
+                yield one
+            else:
+                yield np.zeros(0, U)
 
 
 def _slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
@@ -296,17 +282,19 @@ def cluster_join(crowded: DataFrame, left: DataFrame, sets: DataFrame) -> DataFr
     first = durable(rows.groupBy("key").agg(F.min("doc").alias("b")))
     label = connected(lookup(rows, first, ["key"]).select(F.col("doc").alias("a"), "b").distinct())
     members = durable(label.select(F.col("node").alias("doc"), "label").join(left.select("doc", F.col("c") / F.col("n")), "doc").toDF("doc", "label", "share"))
-    sizes = members.groupBy("label").agg(F.count(F.lit(1)).alias("size"), F.max_by("doc", F.struct("share", "doc")).alias("pivot"))
-    members = members.join(sizes, "label").join(sets, "doc")
-    here = members.where(F.col("size") <= PART).select("label", F.lit(0).cast("long").alias("part"), "doc", "set", F.lit(True).alias("own"))
+    members = members.join(left.select("doc", "n"), "doc")
+    parts = F.ceil(F.greatest(F.count(F.lit(1)) / PART, F.sum("n") / PART_SHINGLES)).cast("long")
+    sizes = members.groupBy("label").agg(parts.alias("parts"), F.max_by("doc", F.struct("share", "doc")).alias("pivot"))
+    members = members.drop("n").join(sizes, "label").join(sets, "doc")
+    here = members.where("parts <= 1").select("label", F.lit(0).cast("long").alias("part"), "doc", "set", F.lit(True).alias("own"))
     links = here.groupBy("label", "part").applyInArrow(_clusters, "a long, b long")
-    big = members.where(F.col("size") > PART)
+    big = members.where("parts > 1")
     if big.isEmpty():
         return links
     pivot = sets.select(F.col("doc").alias("pivot"), F.col("set").alias("y"))
     both = F.size(F.array_intersect("set", "y"))
     big = durable(big.join(pivot, "pivot").withColumn("near", MOST * both >= LEAST * (F.size("set") + F.size("y") - both)).drop("y"))
-    parts = F.ceil(F.col("size") / PART).cast("long")
+    parts = F.col("parts")
     rest = big.where("NOT near").select("label", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1)).alias("part"), "doc", "set", F.lit(False).alias("own"))
     each = big.select("label", F.pmod(F.xxhash64("doc"), parts).alias("part"), "doc", "set", F.lit(True).alias("own"))
     more = each.join(rest.select("label", "part").distinct(), ["label", "part"], "left_semi").unionByName(rest)
@@ -348,15 +336,15 @@ def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def components(docs: DataFrame) -> DataFrame:
-    """Rows (doc_id, n_shingles, component_id), one for each of ``docs``; component_id is the doc_id of the component's
-    first row in the order of (doc_id, text), where nulls come first."""
+    """Rows (doc_id, n_shingles, component_id), one for each of ``docs``; component_id is the least doc_id of the component,
+    null only where all its rows lack one."""
     numbered = keyed(docs)
     found = near_duplicates(numbered.select("doc", "text"))
     if numbered.where(~F.col("doc").eqNullSafe(F.col("doc_id").cast("long"))).isEmpty():
         return found.select(F.col("doc").alias("doc_id"), "n_shingles", F.col("label").alias("component_id"))
-    ids = durable(numbered.select("doc", "doc_id"))
-    rows = found.join(ids, "doc")
-    return lookup(rows, ids.toDF("label", "component_id"), ["label"]).select("doc_id", "n_shingles", "component_id")
+    rows = durable(found.join(numbered.select("doc", "doc_id"), "doc").select("doc_id", "n_shingles", "label"))
+    least = durable(rows.groupBy("label").agg(F.min("doc_id").alias("component_id")))
+    return lookup(rows, least, ["label"]).select("doc_id", "n_shingles", "component_id")
 
 
 SQL = r"""

@@ -560,6 +560,31 @@ def test_jaccard_keeps_null_and_repeated_ids(spark):
     docs = spark.createDataFrame([(5, base), (9, base), (7, prose(71, 100)), (7, prose(72, 100)), (None, prose(73, 100)), (3, "")], "doc_id long, text string").repartition(3)
     out = sorted(((r["doc_id"], r["component_id"]) for r in jaccard.components(docs).collect()), key=str)
     assert out == sorted([(5, 5), (9, 5), (7, 7), (7, 7), (None, None), (3, 3)], key=str)
+    tied = spark.createDataFrame([(None, base), (20, base), (20, prose(74, 90)), (35, prose(74, 90)), (10, base), (None, "")], "doc_id long, text string").repartition(2)
+    out = sorted(((r["doc_id"], r["component_id"]) for r in jaccard.components(tied).collect()), key=str)
+    assert out == sorted([(None, 10), (20, 10), (10, 10), (20, 20), (35, 20), (None, None)], key=str)
+
+
+def test_jaccard_words_that_polynomial_hashes_confuse(spark):
+    a = "a"
+    for _ in range(10):
+        a = a.translate(str.maketrans({"a": "ab", "b": "ba"}))
+    b = a.translate(str.maketrans("ab", "ba"))
+    docs = spark.createDataFrame([(1, a), (2, b), (3, a)], "doc_id long, text string")
+    assert {(r["doc_id"], r["component_id"]) for r in jaccard.components(docs).collect()} == {(1, 1), (2, 2), (3, 1)}
+
+
+def test_jaccard_of_clusters_in_parts_by_shingles(spark, monkeypatch):
+    monkeypatch.setattr(jaccard, "PART_SHINGLES", 900)
+    base = prose(80, 150).split(" ")
+    docs = []
+    for i in range(60):
+        words = list(base)
+        for k in range(i % 9):
+            words[(7 * i + 13 * k) % len(words)] = f"w{i}x{k}"
+        docs.append((i, " ".join(words)))
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.components(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got == labels_by_hand(docs)
 
 
 def test_each_dictionary_is_learned_from_its_own_class():
