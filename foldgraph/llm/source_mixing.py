@@ -5,7 +5,10 @@ nonnegative rates for all documents are fitted by projected gradient, so that th
 domain come to their targets while rates stay near 1: least squares, with a ridge.  A step needs only as many sums as
 there are domains; a document's rate follows from the sums so far, so steps keep no state on the executors.
 
-Bound: ``SAMPLE`` labelled texts of each domain, the first by a hash of doc_id, and of them at most ``SAMPLE_CHARS``
+A smaller ridge comes closer to the targets and lets rates differ more; ``residuals`` tells how far the totals are from
+them.  Posteriors are soft, so a domain's share can't fall to nothing: nearly every document holds a little of it.
+
+Bound: ``SAMPLE`` labelled texts of each domain, the first by a hash of doc_id, without those of more than ``LONGEST``
 characters; posteriors, tokens, sums and rates cover all rows and whole texts.
 
 Nulls and odd rows: a null or empty text has no tokens, the domains' priors and the rate 1, as nothing pulls at it;
@@ -30,11 +33,13 @@ from .suffix_dedup import Hasher, U, mix
 DOMAINS = ("plain", "junk", "toxic")
 #: Shares of tokens wanted.
 TARGETS = {"plain": 0.95, "junk": 0.05, "toxic": 0.0}
-SAMPLE, SAMPLE_CHARS, LEAST = 2000, 20_000_000, 5
+SAMPLE, LONGEST, LEAST = 2000, 20_000, 5
 #: Bytes of a word's beginning and of its end that are looked at.
 HEAD, TAIL = 5, 3
 BUCKETS, EPOCHS, RATE, VALUE = 1 << 18, 6, 0.3, 0.1
 RIDGE, STEPS, TOLERANCE = 0.02, 60, 1e-5
+#: The ridge of the query, whose rates may differ more.
+CLOSE = 0.002
 #: A document stays whole from this rate on.
 WHOLE = 0.9
 
@@ -136,12 +141,9 @@ def learn(docs: DataFrame, labels: DataFrame) -> tuple[list[str], Classifier] |
     for d in used:
         some = told.where(F.col("domain") == d).orderBy(F.xxhash64("doc_id"), "doc_id").limit(SAMPLE)
         picked = some if picked is None else picked.unionByName(some)
-    room = 10 * SAMPLE_CHARS // (len(DOMAINS) * SAMPLE)
-    rows = docs.where(F.length("text") <= room).select("doc_id", "text").join(F.broadcast(picked), "doc_id")  # SAMPLE rows a domain at most
-    total, sample = 0, []
-    for doc_id, (text, d) in sorted({r["doc_id"]: (r["text"], r["domain"]) for r in rows.collect()}.items(), key=lambda r: hash((r[0], 11))):
-        if (total := total + len(text)) <= 2 * SAMPLE_CHARS:
-            sample.append((text, used.index(d)))
+    rows = docs.where(F.length("text") <= LONGEST).select("doc_id", "text").join(F.broadcast(picked), "doc_id")  # SAMPLE rows a domain at most
+    found = sorted({r["doc_id"]: (r["text"], r["domain"]) for r in rows.collect()}.items(), key=lambda r: hash((r[0], 11)))
+    sample = [(text, used.index(d)) for _, (text, d) in found]
     priors = np.array([counts[d] for d in used], float)
     return [DOMAINS[d] for d in used], Classifier([t for t, _ in sample], [d for _, d in sample], priors / priors.sum())
 
@@ -157,37 +159,37 @@ def _features(model: Classifier):
     return run
 
 
-def rate(relative: np.ndarray, posterior: np.ndarray, pulls: list[tuple[np.ndarray, float]], step: float) -> np.ndarray:
+def rate(relative: np.ndarray, posterior: np.ndarray, pulls: list[tuple[np.ndarray, float]], step: float, ridge: float = RIDGE) -> np.ndarray:
     """Rates after the steps so far: each has the domains' errors and the momentum with which it was taken."""
     now = point = np.ones(len(relative))
     for error, momentum in pulls:
-        new = np.maximum(0.0, point - step * (relative * (posterior @ error) + RIDGE * (point - 1)))
+        new = np.maximum(0.0, point - step * (relative * (posterior @ error) + ridge * (point - 1)))
         now, point = new, new + momentum * (new - now)
     return now if not pulls else new
 
 
-def _state(relative, posterior, pulls, step):
+def _state(relative, posterior, pulls, step, ridge):
     """The point at which the next step's errors are taken."""
     now = point = np.ones(len(relative))
     for error, momentum in pulls:
-        new = np.maximum(0.0, point - step * (relative * (posterior @ error) + RIDGE * (point - 1)))
+        new = np.maximum(0.0, point - step * (relative * (posterior @ error) + ridge * (point - 1)))
         now, point = new, new + momentum * (new - now)
     return point
 
 
-def _sums(pulls, step, per_document: float, k: int):
+def _sums(pulls, step, per_document: float, k: int, ridge: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(k)
         for batch in batches:
             tokens = batch.column("tokens").to_numpy().astype(float)
             p = batch.column("posterior").flatten().to_numpy().reshape(-1, k)
-            total += (_state(tokens / per_document, p, pulls, step) * tokens) @ p
+            total += (_state(tokens / per_document, p, pulls, step, ridge) * tokens) @ p
         yield pa.RecordBatch.from_arrays([pa.array([total.tolist()], pa.list_(pa.float64()))], names=["total"])
 
     return run
 
 
-def fit_rates(features: DataFrame, domains: list[str], weights: dict[str, float], repeat: bool = True):
+def fit_rates(features: DataFrame, domains: list[str], weights: dict[str, float], repeat: bool = True, ridge: float = RIDGE):
     """Steps (pulls, step, tokens a document) for stored ``features`` (tokens, posterior).
 
     Targets are the weights' shares of all tokens.  Without ``repeat`` the plain domain stays whole and the shares of the
@@ -206,12 +208,12 @@ def fit_rates(features: DataFrame, domains: list[str], weights: dict[str, float]
         whole = domains.index("plain") if "plain" in domains else int(wanted.argmax())
         target = np.minimum(wanted * (now[whole] / wanted[whole]), now) if wanted[whole] > 0 else np.minimum(target, now)
     per_document = tokens / n
-    step = 1.0 / (first["q"] / n / per_document**2 + RIDGE)
+    step = 1.0 / (first["q"] / n / per_document**2 + ridge)
     pulls: list[tuple[np.ndarray, float]] = []
     t, last = 1.0, np.inf
     for _ in range(STEPS):
         if pulls:
-            rows = features.mapInArrow(lean(_sums(pulls, step, per_document, k)), "total array<double>")
+            rows = features.mapInArrow(lean(_sums(pulls, step, per_document, k, ridge)), "total array<double>")
             now = np.array(rows.agg(F.array(*[F.sum(F.col("total")[i]) for i in range(k)]).alias("s")).first()["s"])
         error = (now - target) / tokens
         size = float(np.abs(error).max())
@@ -226,17 +228,17 @@ def fit_rates(features: DataFrame, domains: list[str], weights: dict[str, float]
     return pulls, step, per_document
 
 
-def _rates(pulls, step, per_document):
+def _rates(pulls, step, per_document, ridge):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             p = batch.column("posterior").flatten().to_numpy().reshape(batch.num_rows, -1)
-            r = rate(batch.column("tokens").to_numpy() / per_document, p, pulls, step)
+            r = rate(batch.column("tokens").to_numpy() / per_document, p, pulls, step, ridge)
             yield batch.append_column("rate", pa.array(r))
 
     return run
 
 
-def mix_documents(docs: DataFrame, labels: DataFrame, keep: list[str], weights: dict[str, float] | None = None, repeat: bool = True) -> tuple[DataFrame, list[str]]:
+def mix_documents(docs: DataFrame, labels: DataFrame, keep: list[str], weights: dict[str, float] | None = None, repeat: bool = True, ridge: float = RIDGE) -> tuple[DataFrame, list[str]]:
     """The columns ``keep`` of ``docs`` with tokens, posteriors and fitted rate, and the domains' names."""
     ship(docs.sparkSession)
     learned = learn(docs, labels)
@@ -247,11 +249,20 @@ def mix_documents(docs: DataFrame, labels: DataFrame, keep: list[str], weights:
     rows = docs.select(boxed(keep), F.col("text").alias("_text"))
     made = StructType([rows.schema["_kept"]]).add("tokens", "long").add("posterior", ArrayType(DoubleType()))
     features = durable(rows.mapInArrow(lean(_features(model)), made))
-    steps = fit_rates(features.select("tokens", "posterior"), domains, weights or TARGETS, repeat)
-    rated = features.mapInArrow(lean(_rates(*steps)), StructType(made.fields).add("rate", "double"))
+    steps = fit_rates(features.select("tokens", "posterior"), domains, weights or TARGETS, repeat, ridge)
+    rated = features.mapInArrow(lean(_rates(*steps, ridge)), StructType(made.fields).add("rate", "double"))
     return unboxed(rated, ["tokens", "posterior", "rate"]), domains
 
 
+def residuals(mixed: DataFrame, domains: list[str], weights: dict[str, float]) -> DataFrame:
+    """(domain, target, before, after): expected tokens as shares of all tokens, wanted, as they are and as mixed."""
+    whole = sum(weights[d] for d in domains)
+    sums = [F.sum(F.col("tokens") * F.col("posterior")[i] * by).alias(f"s{k}{i}") for k, by in enumerate((F.lit(1.0), F.col("rate"))) for i in range(len(domains))]
+    share = lambda k, i: F.coalesce(F.col(f"s{k}{i}") / F.col("t"), F.lit(0.0))
+    rows = F.array(*[F.struct(F.lit(d).alias("domain"), F.lit(weights[d] / whole if whole else 0.0).alias("target"), share(0, i).alias("before"), share(1, i).alias("after")) for i, d in enumerate(domains)])
+    return mixed.agg(F.sum("tokens").alias("t"), *sums).select(F.inline(rows))
+
+
 def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows, domains = mix_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), ["doc_id"])
+    rows, domains = mix_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), ["doc_id"], ridge=CLOSE)
     return rows.select("doc_id", "tokens", *[F.col("posterior")[domains.index(d)].alias(f"p_{d}") if d in domains else F.lit(0.0).alias(f"p_{d}") for d in DOMAINS], "rate")

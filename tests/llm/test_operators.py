@@ -541,6 +541,19 @@ def test_suffix_dedup_with_texts_dealt_by_document(spark, distinct_ids, monkeypa
     assert "Bucketed: true" in plan and "BroadcastHashJoin" not in plan
 
 
+def test_mixing_comes_near_its_targets_on_a_real_table(spark, sf):
+    d = sf.replace("0.001", "0.01")
+    docs, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet")
+    off = {}
+    for ridge in (mixing.RIDGE, mixing.CLOSE):
+        mixed, domains = mixing.mix_documents(docs, labels, ["doc_id"], ridge=ridge)
+        rows = mixing.residuals(mixed, domains, mixing.TARGETS).collect()
+        assert mixed.count() == docs.count() and mixed.where("rate < 0").count() == 0
+        assert all(abs(r["after"] - r["target"]) <= abs(r["before"] - r["target"]) + 1e-3 for r in rows)
+        off[ridge] = max(abs(r["after"] - r["target"]) for r in rows)
+    assert off[mixing.CLOSE] <= off[mixing.RIDGE] and off[mixing.CLOSE] <= 0.04
+
+
 def test_mixing_without_repeats_keeps_the_plain_domain_whole(spark):
     import numpy as np
 
