@@ -30,8 +30,8 @@ from pyspark.sql import functions as F
 
 from .common import durable, ship, table
 
-SAMPLE, TREES, LEAF, ROWS = 16_384, 8, 8, 128
-NEAREST, RECALL, TRIALS = 5, 0.94, 256
+SAMPLE, TREES, LEAF, ROWS = 8192, 8, 8, 128
+NEAREST, RECALL, TRIALS = 5, 0.94, 128
 #: How far below the last of the nearest a rounded cosine may lie and still be compared exactly; pairs compared at a time.
 MARGIN, PAIRS = 1e-9, 1 << 16
 #: Rows of a leaf that meet its queries in one task.
