@@ -65,7 +65,8 @@ def compressor(content: bytes):
     """Compression with a dictionary's content as history; its entropy tables are left out, as they blur single words."""
     import zstandard as zs
 
-    params = zs.ZstdCompressionParameters(min_match=6, strategy=zs.STRATEGY_BTLAZY2, window_log=max(15, (2 * len(content)).bit_length()), chain_log=19, hash_log=17, search_log=6, target_length=16, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
+    places = max(14, (len(content) - 1).bit_length())
+    params = zs.ZstdCompressionParameters(min_match=6, strategy=zs.STRATEGY_BTLAZY2, window_log=places + 1, chain_log=places + 1, hash_log=places - 1, search_log=6, target_length=16, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
     learned = zs.ZstdCompressionDict(content, dict_type=zs.DICT_TYPE_RAWCONTENT)
     learned.precompute_compress(compression_params=params)
     return zs.ZstdCompressor(dict_data=learned, compression_params=params).compress
@@ -101,10 +102,24 @@ def train(texts: list[bytes], size: int) -> bytes:
         return b"".join(texts)[-size:]
 
 
-def features(words: bytes, toxic, ordinary) -> tuple[float, ...]:
+class Distances(dict):
+    """By how many bytes a window is shorter with the toxic dictionary; windows met before are not compressed again."""
+
+    def __init__(self, toxic: bytes, ordinary: bytes):
+        super().__init__()
+        self.toxic, self.ordinary = compressor(toxic), compressor(ordinary)
+
+    def __missing__(self, window: bytes) -> int:
+        if len(self) >= 1 << 18:
+            self.clear()
+        out = self[window] = len(self.ordinary(window)) - len(self.toxic(window))
+        return out
+
+
+def features(words: bytes, distances: Distances) -> tuple[float, ...]:
     """The largest distance of a window; how many windows, and what share of them, have a clear one, by each measure."""
     size = CODE * WINDOW
-    gains = [len(ordinary(w)) - len(toxic(w)) for w in (words[i : i + size] for i in range(0, max(1, len(words)), size))]
+    gains = [distances[words[i : i + size]] for i in range(0, max(1, len(words)), size)]
     out = [float(max(0, *gains, 0))]
     for n in [*(sum(g >= least for g in gains) for least in CLEAR), sum(g <= LOSS for g in gains)]:
         out += [math.log1p(n), math.log1p(1000 * n / len(gains))]
@@ -144,8 +159,8 @@ def fit(texts: list[str], labels: list[int], share: float = PRIOR) -> dict | Non
     best = None
     for size in sizes:
         toxic, ordinary = (train([w for w, own, k in zip(words, learn, labels, strict=True) if own and k == of], n) for of, n in ((1, size), (0, size * WIDER)))
-        a, b = compressor(toxic), compressor(ordinary)
-        x = np.array([features(w, a, b) for w, own in zip(words, rest, strict=True) if own])
+        distances = Distances(toxic, ordinary)
+        x = np.array([features(w, distances) for w, own in zip(words, rest, strict=True) if own])
         scale = np.maximum(x.max(axis=0), 1e-9)
         beta = calibrate(x / scale, y, weight)
         z = np.clip(beta[0] + (x / scale) @ beta[1:], -30, 30)
@@ -160,12 +175,12 @@ def _score(model: dict | None):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if model:
-            a, b, codes = compressor(model["toxic"]), compressor(model["ordinary"]), Codes()
+            distances, codes = Distances(model["toxic"], model["ordinary"]), Codes()
             beta = [model["beta"][0], *(c / s for c, s in zip(model["beta"][1:], model["scale"], strict=True))]
         for batch in (x.slice(at, 512) for x in batches for at in range(0, x.num_rows, 512)):
             scores = []
             for t in batch.column("_text"):
-                z = beta[0] + sum(c * v for c, v in zip(beta[1:], features(stream(t.as_py() or "", codes), a, b), strict=True)) if model else -math.inf
+                z = beta[0] + sum(c * v for c, v in zip(beta[1:], features(stream(t.as_py() or "", codes), distances), strict=True)) if model else -math.inf
                 scores.append(1 / (1 + math.exp(-max(-700.0, z))))
             rest = [c for c in batch.schema.names if c != "_text"]
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in rest), pa.array(scores, schema[0].type)], names=[*rest, "score"])
