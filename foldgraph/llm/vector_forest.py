@@ -6,8 +6,8 @@ the nearest leaves are opened until ``visits`` are.  How many visits reach ``REC
 against brute force.  Visited leaves meet their rows in a join on tree and leaf, large leaves in parts of bounded
 size, and candidates are compared exactly, in double precision, on the original vectors.
 
-Trees are as deep as the number of rows asks for, so that a leaf has about ``ROWS`` rows of its tree; splits need
-``LEAF`` sample rows, so beyond ROWS * SAMPLE / LEAF rows leaves grow with the table, and are compared in parts.
+Trees have a fixed depth, so leaves grow with the table and are compared in parts: deeper trees would make a query open
+more leaves, each of which gives candidates, and that product would grow with the square of the rows.
 Vectors without any structure, all about as far from one another, have no short list: the visits that the
 recall needs then open a large share of the leaves, as ``visited_share`` tells.
 
@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 
 from .common import durable, ship, table
 
-SAMPLE, TREES, LEAF, ROWS = 8192, 8, 8, 128
+SAMPLE, TREES, DEPTH, LEAF = 8192, 8, 7, 8
 NEAREST, RECALL, TRIALS = 5, 0.94, 128
 #: How far below the last of the nearest a rounded cosine may lie and still be compared exactly; pairs compared at a time.
 MARGIN, PAIRS = 1e-9, 1 << 16
@@ -41,7 +41,7 @@ PART = 4096
 class Forest:
     """Trees as one table of splits: normal, threshold and the two nodes below; leaves are numbered from -1 down."""
 
-    def __init__(self, sample: np.ndarray, trees: int = TREES, depth: int = 7, seed: int = 7):
+    def __init__(self, sample: np.ndarray, trees: int = TREES, depth: int = DEPTH, seed: int = 7):
         rng = np.random.default_rng(seed)
         self.normal: list[np.ndarray] | np.ndarray = []
         self.least: list[float] | np.ndarray = []
@@ -206,12 +206,12 @@ def _compare(nearest: int):
     return run
 
 
-def fit(rows: DataFrame, n: int) -> Forest | None:
-    """A forest for n rows from the first SAMPLE rows by a hash of their ids."""
+def fit(rows: DataFrame) -> Forest | None:
+    """A forest from the first SAMPLE rows by a hash of their ids."""
     sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE).select("v").toArrow().column("v").combine_chunks()
     if not len(sample):
         return None
-    forest = Forest(_matrix(sample), depth=max(0, (n // ROWS).bit_length()))
+    forest = Forest(_matrix(sample))
     forest.calibrate(_matrix(sample))
     return forest
 
@@ -219,11 +219,10 @@ def fit(rows: DataFrame, n: int) -> Forest | None:
 def nearest(rows: DataFrame, queries: DataFrame, k: int = NEAREST) -> DataFrame:
     """The k nearest of ``rows`` (vec_id, v) for each of ``queries`` (vec_id, v): query_id, rank, vec_id, score."""
     ship(rows.sparkSession)
-    n = rows.count()
-    forest = fit(rows, n)
+    forest = fit(rows)
     if forest is None:
         return rows.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    parts = max(1, -(-n * len(forest.roots) // (forest.leaves * PART)))
+    parts = max(1, -(-rows.count() * len(forest.roots) // (forest.leaves * PART)))
     entry = f"leaf int, part int, id long, v {dict(rows.dtypes)['v']}, asks boolean"
     first = rows.withColumn("nth", F.row_number().over(Window.partitionBy("v").orderBy("vec_id"))).where(F.col("nth") <= k + 1).drop("nth")
     entries = first.mapInArrow(_index(forest, parts), entry).unionByName(queries.mapInArrow(_ask(forest, parts), entry))

@@ -334,12 +334,11 @@ def test_forest_ties_between_multiples_of_a_vector(spark):
     assert [r["vec_id"] for r in got] == [961, 962, 963, 964, 965]
 
 
-def test_forest_depth_follows_the_rows_and_doubles_stay_double(spark):
+def test_forest_tells_its_share_and_doubles_stay_double(spark):
     rows = vectors(spark, 600)
     df = forest.usable(spark.createDataFrame(rows, SCHEMA.replace("float", "double")))
     assert dict(df.dtypes)["v"] == "array<double>"
-    few, many = forest.fit(df, 100), forest.fit(df, 10_000)
-    assert few.leaves < many.leaves and 0 < many.visited_share(np.array([v for _, v, _ in rows])) <= 1
+    assert 0 < forest.fit(df).visited_share(np.array([v for _, v, _ in rows])) <= 1
 
 
 # 9
