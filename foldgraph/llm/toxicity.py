@@ -35,7 +35,7 @@ SAMPLE, LONGEST = 6000, 20_000
 #: by entropy, so that lengths differ by matches alone.
 CODE, WINDOW = 16, 2
 #: Bytes of the toxic dictionary to choose from; the ordinary one is WIDER times as large, as ordinary texts have more words.
-SIZES, WIDER = (24_576, 32_768, 49_152, 65_536), 4
+SIZES, WIDER = (24_576, 32_768, 49_152), 4
 #: Bytes that a window must save with the toxic dictionary to be clear, by four measures; and must lose, by a fifth.
 CLEAR, LOSS = (2, 6, 10, 18), -6
 THRESHOLD = 0.7
@@ -66,7 +66,7 @@ def compressor(content: bytes):
     import zstandard as zs
 
     places = max(14, (len(content) - 1).bit_length())
-    params = zs.ZstdCompressionParameters(min_match=6, strategy=zs.STRATEGY_BTLAZY2, window_log=places + 1, chain_log=places + 1, hash_log=places - 1, search_log=6, target_length=16, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
+    params = zs.ZstdCompressionParameters(min_match=6, strategy=zs.STRATEGY_BTLAZY2, window_log=places + 1, chain_log=places + 1, hash_log=places - 1, search_log=4, target_length=16, write_checksum=0, write_content_size=0, write_dict_id=0, format=zs.FORMAT_ZSTD1_MAGICLESS)
     learned = zs.ZstdCompressionDict(content, dict_type=zs.DICT_TYPE_RAWCONTENT)
     learned.precompute_compress(compression_params=params)
     return zs.ZstdCompressor(dict_data=learned, compression_params=params).compress
