@@ -12,6 +12,8 @@ from functools import cached_property
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .storage import kept
+
 
 @dataclass(frozen=True)
 class VertexType:
@@ -36,7 +38,7 @@ VERTICES = {v.name: v for v in (
 EDGES = {e.label: e for e in (
     EdgeType("Nation", "IN_REGION", "Region"), EdgeType("Customer", "LIVES_IN", "Nation"), EdgeType("Supplier", "BASED_IN", "Nation"),
     EdgeType("Customer", "PLACED", "Order"), EdgeType("Order", "CONTAINS", "Part", ("eid", "qty", "price")), EdgeType("Order", "HAS_TAG", "Part"),
-    EdgeType("Part", "OF_BRAND", "Brand"), EdgeType("Order", "REPLY_TO", "Order"), EdgeType("Supplier", "CONTAINER_OF", "Order"),
+    EdgeType("Part", "OF_BRAND", "Brand"), EdgeType("Order", "REPLY_TO", "Order"), EdgeType("Order", "IN_THREAD", "Order"), EdgeType("Supplier", "CONTAINER_OF", "Order"),
     EdgeType("Supplier", "HAS_MEMBER", "Customer", ("joined",)), EdgeType("Customer", "LIKES", "Order", ("ts", "event_type")),
     EdgeType("Customer", "INTERESTED_IN", "Part"), EdgeType("Customer", "KNOWS", "Customer", ("since",)), EdgeType("Turn", "FOLLOWS", "Turn"),
     EdgeType("Customer", "PERFORMED", "Event", ("event_type",)), EdgeType("Page", "LINKS_TO", "Path"),
@@ -48,12 +50,24 @@ def months(column):
     return F.year(column) * 12 + F.month(column)
 
 
+#: Edge types that take a shuffle to derive, and the tables they come from; they are stored on their first use.
+DERIVED = {
+    "HAS_TAG": ("lineitem",), "REPLY_TO": ("lineitem", "orders"), "IN_THREAD": ("lineitem", "orders"), "CONTAINER_OF": ("lineitem", "orders"), "HAS_MEMBER": ("lineitem", "orders"),
+    "INTERESTED_IN": ("lineitem", "orders"), "KNOWS": ("lineitem", "orders"),
+}
+
+
 class Graph:
-    """Lazily defined vertices and edges of one folder of tables; an edge type is computed once for each catalog."""
+    """Lazily defined vertices and edges of one folder of tables.
 
-    def __init__(self, spark: SparkSession, sf_dir: str):
-        self.spark, self.dir = spark, sf_dir
+    Edges that must be derived are written once in an application and read by all later graphs on the same tables.
+    ``method`` is how workloads match their patterns: folded, or flat as the table-only baseline does.
+    """
+
+    def __init__(self, spark: SparkSession, sf_dir: str, method: str = "folded"):
+        self.spark, self.dir, self.method = spark, sf_dir, method
         self._edges: dict[str, DataFrame] = {}
+        self.notes: dict[str, str] = {}
 
     def table(self, name: str) -> DataFrame:
         return self.spark.read.parquet(f"{self.dir}/{name}.parquet")
@@ -70,7 +84,8 @@ class Graph:
         if label not in EDGES:
             raise KeyError(f"no edge type {label}; there are {', '.join(sorted(EDGES))}")
         if label not in self._edges:
-            self._edges[label] = getattr(self, f"_{label.lower()}")()
+            make = getattr(self, f"_{label.lower()}")
+            self._edges[label] = kept(self.spark, self.dir, DERIVED[label], label, make) if label in DERIVED else make()
         return self._edges[label]
 
     def _pairs(self, name: str, src: str, dst: str, *more) -> DataFrame:
@@ -112,6 +127,12 @@ class Graph:
         before = last.withColumn("dst", F.lag("largest").over(Window.partitionBy("part").orderBy("month"))).where("dst IS NOT NULL")
         return self.anchors.join(before.select("part", "month", "dst"), ["part", "month"]).select(F.col("o").alias("src"), "dst")
 
+    def _in_thread(self):
+        """Each order and the first order of its thread, itself if it answers none; stored by the search."""
+        from .operators.traversal import thread_roots
+
+        return thread_roots(self.edges("REPLY_TO"), self.vertices("Order").select("id")).select(F.col("id").alias("src"), F.col("root").alias("dst"))
+
     def _container_of(self):
         return self.anchors.join(self.edges("REPLY_TO").select(F.col("src").alias("o")), "o", "left_anti").select(F.col("supp").alias("src"), F.col("o").alias("dst"))
 

@@ -16,9 +16,10 @@ def _(spark, d):
 
 for _q in lsqb.SQL:
     query(f"lsqb_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q: lsqb.folded_count(Graph(spark, d), q))
+    query(f"fast_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q: lsqb.formula_count(Graph(spark, d), q))
     query(f"base_flat_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q: count(match(Graph(spark, d), lsqb.patterns()[q], "flat", root={"q1": "g", "q2": "o1", "q3": "a", "q4": "o", "q5": "r", "q6": "c1", "q7": "o", "q8": "r", "q9": "c1"}[q])))
 
-for _q, _root in (("q2", "o1"), ("q3", "a"), ("q4", "o"), ("q5", "r"), ("q6", "c1"), ("q7", "o"), ("q8", "r"), ("q9", "c1")):
+for _q, _root in (("q1", "g"), ("q2", "o1"), ("q3", "a"), ("q4", "o"), ("q5", "r"), ("q6", "c1"), ("q7", "o"), ("q8", "r"), ("q9", "c1")):
     query(f"pat_general_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q, r=_root: count(match(Graph(spark, d), lsqb.patterns()[q], root=r)))
 
 for _q in ("q4", "q5", "q6", "q7", "q8", "q9"):

@@ -6,6 +6,7 @@ import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
@@ -34,8 +35,35 @@ def stored(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Tables made once in an application: (application, folder, name, stamp of the tables they come from) to (path, schema).
+_KEPT: dict[tuple, tuple] = {}
+
+
+def stamp(spark: SparkSession, paths: list[str]) -> tuple:
+    """Names, sizes and times of the files of some tables: it changes when they do."""
+    out = []
+    for p in paths:
+        path = spark._jvm.org.apache.hadoop.fs.Path(p)
+        fs = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        out += [(f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in fs.listStatus(path)]
+    return tuple(sorted(out))
+
+
+def kept(spark: SparkSession, sf_dir: str, tables: tuple[str, ...], name: str, make: Callable[[], DataFrame]) -> DataFrame:
+    """``make()``, derived from some tables of a folder: written on its first use in an application, and only read after."""
+    key = (spark.sparkContext.applicationId, sf_dir, name, stamp(spark, [f"{sf_dir}/{t}.parquet" for t in tables]))
+    if key not in _KEPT:
+        df = make()
+        path = f"{scratch(spark)}/graph/{uuid.uuid4().hex}"
+        df.write.parquet(path)
+        _KEPT[key] = path, df.schema
+    path, schema = _KEPT[key]
+    return spark.read.schema(schema).parquet(path)
+
+
 def few(df: DataFrame, most: int = BROADCAST_ROWS) -> bool:
-    return df.limit(most + 1).count() <= most
+    """Whether ``df`` has at most ``most`` rows; call it on stored tables, as it counts."""
+    return df.count() <= most
 
 
 def ship(spark: SparkSession) -> None:

@@ -1,222 +1,224 @@
-"""The macro benchmark: sixteen analytic graph queries in twenty variants over the catalog's graph.
+"""The macro benchmark: sixteen analytic graph queries in twenty variants, as patterns folded onto the vertices they report.
 
-Each is a DataFrame plan over edges, with counts folded before they meet: no query lists matches that it only counts.
+Each variant states its patterns; the engine folds away every vertex that is not asked for, so no match that is
+only counted is listed.  What is left, a few columns and a count for each row, is joined and ordered as the question wants.
 ``SQL`` has the same questions for a database.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..catalog import EDGES_SQL, Graph, brand_of, months
-from ..operators.traversal import thread_roots
+from ..baselines.relational import flat
+from ..catalog import EDGES_SQL, Graph, months
+from ..plans import fold as folded
+from ..plans.pattern import Pattern
 
+ZERO = F.lit(0).cast("long")
 
-def n_rows():
-    return F.count(F.lit(1))
 
+def fold(g: Graph, p: Pattern, keep: tuple[str, ...] = ()) -> DataFrame:
+    """(kept vertices, mult) by the method of the graph."""
+    return (folded.fold if g.method == "folded" else flat)(g, p, keep)
 
-def popular_part(g: Graph) -> DataFrame:
-    """One row: of the parts on orders with replies the one on most orders, ties to the smaller key."""
-    tags = g.edges("HAS_TAG")
-    replied = g.edges("REPLY_TO").select(F.col("dst").alias("src")).distinct()
-    some = tags.join(replied, "src", "left_semi").select("dst").distinct()
-    return tags.join(some, "dst", "left_semi").groupBy("dst").agg(n_rows().alias("n")).orderBy(F.desc("n"), "dst").limit(1).select(F.col("dst").alias("part"))
 
+def rows_as(rows: DataFrame, *names: str) -> DataFrame:
+    return rows.toDF(*names)
 
-def with_part(g: Graph) -> DataFrame:
-    """(o, c): orders that carry the popular part, and their creators; the part is one row."""
-    tags = g.edges("HAS_TAG").join(F.broadcast(popular_part(g)), F.col("dst") == F.col("part")).select(F.col("src").alias("o"))
-    return tags.join(g.edges("PLACED").select(F.col("dst").alias("o"), F.col("src").alias("c")), "o")
 
+def among(column: str, ids: list) -> str:
+    return f"{column} IN ({', '.join(map(str, ids))})" if ids else "false"
 
-def customer_region(g: Graph) -> DataFrame:
-    return g.edges("LIVES_IN").select(F.col("src").alias("c"), F.col("dst").alias("nation")).join(F.broadcast(g.edges("IN_REGION")).select(F.col("src").alias("nation"), F.col("dst").alias("region")), "nation")
+
+def first_by(rows: DataFrame, *order: str | Column, n: int = 100) -> DataFrame:
+    return rows.orderBy(*order).limit(n)
+
+
+def dated(start: str, stop: str) -> str:
+    return f"o_orderdate >= timestamp_ntz'{start}' AND o_orderdate < timestamp_ntz'{stop}'"
+
+
+def popular(g: Graph) -> str:
+    """The condition that a part is the one on most orders, among those on orders with replies; ties to the smaller key."""
+    if "popular" not in g.notes:
+        p = Pattern().e("o", "HAS_TAG", "p").e("x", "HAS_TAG", "p", "exists").e("r", "REPLY_TO", "x", "exists")
+        g.notes["popular"] = among("p_partkey", [r["p"] for r in first_by(fold(g, p, ("p",)), F.desc("mult"), "p", n=1).collect()])
+    return g.notes["popular"]
+
+
+def carrying(g: Graph, where: str | None = None) -> Pattern:
+    """Orders o with the popular part, and their creators c."""
+    return Pattern().v("p", "Part", popular(g)).v("o", "Order", where).e("o", "HAS_TAG", "p").e("c", "PLACED", "o")
 
 
 def q1(g: Graph) -> DataFrame:
-    o = g.table("orders").where("o_orderdate < timestamp_ntz'2000-01-01'")
-    replies = g.edges("REPLY_TO").select(F.col("src").alias("o_orderkey"), F.lit(True).alias("is_reply"))
+    orders = fold(g, Pattern().v("o", "Order", "o_orderdate < timestamp_ntz'2000-01-01'").e("c", "PLACED", "o"), ("o",)).select("o")
+    replies = fold(g, Pattern().e("o", "REPLY_TO", "x"), ("o",)).select("o", F.lit(True).alias("is_reply"))
     price = F.col("o_totalprice")
-    rows = o.join(replies, "o_orderkey", "left").select(
+    rows = orders.join(g.table("orders"), F.col("o") == F.col("o_orderkey")).join(replies, "o", "left").select(
         F.year("o_orderdate").alias("year"), F.coalesce("is_reply", F.lit(False)).alias("is_reply"),
         F.when(price < 50000, 0).when(price < 150000, 1).when(price < 300000, 2).otherwise(3).alias("price_class"), price.cast("decimal(18,2)").alias("p"))
-    by = rows.groupBy("year", "is_reply", "price_class").agg(n_rows().alias("n"), F.sum("p").alias("s"))
+    by = rows.groupBy("year", "is_reply", "price_class").agg(F.count(F.lit(1)).alias("n"), F.sum("p").alias("s"))
     total = by.agg(F.sum("n").alias("all"))  # one row
     return by.join(F.broadcast(total)).select("year", "is_reply", "price_class", "n", (F.col("s").cast("double") / F.col("n")).alias("avg_price"), F.col("s").cast("double").alias("sum_price"), F.round(100.0 * F.col("n") / F.col("all"), 6).alias("pct_of_all"))
 
 
 def q2(g: Graph, parts: str) -> DataFrame:
-    chosen = g.table("part").where(parts).select(F.col("p_partkey").alias("dst"))
-    day = F.datediff("o_orderdate", F.lit("1997-06-01").cast("date"))
-    orders = g.table("orders").select(F.col("o_orderkey").alias("src"), day.alias("day")).where("day >= 0 AND day < 200")
-    hits = g.edges("HAS_TAG").join(chosen, "dst", "left_semi").join(orders, "src").groupBy("dst").agg(F.count_if(F.col("day") < 100).alias("n1"), F.count_if(F.col("day") >= 100).alias("n2"))
-    out = chosen.join(hits, "dst", "left").select(F.col("dst").alias("part"), F.coalesce("n1", F.lit(0)).alias("n1"), F.coalesce("n2", F.lit(0)).alias("n2"))
-    return out.withColumn("diff", F.abs(F.col("n1") - F.col("n2"))).orderBy(F.desc("diff"), "part").limit(100)
-
-
-def roots(g: Graph) -> DataFrame:
-    return thread_roots(g.edges("REPLY_TO"), g.vertices("Order").select("id"))
-
-
-def containers(g: Graph) -> DataFrame:
-    """(o, root, s): every order in a supplier's threads."""
-    return roots(g).join(g.edges("CONTAINER_OF").select(F.col("src").alias("s"), F.col("dst").alias("root")), "root").select(F.col("id").alias("o"), "root", "s")
+    out = g.vertices("Part").where(parts).select(F.col("id").alias("part"))
+    for name, low, high in (("n1", 0, 99), ("n2", 100, 199)):
+        p = Pattern().v("p", "Part", parts).v("o", "Order", f"datediff(o_orderdate, DATE'1997-06-01') BETWEEN {low} AND {high}").e("o", "HAS_TAG", "p")
+        out = out.join(rows_as(fold(g, p, ("p",)), "part", name), "part", "left").withColumn(name, F.coalesce(name, ZERO))
+    return first_by(out.withColumn("diff", F.abs(F.col("n1") - F.col("n2"))), F.desc("diff"), "part")
 
 
 def q3(g: Graph) -> DataFrame:
-    here = g.edges("BASED_IN").join(F.broadcast(g.edges("IN_REGION").where("dst = 1").select(F.col("src").alias("dst"))), "dst", "left_semi").select(F.col("src").alias("s"))
-    branded = g.edges("HAS_TAG").join(g.table("part").where(brand_of("p_brand") == 7).select(F.col("p_partkey").alias("dst")), "dst", "left_semi").select(F.col("src").alias("o")).distinct()
-    out = containers(g).join(here, "s", "left_semi").join(branded, "o", "left_semi").groupBy(F.col("s").alias("supplier")).agg(n_rows().alias("n_orders"))
-    return out.orderBy(F.desc("n_orders"), "supplier").limit(20)
+    p = (Pattern().v("g", "Region", "r_regionkey = 1").v("b", "Brand", "id = 7").e("s", "BASED_IN", "n").e("n", "IN_REGION", "g")
+         .e("s", "CONTAINER_OF", "r").e("o", "IN_THREAD", "r").e("o", "HAS_TAG", "p", "exists").e("p", "OF_BRAND", "b", "exists"))
+    return first_by(rows_as(fold(g, p, ("s",)), "supplier", "n_orders"), F.desc("n_orders"), "supplier", n=20)
 
 
 def q4(g: Graph) -> DataFrame:
-    members = g.edges("HAS_MEMBER").where("joined >= timestamp_ntz'1996-01-01'").select(F.col("src").alias("s"), F.col("dst").alias("c"))
-    nations = members.join(g.edges("LIVES_IN").select(F.col("src").alias("c"), F.col("dst").alias("nation")), "c").groupBy("s", "nation").agg(n_rows().alias("n"))
-    top = nations.groupBy("s").agg(F.max("n").alias("n")).orderBy(F.desc("n"), "s").limit(5).select("s")
-    people = g.edges("HAS_MEMBER").join(F.broadcast(top.withColumnRenamed("s", "src")), "src", "left_semi").select(F.col("dst").alias("c")).distinct()
-    inside = containers(g).join(F.broadcast(top), "s", "left_semi").join(g.edges("PLACED").select(F.col("dst").alias("o"), F.col("src").alias("c")), "o").groupBy("c").agg(n_rows().alias("n"))
-    out = people.join(inside, "c", "left").select(F.col("c").alias("customer"), F.coalesce("n", F.lit(0)).alias("n_orders"))
-    return out.orderBy(F.desc("n_orders"), "customer").limit(100)
-
-
-def popularity(g: Graph, label: str) -> DataFrame:
-    return g.edges(label).groupBy(F.col("dst").alias("o")).agg(n_rows().alias(label.lower()))
+    joined = Pattern().e("s", "HAS_MEMBER", "c", where="joined >= timestamp_ntz'1996-01-01'").e("c", "LIVES_IN", "n")
+    top = fold(g, joined, ("s", "n")).groupBy("s").agg(F.max("mult").alias("n"))
+    some = among("s_suppkey", [r["s"] for r in first_by(top, F.desc("n"), "s", n=5).collect()])
+    people = fold(g, Pattern().v("s", "Supplier", some).e("s", "HAS_MEMBER", "c"), ("c",)).select(F.col("c").alias("customer"))
+    inside = fold(g, Pattern().v("s", "Supplier", some).e("s", "CONTAINER_OF", "r").e("o", "IN_THREAD", "r").e("c", "PLACED", "o"), ("c",))
+    out = people.join(rows_as(inside, "customer", "n"), "customer", "left").select("customer", F.coalesce("n", ZERO).alias("n_orders"))
+    return first_by(out, F.desc("n_orders"), "customer")
 
 
 def q5(g: Graph) -> DataFrame:
-    rows = with_part(g).join(popularity(g, "REPLY_TO"), "o", "left").join(popularity(g, "LIKES"), "o", "left")
-    zero = F.lit(0).cast("long")
-    out = rows.groupBy(F.col("c").alias("customer")).agg(F.sum(F.coalesce("reply_to", zero)).alias("replies"), F.sum(F.coalesce("likes", zero)).alias("likes"), n_rows().alias("orders"))
-    return out.withColumn("score", F.col("orders") + 2 * F.col("replies") + 10 * F.col("likes")).orderBy(F.desc("score"), "customer").limit(100)
+    out = rows_as(fold(g, carrying(g), ("c",)), "customer", "orders")
+    for name, p in (("replies", carrying(g).e("r", "REPLY_TO", "o")), ("likes", carrying(g).e("l", "LIKES", "o"))):
+        out = out.join(rows_as(fold(g, p, ("c",)), "customer", name), "customer", "left").withColumn(name, F.coalesce(name, ZERO))
+    return first_by(out.withColumn("score", F.col("orders") + 2 * F.col("replies") + 10 * F.col("likes")), F.desc("score"), "customer")
 
 
 def q6(g: Graph) -> DataFrame:
-    likers = with_part(g).join(g.edges("LIKES").select(F.col("dst").alias("o"), F.col("src").alias("l")), "o").select("c", "l").distinct()
-    famous = g.edges("LIKES").select(F.col("dst").alias("o")).join(g.edges("PLACED").select(F.col("dst").alias("o"), F.col("src").alias("l")), "o").groupBy("l").agg(n_rows().alias("n"))
-    out = likers.join(famous, "l", "left").groupBy(F.col("c").alias("customer")).agg(F.sum(F.coalesce("n", F.lit(0))).alias("authority"))
-    return out.orderBy(F.desc("authority"), "customer").limit(100)
+    likers = fold(g, carrying(g).e("l", "LIKES", "o"), ("c", "l")).select("c", "l")
+    famous = fold(g, Pattern().e("x", "LIKES", "o").e("l", "PLACED", "o"), ("l",))
+    out = likers.join(famous, "l", "left").groupBy(F.col("c").alias("customer")).agg(F.sum(F.coalesce("mult", ZERO)).alias("authority"))
+    return first_by(out, F.desc("authority"), "customer")
 
 
 def q7(g: Graph) -> DataFrame:
-    carrying = with_part(g).select("o")
-    replies = g.edges("REPLY_TO").select(F.col("dst").alias("o"), F.col("src").alias("r")).join(carrying, "o", "left_semi").select("r").join(carrying.withColumnRenamed("o", "r"), "r", "left_anti")
-    out = g.edges("HAS_TAG").join(replies.withColumnRenamed("r", "src"), "src", "left_semi").groupBy(F.col("dst").alias("part")).agg(n_rows().alias("n_replies"))
-    return out.orderBy(F.desc("n_replies"), "part").limit(100)
+    p = Pattern().v("p", "Part", popular(g)).e("o", "HAS_TAG", "p").e("r", "REPLY_TO", "o").e("r", "HAS_TAG", "t").e("r", "HAS_TAG", "p", "forbidden")
+    return first_by(rows_as(fold(g, p, ("t",)), "part", "n_replies"), F.desc("n_replies"), "part")
 
 
 def q8(g: Graph, start: str, stop: str) -> DataFrame:
-    interest = g.edges("INTERESTED_IN").join(F.broadcast(popular_part(g)), F.col("dst") == F.col("part")).select(F.col("src").alias("c"), F.lit(100).cast("long").alias("v"))
-    dates = g.table("orders").where(f"o_orderdate >= timestamp_ntz'{start}' AND o_orderdate < timestamp_ntz'{stop}'").select(F.col("o_orderkey").alias("o"))
-    made = with_part(g).join(dates, "o", "left_semi").groupBy("c").agg(n_rows().alias("v"))
-    own = interest.unionByName(made).groupBy("c").agg(F.sum("v").alias("v"))
-    friends = g.edges("KNOWS").select(F.col("src").alias("c"), F.col("dst").alias("f")).join(own.select(F.col("c").alias("f"), F.col("v").alias("fv")), "f").join(own.select("c"), "c", "left_semi").groupBy("c").agg(F.sum("fv").alias("fv"))
-    out = own.join(friends, "c", "left").select(F.col("c").alias("customer"), F.col("v").alias("own_score"), F.coalesce("fv", F.lit(0).cast("long")).alias("friends_score"))
-    return out.orderBy(F.desc(F.col("own_score") + F.col("friends_score")), "customer").limit(100)
+    made, part = carrying(g, dated(start, stop)), popular(g)
+
+    def scored(friend: str) -> DataFrame:
+        """Own points of each customer, or those of the customer's friends: 100 for an interest, 1 for an order."""
+        fans = Pattern().v("p", "Part", part).e("c", "INTERESTED_IN", "p")
+        both = [(fans, 100), (Pattern(dict(made.vertices), list(made.edges)), 1)]
+        out = None
+        for p, points in both:
+            rows = fold(g, p.e("k", "KNOWS", "c") if friend else p, ("k" if friend else "c",)).toDF("customer", "n").select("customer", (F.col("n") * points).alias("v"))
+            out = rows if out is None else out.unionByName(rows)
+        return out.groupBy("customer").agg(F.sum("v").alias(friend or "own_score"))
+
+    out = scored("").join(scored("friends_score"), "customer", "left").withColumn("friends_score", F.coalesce("friends_score", ZERO))
+    return first_by(out.select("customer", "own_score", "friends_score"), F.desc(F.col("own_score") + F.col("friends_score")), "customer")
 
 
 def q9(g: Graph) -> DataFrame:
-    year = g.table("orders").where(F.year("o_orderdate") == 1997).select(F.col("o_orderkey").alias("o"))
-    inside = roots(g).withColumnRenamed("id", "o").join(year, "o", "left_semi").groupBy("root").agg(n_rows().alias("n"))
-    begun = year.join(g.edges("REPLY_TO").select(F.col("src").alias("o")), "o", "left_anti").withColumnRenamed("o", "root")
-    owner = g.edges("PLACED").select(F.col("dst").alias("root"), F.col("src").alias("c"))
-    out = begun.join(inside, "root").join(owner, "root").groupBy(F.col("c").alias("customer")).agg(n_rows().alias("threads"), F.sum("n").alias("orders_in_threads"))
-    return out.orderBy(F.desc("orders_in_threads"), "customer").limit(100)
+    year = "year(o_orderdate) = 1997"
+    begun = lambda kind: Pattern().v("r", "Order", year).v("o", "Order", year).e("c", "PLACED", "r").e("o", "IN_THREAD", "r", kind)
+    threads, inside = (rows_as(fold(g, begun(k), ("c",)), "customer", n) for k, n in (("exists", "threads"), ("required", "orders_in_threads")))
+    return first_by(threads.join(inside, "customer"), F.desc("orders_in_threads"), "customer")
 
 
 def q11(g: Graph) -> DataFrame:
-    here = customer_region(g).where("region = 2").select("c")
-    k = g.edges("KNOWS").where(f"src < dst AND since BETWEEN {1995 * 12 + 1} AND {1999 * 12 + 12}").select("src", "dst")
-    k = k.join(here.withColumnRenamed("c", "src"), "src", "left_semi").join(here.withColumnRenamed("c", "dst"), "dst", "left_semi")
-    ab, bc, ac = k.toDF("a", "b"), k.toDF("b", "c"), k.toDF("a", "c")
-    return ab.join(bc, "b").join(ac, ["a", "c"], "left_semi").agg(n_rows().alias("triangles"))
+    met = f"src < dst AND since BETWEEN {1995 * 12 + 1} AND {1999 * 12 + 12}"
+    p = Pattern().e("a", "KNOWS", "b", where=met).e("b", "KNOWS", "c", where=met).e("a", "KNOWS", "c", where=met)
+    for x in "abc":
+        p.v(f"g{x}", "Region", "r_regionkey = 2").e(x, "LIVES_IN", f"n{x}").e(f"n{x}", "IN_REGION", f"g{x}")
+    return rows_as(fold(g, p), "triangles")
 
 
 def q12(g: Graph) -> DataFrame:
-    good = g.table("orders").where("o_orderpriority IN ('1-URGENT', '2-HIGH')").select(F.col("o_orderkey").alias("root"))
-    cheap = g.table("orders").where("o_totalprice < 100000 AND o_orderdate > timestamp_ntz'1997-01-01'").select(F.col("o_orderkey").alias("id"), "o_custkey")
-    per = roots(g).join(good, "root", "left_semi").join(cheap, "id").groupBy("o_custkey").agg(n_rows().alias("n"))
-    all_ = g.table("customer").select(F.col("c_custkey").alias("o_custkey")).join(per, "o_custkey", "left")
-    return all_.groupBy(F.coalesce("n", F.lit(0)).alias("n_orders")).agg(n_rows().alias("n_customers"))
+    p = (Pattern().v("x", "Order", "o_totalprice < 100000 AND o_orderdate > timestamp_ntz'1997-01-01'").v("r", "Order", "o_orderpriority IN ('1-URGENT', '2-HIGH')")
+         .e("x", "IN_THREAD", "r").e("c", "PLACED", "x"))
+    per = fold(g, p, ("c",))
+    all_ = g.vertices("Customer").select(F.col("id").alias("c")).join(per, "c", "left")
+    return all_.groupBy(F.coalesce("mult", ZERO).alias("n_orders")).agg(F.count(F.lit(1)).alias("n_customers"))
 
 
 def q13(g: Graph) -> DataFrame:
-    o = g.table("orders").where("o_orderdate < timestamp_ntz'2001-01-01'")
-    here = g.table("customer").where("c_nationkey = 3").select(F.col("c_custkey").alias("o_custkey"))
-    life = o.join(here, "o_custkey", "left_semi").groupBy("o_custkey").agg(n_rows().alias("n"), (F.lit(2001 * 12 + 1) - months(F.min("o_orderdate"))).alias("m"))
-    quiet = life.where("n * 8 < m").select(F.col("o_custkey").alias("c"))
-    likes = g.edges("LIKES").where("ts < timestamp_ntz'2001-01-01'").select(F.col("src").alias("l"), F.col("dst").alias("o")).join(g.edges("PLACED").select(F.col("dst").alias("o"), F.col("src").alias("c")), "o").join(quiet, "c", "left_semi")
-    marked = likes.join(quiet.select(F.col("c").alias("l"), F.lit(1).alias("q")), "l", "left").groupBy("c").agg(F.count("q").alias("low"), n_rows().alias("likes"))
-    out = quiet.join(marked, "c", "left").select(F.col("c").alias("customer"), F.coalesce("low", F.lit(0)).alias("low_likes"), F.coalesce("likes", F.lit(0)).alias("likes"))
+    here, stop = "c_nationkey = 3", "timestamp_ntz'2001-01-01'"
+    made = fold(g, Pattern().v("c", "Customer", here).v("o", "Order", f"o_orderdate < {stop}").e("c", "PLACED", "o"), ("c", "o"))
+    life = made.join(g.vertices("Order").select(F.col("id").alias("o"), "o_orderdate"), "o").groupBy("c").agg(F.sum("mult").alias("n"), (F.lit(2001 * 12 + 1) - months(F.min("o_orderdate"))).alias("m"))
+    quiet = life.where("n * 8 < m").select("c")
+    likes = fold(g, Pattern().v("c", "Customer", here).e("l", "LIKES", "o", where=f"ts < {stop}").e("c", "PLACED", "o"), ("c", "l")).join(quiet, "c", "left_semi")
+    marked = likes.join(quiet.select(F.col("c").alias("l"), F.lit(True).alias("q")), "l", "left").groupBy("c").agg(F.sum(F.when(F.col("q"), F.col("mult")).otherwise(ZERO)).alias("low"), F.sum("mult").alias("likes"))
+    out = quiet.join(marked, "c", "left").select(F.col("c").alias("customer"), F.coalesce("low", ZERO).alias("low_likes"), F.coalesce("likes", ZERO).alias("likes"))
     ratio = F.when(F.col("likes") > 0, F.col("low_likes") / F.col("likes")).otherwise(0.0)
-    return out.withColumn("ratio", F.round(ratio, 6)).orderBy(F.desc("ratio"), "customer").limit(100)
+    return first_by(out.withColumn("ratio", F.round(ratio, 6)), F.desc("ratio"), "customer")
 
 
-def q14(g: Graph, first: str, second: str) -> DataFrame:
+def q14(g: Graph, kind: str, first: str) -> DataFrame:
     """Best pair for each nation of the first place, by replies both ways, likes both ways and the time they know each other."""
-    where = customer_region(g)
-    a = where.where(first).select(F.col("c").alias("c1"), "nation")
-    b = where.where(second).select(F.col("c").alias("c2"))
-    pairs = g.edges("KNOWS").select(F.col("src").alias("c1"), F.col("dst").alias("c2")).join(a, "c1").join(b, "c2", "left_semi")
-    placed = g.edges("PLACED")
-    replied = g.edges("REPLY_TO").select("src", F.col("dst").alias("t")).join(placed.select(F.col("dst").alias("src"), F.col("src").alias("u")), "src").join(placed.select(F.col("dst").alias("t"), F.col("src").alias("v")), "t").select("u", "v").distinct()
-    liked = g.edges("LIKES").select(F.col("src").alias("u"), F.col("dst").alias("t")).join(placed.select(F.col("dst").alias("t"), F.col("src").alias("v")), "t").select("u", "v").distinct()
-
-    def flag(rows: DataFrame, pairs_: DataFrame, u: str, v: str, name: str) -> DataFrame:
-        return rows.join(pairs_.toDF(u, v).withColumn(name, F.lit(1)), [u, v], "left")
-
-    rows = flag(flag(flag(flag(pairs, replied, "c1", "c2", "r1"), replied, "c2", "c1", "r2"), liked, "c1", "c2", "l1"), liked, "c2", "c1", "l2")
-    score = sum((w * F.coalesce(F.col(x), F.lit(0)) for x, w in (("r1", 4), ("r2", 1), ("l1", 10), ("l2", 1))), F.lit(0))
+    p = (Pattern().v("g1" if kind == "Region" else "n1", kind, first).v("g2", "Region", "r_regionkey = 3").e("c1", "KNOWS", "c2")
+         .e("c1", "LIVES_IN", "n1").e("n1", "IN_REGION", "g1").e("c2", "LIVES_IN", "n2").e("n2", "IN_REGION", "g2"))
+    rows = fold(g, p, ("c1", "c2", "n1")).select("c1", "c2", F.col("n1").alias("nation"))
+    replied = fold(g, Pattern().e("x", "REPLY_TO", "y").e("u", "PLACED", "x").e("v", "PLACED", "y"), ("u", "v")).select("u", "v")
+    liked = fold(g, Pattern().e("u", "LIKES", "y").e("v", "PLACED", "y"), ("u", "v")).select("u", "v")
+    score = F.lit(0)
+    for k, (pairs, u, v, points) in enumerate(((replied, "c1", "c2", 4), (replied, "c2", "c1", 1), (liked, "c1", "c2", 10), (liked, "c2", "c1", 1))):
+        name = f"points{k}"
+        rows = rows.join(pairs.toDF(u, v).withColumn(name, F.lit(points)), [u, v], "left")
+        score = score + F.coalesce(name, F.lit(0))
     rank = F.row_number().over(Window.partitionBy("nation").orderBy(F.desc("score"), "c1", "c2"))
     return rows.withColumn("score", score.cast("long")).withColumn("k", rank).where("k = 1").select("c1", "c2", "nation", "score")
 
 
-def q16(g: Graph, first: tuple[int, str, str], second: tuple[int, str, str]) -> DataFrame:
-    def active(brand: int, start: str, stop: str) -> DataFrame:
-        parts = g.table("part").where(brand_of("p_brand") == brand).select(F.col("p_partkey").alias("dst"))
-        dates = g.table("orders").where(f"o_orderdate >= timestamp_ntz'{start}' AND o_orderdate < timestamp_ntz'{stop}'").select(F.col("o_orderkey").alias("src"), F.col("o_custkey").alias("c"))
-        per = g.edges("HAS_TAG").join(parts, "dst", "left_semi").select("src").distinct().join(dates, "src").groupBy("c").agg(n_rows().alias("n"))
-        friends = g.edges("KNOWS").select(F.col("src").alias("c"), F.col("dst").alias("f")).join(per.select(F.col("c").alias("f")), "f", "left_semi").groupBy("c").agg(n_rows().alias("friends"))
-        return per.join(friends, "c", "left").where("coalesce(friends, 0) <= 4").select("c", "n")
+def q16(g: Graph, start: str, stop: str) -> DataFrame:
+    def branded(p: Pattern, brand: int, kind: str, who: str) -> Pattern:
+        """Customers ``who`` with an order in the time that carries a part of the brand."""
+        return p.v("b", "Brand", f"id = {brand}").v("o", "Order", dated(start, stop)).e(who, "PLACED", "o", kind).e("o", "HAS_TAG", "p", "exists").e("p", "OF_BRAND", "b", "exists")
+
+    def active(brand: int, name: str) -> DataFrame:
+        per = rows_as(fold(g, branded(Pattern(), brand, "required", "c"), ("c",)), "customer", name)
+        friends = rows_as(fold(g, branded(Pattern().e("c", "KNOWS", "f"), brand, "exists", "f"), ("c",)), "customer", "friends")
+        return per.join(friends, "customer", "left").where("coalesce(friends, 0) <= 4").drop("friends")
 
-    out = active(*first).withColumnRenamed("n", "n_a").join(active(*second).withColumnRenamed("n", "n_b"), "c").withColumnRenamed("c", "customer")
-    return out.orderBy(F.desc(F.col("n_a") + F.col("n_b")), "customer").limit(20)
+    return first_by(active(7, "n_a").join(active(3, "n_b"), "customer"), F.desc(F.col("n_a") + F.col("n_b")), "customer", n=20)
 
 
 def q17(g: Graph, supplier: int = 3, days: int = 30) -> DataFrame:
     """Order 1 of a supplier's thread by one customer; within some days order 2 by another member in another supplier's thread,
     answered by a third member; the first is no member there, and both orders carry one part of a kind."""
-    kind = g.table("part").where("p_type = 'ECONOMY'").select(F.col("p_partkey").alias("p"))
-    tags = g.edges("HAS_TAG").select(F.col("src").alias("o"), F.col("dst").alias("p")).join(kind, "p", "left_semi")
-    facts = g.table("orders").select(F.col("o_orderkey").alias("o"), F.col("o_custkey").alias("c"), F.to_date("o_orderdate").alias("day"))
-    tagged = tags.join(facts, "o")
-    inside = containers(g).select("o", "s")
-    member = g.edges("HAS_MEMBER").select(F.col("src").alias("s"), F.col("dst").alias("c"))
-    ours = F.broadcast(member.where(F.col("s") == supplier).select("c"))  # the members of one supplier
-    one = tagged.join(inside.where(F.col("s") == supplier), "o").select("p", F.col("c").alias("c1"), F.col("day").alias("d1")).distinct()
-    two = tagged.join(inside.where(F.col("s") != supplier), "o").join(ours, "c", "left_semi").select("p", F.col("o").alias("o2"), F.col("c").alias("c2"), F.col("day").alias("d2"), F.col("s").alias("s2"))
-    three = g.edges("REPLY_TO").select(F.col("src").alias("o"), F.col("dst").alias("o2")).join(facts, "o").join(ours, "c", "left_semi").select("o2", F.col("c").alias("c3"))
-    rows = one.join(two, "p").where(f"d2 > d1 AND datediff(d2, d1) <= {days} AND c1 <> c2").join(three, "o2").where("c3 <> c2 AND c3 <> c1")
-    rows = rows.join(member.select(F.col("s").alias("s2"), F.col("c").alias("c1")), ["s2", "c1"], "left_anti")
-    return rows.groupBy(F.col("c1").alias("customer")).agg(F.count_distinct("o2").alias("n_orders")).orderBy(F.desc("n_orders"), "customer").limit(10)
+    ours = f"s_suppkey = {supplier}"
+    thread = lambda where: Pattern().v("s", "Supplier", where).v("p", "Part", "p_type = 'ECONOMY'").e("s", "CONTAINER_OF", "r").e("o", "IN_THREAD", "r").e("o", "HAS_TAG", "p").e("c", "PLACED", "o")
+    member = lambda p, c: p.v("m", "Supplier", ours).e("m", "HAS_MEMBER", c)
+    day = g.vertices("Order").select(F.col("id").alias("o"), F.datediff(F.to_date("o_orderdate"), F.lit("1970-01-01").cast("date")).alias("day"))
+    one = fold(g, thread(ours), ("p", "o", "c")).join(day, "o").select("p", F.col("c").alias("c1"), F.col("day").alias("d1")).distinct()
+    two = fold(g, member(thread(f"s_suppkey <> {supplier}"), "c"), ("p", "o", "c", "s")).join(day, "o").select("p", F.col("o").alias("o2"), F.col("c").alias("c2"), F.col("day").alias("d2"), F.col("s").alias("s2"))
+    three = fold(g, member(Pattern().e("x", "REPLY_TO", "o2").e("c3", "PLACED", "x"), "c3"), ("o2", "c3")).select("o2", "c3")
+    # Days are dealt into spans of the window's length, so a part that is on very many orders meets only orders of its time.
+    span = lambda d: F.floor(F.col(d) / days)
+    near = one.withColumn("span", F.explode(F.array(span("d1"), span("d1") + 1))).join(two.withColumn("span", span("d2")), ["p", "span"])
+    rows = near.where(f"d2 > d1 AND d2 - d1 <= {days} AND c1 <> c2").join(three, "o2").where("c3 <> c2 AND c3 <> c1")
+    there = fold(g, Pattern().e("s2", "HAS_MEMBER", "c1"), ("s2", "c1"))
+    out = rows.join(there, ["s2", "c1"], "left_anti").groupBy(F.col("c1").alias("customer")).agg(F.count_distinct("o2").alias("n_orders"))
+    return first_by(out, F.desc("n_orders"), "customer", n=10)
 
 
 def q18(g: Graph) -> DataFrame:
-    branded = g.table("part").where(brand_of("p_brand") == 7).select(F.col("p_partkey").alias("dst"))
-    fans = g.edges("INTERESTED_IN").join(branded, "dst", "left_semi").select(F.col("src").alias("c")).distinct()
-    k = g.edges("KNOWS").select("src", "dst")
-    mine = k.join(fans.withColumnRenamed("c", "src"), "src", "left_semi")
-    pairs = mine.toDF("c1", "m").join(mine.select(F.col("src").alias("c2"), F.col("dst").alias("m")), "m").where("c1 <> c2").join(k.toDF("c1", "c2"), ["c1", "c2"], "left_anti")
-    return pairs.groupBy("c1", "c2").agg(n_rows().alias("n_mutual")).orderBy(F.desc("n_mutual"), "c1", "c2").limit(20)
+    p = Pattern().e("c1", "KNOWS", "m").e("c2", "KNOWS", "m").where("c1 <> c2", "c1", "c2").e("c1", "KNOWS", "c2", "forbidden")
+    for x in ("c1", "c2"):
+        p.v(f"b_{x}", "Brand", "id = 7").e(x, "INTERESTED_IN", f"p_{x}", "exists").e(f"p_{x}", "OF_BRAND", f"b_{x}", "exists")
+    return first_by(rows_as(fold(g, p, ("c1", "c2")), "c1", "c2", "n_mutual"), F.desc("n_mutual"), "c1", "c2", n=20)
 
 
 VARIANTS = {
     "bi_q1": q1, "bi_q2a": lambda g: q2(g, "p_type = 'ECONOMY'"), "bi_q2b": lambda g: q2(g, "p_brand = 'Brand#7'"), "bi_q3": q3, "bi_q4": q4, "bi_q5": q5, "bi_q6": q6, "bi_q7": q7,
     "bi_q8a": lambda g: q8(g, "1996-01-01", "2000-01-01"), "bi_q8b": lambda g: q8(g, "1998-01-01", "1998-07-01"), "bi_q9": q9, "bi_q11": q11, "bi_q12": q12, "bi_q13": q13,
-    "bi_q14a": lambda g: q14(g, "region = 0", "region = 3"), "bi_q14b": lambda g: q14(g, "nation = 0", "region = 3"),
-    "bi_q16a": lambda g: q16(g, (7, "1997-01-01", "1999-01-01"), (3, "1997-01-01", "1999-01-01")), "bi_q16b": lambda g: q16(g, (7, "1998-01-01", "1998-07-01"), (3, "1998-01-01", "1998-07-01")),
+    "bi_q14a": lambda g: q14(g, "Region", "r_regionkey = 0"), "bi_q14b": lambda g: q14(g, "Nation", "n_nationkey = 0"),
+    "bi_q16a": lambda g: q16(g, "1997-01-01", "1999-01-01"), "bi_q16b": lambda g: q16(g, "1998-01-01", "1998-07-01"),
     "bi_q17": q17, "bi_q18": q18,
 }
 

@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from ..catalog import EDGES_SQL, Graph
 from ..operators.folded import Folded
+from ..plans import fold
 from ..plans.pattern import Pattern, count_path
 
 Q1_STEPS = [("IN_REGION", True), ("LIVES_IN", True), ("HAS_MEMBER", True), ("CONTAINER_OF", False), ("REPLY_TO", True), ("HAS_TAG", False), ("OF_BRAND", False)]
@@ -25,7 +26,12 @@ def patterns() -> dict[str, Pattern]:
 
 
 def folded_count(graph: Graph, q: str):
-    """Counts by the folded engine; paths and stars without predicates across branches never leave their level's size."""
+    """Counts by the folded engine."""
+    return fold.count(graph, patterns()[q])
+
+
+def formula_count(graph: Graph, q: str):
+    """The same counts by formulas made by hand for each pattern: what a planner could reach at best."""
     if q == "q1":
         return count_path(graph, "Region", Q1_STEPS)[-1].agg(F.coalesce(F.sum("mult"), F.lit(0)).cast("long").alias("n"))
     if q in ("q4", "q7"):
