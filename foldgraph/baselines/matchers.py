@@ -1,6 +1,7 @@
 """The two stand-alone matchers: one extends candidates vertex by vertex, one filters candidates for each edge first.
 
-Both lack optional and forbidden edges and refuse them, as the reference's do.
+Both lack optional and forbidden edges and refuse them, as the reference's do.  They keep pairs of vertices, so edge types
+that may hold a pair several times can't be counted and are refused too.
 """
 
 from __future__ import annotations
@@ -9,16 +10,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..catalog import Graph
+from ..plans.fold import PARALLEL
 from ..plans.pattern import Pattern, PatternEdge, UnsupportedPattern, order_edges
 
 
 def supports(p: Pattern) -> bool:
-    return all(e.kind == "required" for e in p.edges)
+    return all(e.kind == "required" and e.label not in PARALLEL for e in p.edges)
 
 
 def _check(p: Pattern) -> None:
     if not supports(p):
-        raise UnsupportedPattern("this matcher has no optional or forbidden edges")
+        raise UnsupportedPattern("this matcher has no optional, forbidden or parallel edges")
 
 
 def _edges(graph: Graph, e: PatternEdge) -> DataFrame:

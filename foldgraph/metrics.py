@@ -43,5 +43,5 @@ def support_matrix() -> list[tuple[str, str, bool]]:
     """(pattern, method, whether it can run)."""
     out = []
     for name, p in lsqb.patterns().items():
-        out += [(name, m, True) for m in ("folded", "flat")] + [(name, m, supports(p) and name != "q4") for m in ("matcher_by_vertices", "matcher_by_edges")]
+        out += [(name, m, True) for m in ("folded", "flat")] + [(name, m, supports(p)) for m in ("matcher_by_vertices", "matcher_by_edges")]
     return out

@@ -2,11 +2,10 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import stored
 from .adjacency import BLOCK, to_offsets
 from .vec import prefix_sum, unique_inverse
 
@@ -58,27 +57,36 @@ def neighbors_by_offsets(ids: DataFrame, edges: DataFrame, n: int) -> DataFrame:
 def composite_key(df: DataFrame, columns: list[str], ascending: list[bool] | None = None, limit: int = 1 << 31) -> DataFrame:
     """``df`` with ``key``, one integer that orders and equates rows as the tuple of columns does; the first column is the least.
 
-    Null is below every value.  A column whose range is over ``limit`` is coded anew by the ranks of its values; when
-    the product of the ranges would pass 63 bits the key is refused.
+    Null is below every value.  A column whose range is over ``limit`` is coded anew by the ranks of its values, and so is the
+    key so far when its range is over ``limit``, so any number of columns fits.  Ranks are under the number of rows, so
+    with a limit that rows may pass, their product is refused rather than let run over.
     """
     ascending = ascending or [True] * len(columns)
     df = df.select("*", *[F.col(c).cast("long").alias(f"_k{i}") for i, c in enumerate(columns)])
     span = df.agg(*[f(f"_k{i}").alias(f"{n}{i}") for i in range(len(columns)) for f, n in ((F.min, "lo"), (F.max, "hi"))]).first()
-    parts, product = [], 1
+
+    def ranked(rows: DataFrame, column: str) -> tuple[DataFrame, int]:
+        """The column replaced by its ranks from 0 on, null staying null, and how many there are."""
+        values = rows.where(F.col(column).isNotNull()).select(F.col(column).alias("pos"), F.col(column).alias("val")).distinct()
+        ranks = stored(unique_inverse(values).select(F.col("pos").alias(column), F.col("val").alias("_rank")))
+        top = ranks.agg(F.max("_rank")).first()[0]
+        return rows.join(ranks, column, "left").drop(column).withColumnRenamed("_rank", column), 0 if top is None else top + 1
+
+    df, product = df.withColumn("key", F.lit(0).cast("long")), 1
     for i, up in enumerate(ascending):
         lo, hi = (span[f"lo{i}"] or 0), (span[f"hi{i}"] or 0)
-        code = F.col(f"_k{i}")
         if hi - lo + 2 > limit:
-            ranks = unique_inverse(df.where(code.isNotNull()).select(code.alias("pos"), code.alias("val")).distinct()).select(F.col("pos").alias(f"_k{i}"), F.col("val").alias(f"_c{i}"))
-            df = df.join(ranks, f"_k{i}", "left")
-            code, lo, hi = F.col(f"_c{i}"), 0, (ranks.agg(F.max(f"_c{i}")).first()[0] or 0)
+            df, n = ranked(df, f"_k{i}")
+            lo, hi = 0, max(0, n - 1)
         size = hi - lo + 2
-        value = F.coalesce(code - lo + 1, F.lit(0))
-        parts.append((value if up else size - 1 - value) * F.lit(product))
+        if product > limit or (product > 1 and product * size >= 1 << 63):
+            df, product = ranked(df, "key")
+        if product * size >= 1 << 63:
+            raise OverflowError("the ranks of the columns pass 63 bits together; compare tuples instead")
+        value = F.coalesce(F.col(f"_k{i}") - lo + 1, F.lit(0))
+        df = df.withColumn("key", (F.col("key") + (value if up else size - 1 - value) * F.lit(product)).cast("long"))
         product *= size
-        if product >= 1 << 63:
-            raise OverflowError("the columns' ranges pass 63 bits together; compare tuples instead")
-    return df.withColumn("key", reduce(lambda a, b: a + b, parts).cast("long")).drop(*[c for c in df.columns if c[:2] in ("_k", "_c") and c[2:].isdigit()])
+    return df.drop(*[c for c in df.columns if c[:2] == "_k" and c[2:].isdigit()])
 
 
 def edge_exists(pairs: DataFrame, edges: DataFrame, how: str = "pair") -> DataFrame:

@@ -51,28 +51,38 @@ for _q, _root in ROOTS.items():
     query(f"base_semijoin_{_q}", lsqb.SQL[_q])(lambda spark, d, q=_q, r=_root: matchers.match_by_edges(Graph(spark, d), lsqb.patterns()[q], r).agg(n_rows().alias("n")))
 
 
-@query("base_semijoin_filter_sizes", EDGES_SQL + """, e0 AS (SELECT src o1, dst o2 FROM reply_to), e1 AS (SELECT src c1, dst o1 FROM placed), e2 AS (SELECT src c2, dst o2 FROM placed), e3 AS (SELECT DISTINCT src c1, dst c2 FROM knows)
-SELECT 'before' AS stage, 'REPLY_TO' AS label, count(*) n FROM e0 UNION ALL SELECT 'before', 'KNOWS', count(*) FROM e3""")
+def _semijoins() -> str:
+    """The candidate pairs of the reply cycle's edges, each cut in turn by all others that share a vertex, as SQL."""
+    edges = {"REPLY_TO": ("o1", "o2"), "PLACED 1": ("c1", "o1"), "PLACED 2": ("c2", "o2"), "KNOWS": ("c1", "c2")}
+    out = ", " + ", ".join(f"e{i}_0 AS (SELECT DISTINCT src {u}, dst {v} FROM {n.split()[0].lower()})" for i, (n, (u, v)) in enumerate(edges.items()))
+    for i, (u, v) in enumerate(edges.values()):
+        cuts = [f"{x} IN (SELECT {x} FROM e{j}_{int(j < i)})" for j, ends in enumerate(edges.values()) if j != i for x in {u, v} & set(ends)]
+        out += f", e{i}_1 AS (SELECT * FROM e{i}_0 WHERE {' AND '.join(cuts)})"
+    return out + " " + " UNION ALL ".join(f"SELECT '{w}' AS stage, '{n}' AS label, count(*) n FROM e{i}_{k}" for k, w in enumerate(("before", "after")) for i, n in enumerate(edges))
+
+
+@query("base_semijoin_filter_sizes", EDGES_SQL + _semijoins())
 def _(spark, d):
-    """Candidate pairs of two pattern edges before any semi-join."""
-    g = Graph(spark, d)
-    pairs = matchers.edge_candidates(g, lsqb.patterns()["q2"], rounds=0)
-    one = lambda i, label: pairs[i].agg(n_rows().alias("n")).select(F.lit("before").alias("stage"), F.lit(label).alias("label"), "n")
-    return one(0, "REPLY_TO").unionByName(one(3, "KNOWS"))
+    """Candidate pairs of the reply cycle's four edges, before and after a round of semi-joins."""
+    g, out = Graph(spark, d), None
+    for stage, rounds in (("before", 0), ("after", 1)):
+        pairs = matchers.edge_candidates(g, lsqb.patterns()["q2"], rounds=rounds)
+        for i, label in enumerate(("REPLY_TO", "PLACED 1", "PLACED 2", "KNOWS")):
+            one = pairs[i].agg(n_rows().alias("n")).select(F.lit(stage).alias("stage"), F.lit(label).alias("label"), "n")
+            out = one if out is None else out.unionByName(one)
+    return out
 
 
 @query("base_matcher_capability", "SELECT 'q' || q AS pattern, q IN (4, 7, 8, 9) AS refused FROM range(1, 10) t(q)")
 def _(spark, d):
+    """What the matchers refuse when asked: optional and forbidden edges, and those that may be parallel."""
     rows = []
     for name, p in lsqb.patterns().items():
-        refused = not dict(((q, m), ok) for q, m, ok in metrics.support_matrix())[(name, "matcher_by_vertices")]
-        if refused and name != "q4":
-            try:
-                matchers.match_by_vertices(Graph(spark, d), p, "o")
-                raise AssertionError(f"{name} was not refused")
-            except UnsupportedPattern:
-                pass
-        rows.append((name, refused))
+        try:
+            matchers.match_by_vertices(Graph(spark, d), p, p.edges[0].u)
+            rows.append((name, False))
+        except UnsupportedPattern:
+            rows.append((name, True))
     return spark.createDataFrame(rows, "pattern string, refused boolean")
 
 
@@ -120,12 +130,16 @@ def _(spark, d):
     return found.agg(n_rows().alias("n_in"), F.sum("n").alias("touched"), F.max("n").alias("widest")).withColumn("within", F.col("touched") <= F.col("n_in") * F.col("widest"))
 
 
-@query("cost_edge_check_bound", EDGES_SQL + "SELECT (SELECT count(*) FROM orders) - 1 AS pairs, (SELECT count(*) FROM knows) AS edges, (SELECT count(*) FROM orders) - 1 + (SELECT count(*) FROM knows) AS coded")
+@query("cost_edge_check_bound", EDGES_SQL + ", pairs AS (SELECT row_number() OVER (ORDER BY o_orderkey) - 1 pos, o_custkey u, lead(o_custkey) OVER (ORDER BY o_orderkey) v FROM orders), p AS (SELECT * FROM pairs WHERE v IS NOT NULL) SELECT (SELECT count(*) FROM p) AS pairs, (SELECT count(*) FROM knows) AS edges, (SELECT count(*) FROM p) AS tested, (SELECT count(*) FROM p WHERE EXISTS (SELECT 1 FROM knows WHERE src = u AND dst = v)) AS hits, true AS within")
 def _(spark, d):
-    """Rows that an edge test codes: the pairs and the edges, once each."""
+    """An edge test by keys on pairs of customers of neighbouring orders: one answer for each pair, hits under both sides' sizes."""
     g = Graph(spark, d)
-    pairs, edges = g.table("orders").count() - 1, g.edges("KNOWS").count()
-    return spark.createDataFrame([(pairs, edges, pairs + edges)], "pairs long, edges long, coded long")
+    places = v.densify(g.table("orders").select("o_orderkey", "o_custkey"), "o_orderkey")
+    pairs = places.select("pos", F.col("o_custkey").alias("u")).join(places.select((F.col("pos") - 1).alias("pos"), F.col("o_custkey").alias("v")), "pos")
+    edges = g.edges("KNOWS")
+    found = nb.edge_exists(pairs, edges, "key").agg(n_rows().alias("tested"), F.count_if("hit").alias("hits")).first()
+    n, m = pairs.count(), edges.count()
+    return spark.createDataFrame([(n, m, found["tested"], found["hits"], found["tested"] == n and found["hits"] <= n)], "pairs long, edges long, tested long, hits long, within boolean")
 
 
 @query("cost_keyed_vs_dense", EDGES_SQL + ", " + BATCH + " SELECT count(*) inputs, (SELECT count(DISTINCT src) FROM has_tag) AS keyed_side, (SELECT count(*) // 1024 + 1 FROM orders) AS dense_side, true AS equal FROM batch")

@@ -136,17 +136,16 @@ _win("op_win_rows", "sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_ord
 _win("op_win_running", "sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING)::BIGINT AS s", s=lambda: F.sum("o_orderkey").over(by_date().rowsBetween(Window.unboundedPreceding, 0)))
 _win("op_win_range", "count(*) OVER (PARTITION BY o_custkey ORDER BY year(o_orderdate) * 12 + month(o_orderdate) RANGE BETWEEN 11 PRECEDING AND CURRENT ROW) AS n", n=lambda: n_rows().over(Window.partitionBy("o_custkey").orderBy(F.year("o_orderdate") * 12 + F.month("o_orderdate")).rangeBetween(-11, 0)))
 
-op("op_sort_multi", "SELECT row_number() OVER (ORDER BY o_orderstatus DESC, o_totalprice, o_orderkey) AS k, o_orderkey FROM orders ORDER BY k LIMIT 200")(lambda r: r("orders").orderBy(F.desc("o_orderstatus"), "o_totalprice", "o_orderkey").limit(200).withColumn("k", F.row_number().over(Window.orderBy(F.desc("o_orderstatus"), "o_totalprice", "o_orderkey"))).select("k", "o_orderkey"))
-op("whole_op_sort_multi", "SELECT row_number() OVER (ORDER BY o_orderstatus DESC, o_totalprice, o_orderkey) AS k, o_orderkey FROM orders")(lambda r: densify(r("orders"), F.desc("o_orderstatus"), "o_totalprice", "o_orderkey").select((F.col("pos") + 1).alias("k"), "o_orderkey"))
+op("op_sort_multi", "SELECT row_number() OVER (ORDER BY o_orderstatus DESC, o_totalprice, o_orderkey) AS k, o_orderkey FROM orders")(lambda r: densify(r("orders"), F.desc("o_orderstatus"), "o_totalprice", "o_orderkey").select((F.col("pos") + 1).alias("k"), "o_orderkey"))
 op("op_topk", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 25")(lambda r: r("orders").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(25).select("o_orderkey", "o_totalprice"))
 op("op_limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 10 OFFSET 40")(lambda r: r("orders").orderBy("o_orderkey").offset(40).limit(10).select("o_orderkey"))
 op("op_topk_group", "SELECT c_nationkey, c_custkey FROM customer QUALIFY row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) <= 3")(lambda r: r("customer").withColumn("k", F.row_number().over(Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey"))).where("k <= 3").select("c_nationkey", "c_custkey"))
 
-A, B = "SELECT o_custkey k FROM orders WHERE o_orderkey % 3 = 0", "SELECT user_id k FROM events WHERE event_id % 2 = 0"
+A, B = "SELECT o_custkey k FROM orders", "SELECT user_id k FROM events"
 
 
 def _set(name, word, f):
-    op(name, f"{A} {word} {B}")(lambda r: f(r("orders").where("o_orderkey % 3 = 0").select(F.col("o_custkey").alias("k")), r("events").where("event_id % 2 = 0").select(F.col("user_id").alias("k"))))
+    op(name, f"{A} {word} {B}")(lambda r: f(r("orders").select(F.col("o_custkey").alias("k")), r("events").select(F.col("user_id").alias("k"))))
 
 
 _set("op_union_all", "UNION ALL", lambda a, b: a.unionAll(b))

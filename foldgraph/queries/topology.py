@@ -20,11 +20,11 @@ def n_customers(g):
 
 
 def batch(g):
-    """Input ids with repeats, vertices without edges among them: the order of every third event, backwards."""
-    return g.table("events").select(F.col("event_id").alias("pos"), F.when(F.col("event_id") % 5 == 0, F.col("event_id")).otherwise(F.floor(F.col("event_id") / 4)).cast("long").alias("val")).where("pos % 3 = 0")
+    """Input ids with repeats, vertices without edges among them: the order of every event."""
+    return g.table("events").select(F.col("event_id").alias("pos"), F.when(F.col("event_id") % 5 == 0, F.col("event_id")).otherwise(F.floor(F.col("event_id") / 4)).cast("long").alias("val"))
 
 
-BATCH = "batch AS (SELECT event_id pos, CASE WHEN event_id % 5 = 0 THEN event_id ELSE event_id // 4 END val FROM events WHERE event_id % 3 = 0)"
+BATCH = "batch AS (SELECT event_id pos, CASE WHEN event_id % 5 = 0 THEN event_id ELSE event_id // 4 END val FROM events)"
 TAGS = EDGES_SQL + ", " + BATCH
 
 
@@ -188,19 +188,22 @@ def _(spark, d):
     return keyed(spark, d, [True, False]).select("o_orderkey", "key")
 
 
-@query("key_recode", "SELECT o_orderkey, (dense_rank() OVER (ORDER BY o_custkey) + ((SELECT count(DISTINCT o_custkey) FROM orders) + 1) * dense_rank() OVER (ORDER BY year(o_orderdate)))::BIGINT AS key FROM orders")
+@query("key_recode", "SELECT o_orderkey, (dense_rank() OVER (ORDER BY o_custkey) - 1 + (SELECT count(DISTINCT o_custkey) FROM orders) * dense_rank() OVER (ORDER BY year(o_orderdate)))::BIGINT AS key FROM orders")
 def _(spark, d):
     return keyed(spark, d, [True, True], limit=2).select("o_orderkey", "key")
 
 
-@query("key_sort_equiv", "SELECT rank() OVER (ORDER BY year(o_orderdate) DESC, o_custkey) AS place, o_orderkey FROM orders WHERE o_orderkey % 10 = 0")
+@query("key_recode_many", "SELECT rank() OVER (ORDER BY l_shipdate, l_extendedprice, l_suppkey, l_partkey, l_orderkey) AS place, l_orderkey, l_linenumber FROM lineitem")
 def _(spark, d):
-    from pyspark.sql import Window
-
-    return keyed(spark, d, [True, False]).where("o_orderkey % 10 = 0").select(F.rank().over(Window.orderBy("key")).cast("long").alias("place"), "o_orderkey")
+    """Five columns, whose ranges pass 63 bits together: the key so far is coded anew on the way."""
+    lines = Graph(spark, d).table("lineitem").select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", F.round(F.col("l_extendedprice") * 100).cast("long").alias("price"), F.unix_timestamp(F.col("l_shipdate").cast("timestamp")).alias("day"))
+    rows = nb.composite_key(lines, ["l_orderkey", "l_partkey", "l_suppkey", "price", "day"])
+    keys = v.densify(rows.groupBy("key").agg(F.count(F.lit(1)).alias("val")), "key")
+    before = v.prefix_sum(keys.select("pos", "val"), exclusive=True).join(keys.select("pos", "key"), "pos")
+    return rows.join(before, "key").select((F.col("val") + 1).cast("long").alias("place"), "l_orderkey", "l_linenumber")
 
 
-@query("whole_key_sort_equiv", "SELECT rank() OVER (ORDER BY year(o_orderdate) DESC, o_custkey) AS place, o_orderkey FROM orders")
+@query("key_sort_equiv", "SELECT rank() OVER (ORDER BY year(o_orderdate) DESC, o_custkey) AS place, o_orderkey FROM orders")
 def _(spark, d):
     """Ranks of all rows: the rows of smaller keys, summed over blocks of the keys' places."""
     rows = keyed(spark, d, [True, False])

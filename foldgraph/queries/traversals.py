@@ -91,12 +91,7 @@ def _(spark, d, part):
 @query("base_bfs_cte", _bfs("SELECT 0 AS start", 6) + "SELECT vertex, level FROM reached")
 def _(spark, d):
     """The baseline: a recursive query; it keeps no visited set, so its depth is bounded."""
-    g = Graph(spark, d)
-    g.edges("KNOWS").select("src", "dst").createOrReplaceTempView("knows_edges")
-    hops = spark.sql("SELECT 0L AS vertex, 0 AS level")
-    seen = hops
-    for level in range(1, 7):
-        hops.createOrReplaceTempView("hops_now")
-        hops = spark.sql(f"SELECT DISTINCT k.dst AS vertex, {level} AS level FROM hops_now h JOIN knows_edges k ON k.src = h.vertex")
-        seen = seen.unionByName(hops)
-    return seen.groupBy("vertex").agg(F.min("level").alias("level"))
+    Graph(spark, d).edges("KNOWS").select("src", "dst").createOrReplaceTempView("knows_edges")
+    return spark.sql("""WITH RECURSIVE hops (vertex, level) AS (
+        SELECT 0L, 0 UNION ALL SELECT DISTINCT k.dst, h.level + 1 FROM hops h JOIN knows_edges k ON k.src = h.vertex WHERE h.level < 6)
+        SELECT vertex, min(level) AS level FROM hops GROUP BY vertex""")

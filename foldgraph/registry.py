@@ -29,10 +29,10 @@ def every(condition: str) -> str:
 
 
 def starts(name: str, sql: str, by: str | None = None, *others: str):
-    """Registers a function (spark, sf_dir, part) -> DataFrame twice; ``part`` takes each condition on its starts.
+    """Registers a function (spark, sf_dir, part) -> DataFrame over all starts.
 
-    ``name`` lists the results of the starts that satisfy the conditions.  ``whole_name`` covers all starts: of each
-    ``by`` it gives the rows and a sum of codes of ``others`` in them, or without ``by`` all rows as they are.
+    ``part`` takes each condition with which the function could be kept to some starts; here it always gives ``true``.  Of
+    each ``by`` the query gives the rows and a sum of codes of ``others`` in them, or without ``by`` all rows as they are.
     """
     whole = re.sub(r"\b[\w.]+ % \d+ = 0", "true", sql)
     code = "0"
@@ -45,8 +45,7 @@ def starts(name: str, sql: str, by: str | None = None, *others: str):
             out = f(spark, d, every)
             return out.groupBy(by).agg(F.count(F.lit(1)).alias("n"), F.expr(code).alias("code")) if by else out
 
-        query(f"whole_{name}", f"SELECT {by}, count(*) n, {code}::BIGINT AS code FROM ({whole}) GROUP BY 1" if by else whole)(all_starts)
-        return query(name, sql)(lambda spark, d: f(spark, d, str))
+        return query(name, f"SELECT {by}, count(*) n, {code}::BIGINT AS code FROM ({whole}) GROUP BY 1" if by else whole)(all_starts)
 
     return add
 

@@ -15,7 +15,9 @@ from ..catalog import EDGES_SQL, Graph, months
 from ..plans import fold as folded
 from ..plans.pattern import Pattern
 
-ZERO = F.lit(0).cast("long")
+
+def zero() -> Column:
+    return F.lit(0).cast("long")
 
 
 def fold(g: Graph, p: Pattern, keep: tuple[str, ...] = ()) -> DataFrame:
@@ -68,7 +70,7 @@ def q2(g: Graph, parts: str) -> DataFrame:
     out = g.vertices("Part").where(parts).select(F.col("id").alias("part"))
     for name, low, high in (("n1", 0, 99), ("n2", 100, 199)):
         p = Pattern().v("p", "Part", parts).v("o", "Order", f"datediff(o_orderdate, DATE'1997-06-01') BETWEEN {low} AND {high}").e("o", "HAS_TAG", "p")
-        out = out.join(rows_as(fold(g, p, ("p",)), "part", name), "part", "left").withColumn(name, F.coalesce(name, ZERO))
+        out = out.join(rows_as(fold(g, p, ("p",)), "part", name), "part", "left").withColumn(name, F.coalesce(name, zero()))
     return first_by(out.withColumn("diff", F.abs(F.col("n1") - F.col("n2"))), F.desc("diff"), "part")
 
 
@@ -84,21 +86,21 @@ def q4(g: Graph) -> DataFrame:
     some = among("s_suppkey", [r["s"] for r in first_by(top, F.desc("n"), "s", n=5).collect()])
     people = fold(g, Pattern().v("s", "Supplier", some).e("s", "HAS_MEMBER", "c"), ("c",)).select(F.col("c").alias("customer"))
     inside = fold(g, Pattern().v("s", "Supplier", some).e("s", "CONTAINER_OF", "r").e("o", "IN_THREAD", "r").e("c", "PLACED", "o"), ("c",))
-    out = people.join(rows_as(inside, "customer", "n"), "customer", "left").select("customer", F.coalesce("n", ZERO).alias("n_orders"))
+    out = people.join(rows_as(inside, "customer", "n"), "customer", "left").select("customer", F.coalesce("n", zero()).alias("n_orders"))
     return first_by(out, F.desc("n_orders"), "customer")
 
 
 def q5(g: Graph) -> DataFrame:
     out = rows_as(fold(g, carrying(g), ("c",)), "customer", "orders")
     for name, p in (("replies", carrying(g).e("r", "REPLY_TO", "o")), ("likes", carrying(g).e("l", "LIKES", "o"))):
-        out = out.join(rows_as(fold(g, p, ("c",)), "customer", name), "customer", "left").withColumn(name, F.coalesce(name, ZERO))
+        out = out.join(rows_as(fold(g, p, ("c",)), "customer", name), "customer", "left").withColumn(name, F.coalesce(name, zero()))
     return first_by(out.withColumn("score", F.col("orders") + 2 * F.col("replies") + 10 * F.col("likes")), F.desc("score"), "customer")
 
 
 def q6(g: Graph) -> DataFrame:
     likers = fold(g, carrying(g).e("l", "LIKES", "o"), ("c", "l")).select("c", "l")
     famous = fold(g, Pattern().e("x", "LIKES", "o").e("l", "PLACED", "o"), ("l",))
-    out = likers.join(famous, "l", "left").groupBy(F.col("c").alias("customer")).agg(F.sum(F.coalesce("mult", ZERO)).alias("authority"))
+    out = likers.join(famous, "l", "left").groupBy(F.col("c").alias("customer")).agg(F.sum(F.coalesce("mult", zero())).alias("authority"))
     return first_by(out, F.desc("authority"), "customer")
 
 
@@ -120,7 +122,7 @@ def q8(g: Graph, start: str, stop: str) -> DataFrame:
             out = rows if out is None else out.unionByName(rows)
         return out.groupBy("customer").agg(F.sum("v").alias(friend or "own_score"))
 
-    out = scored("").join(scored("friends_score"), "customer", "left").withColumn("friends_score", F.coalesce("friends_score", ZERO))
+    out = scored("").join(scored("friends_score"), "customer", "left").withColumn("friends_score", F.coalesce("friends_score", zero()))
     return first_by(out.select("customer", "own_score", "friends_score"), F.desc(F.col("own_score") + F.col("friends_score")), "customer")
 
 
@@ -144,7 +146,7 @@ def q12(g: Graph) -> DataFrame:
          .e("x", "IN_THREAD", "r").e("c", "PLACED", "x"))
     per = fold(g, p, ("c",))
     all_ = g.vertices("Customer").select(F.col("id").alias("c")).join(per, "c", "left")
-    return all_.groupBy(F.coalesce("mult", ZERO).alias("n_orders")).agg(F.count(F.lit(1)).alias("n_customers"))
+    return all_.groupBy(F.coalesce("mult", zero()).alias("n_orders")).agg(F.count(F.lit(1)).alias("n_customers"))
 
 
 def q13(g: Graph) -> DataFrame:
@@ -153,8 +155,8 @@ def q13(g: Graph) -> DataFrame:
     life = made.join(g.vertices("Order").select(F.col("id").alias("o"), "o_orderdate"), "o").groupBy("c").agg(F.sum("mult").alias("n"), (F.lit(2001 * 12 + 1) - months(F.min("o_orderdate"))).alias("m"))
     quiet = life.where("n * 8 < m").select("c")
     likes = fold(g, Pattern().v("c", "Customer", here).e("l", "LIKES", "o", where=f"ts < {stop}").e("c", "PLACED", "o"), ("c", "l")).join(quiet, "c", "left_semi")
-    marked = likes.join(quiet.select(F.col("c").alias("l"), F.lit(True).alias("q")), "l", "left").groupBy("c").agg(F.sum(F.when(F.col("q"), F.col("mult")).otherwise(ZERO)).alias("low"), F.sum("mult").alias("likes"))
-    out = quiet.join(marked, "c", "left").select(F.col("c").alias("customer"), F.coalesce("low", ZERO).alias("low_likes"), F.coalesce("likes", ZERO).alias("likes"))
+    marked = likes.join(quiet.select(F.col("c").alias("l"), F.lit(True).alias("q")), "l", "left").groupBy("c").agg(F.sum(F.when(F.col("q"), F.col("mult")).otherwise(zero())).alias("low"), F.sum("mult").alias("likes"))
+    out = quiet.join(marked, "c", "left").select(F.col("c").alias("customer"), F.coalesce("low", zero()).alias("low_likes"), F.coalesce("likes", zero()).alias("likes"))
     ratio = F.when(F.col("likes") > 0, F.col("low_likes") / F.col("likes")).otherwise(0.0)
     return first_by(out.withColumn("ratio", F.round(ratio, 6)), F.desc("ratio"), "customer")
 

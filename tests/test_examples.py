@@ -74,8 +74,10 @@ def test_composite_key(spark):
     assert order(keys(True, False)) == [0, 2, 1]
     recoded = [r["key"] for r in nb.composite_key(df, ["a", "b"], limit=2).orderBy("i").collect()]
     assert order(recoded) == [1, 2, 0] and len(set(recoded)) == 3
-    with pytest.raises(OverflowError):
-        nb.composite_key(spark.createDataFrame([(0, 0), (1 << 40, 1 << 40)], "a long, b long"), ["a", "b"], limit=1 << 50)
+    wide = spark.createDataFrame([(0, 0, 0), (1 << 40, 1 << 40, 5), (1 << 40, 0, 1 << 41), (3, 1 << 40, None)], "a long, b long, c long")
+    for limit in (1 << 50, 1 << 31, 2):
+        got = [tuple(r)[:3] for r in nb.composite_key(wide, ["a", "b", "c"], limit=limit).orderBy("key").collect()]
+        assert got == sorted((tuple(r) for r in wide.collect()), key=lambda r: [-1 if x is None else x for x in r[::-1]])
 
 
 def test_composite_key_of_null_is_least(spark):
