@@ -18,7 +18,9 @@ from __future__ import annotations
 
 import bisect
 import re
+import sys
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -52,14 +54,17 @@ class Encoder:
         self.words: dict[str, bytes] = {}
 
     def _ids(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, "<u4").tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+        found = self.library.encode_batch_fast(texts, add_special_tokens=False)
+        if sys.byteorder == "little" and array("I").itemsize == 4:
+            return [array("I", e.ids).tobytes() for e in found]
+        return [np.array(e.ids, "<u4").tobytes() for e in found]
 
     def encode(self, text: str) -> bytes:
         if not _PLAIN.fullmatch(text) or "<|" in text:
             return self._ids([text])[0]
         words = _SPLIT.findall(text.lower())
         known = self.words
-        if new := [w for w in set(words) if w not in known]:
+        if new := list(set(words).difference(known)):
             if len(known) > CACHED_WORDS:
                 known.clear()
                 new = list(set(words))
