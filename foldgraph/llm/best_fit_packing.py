@@ -7,7 +7,7 @@
    gives slots: so many pieces of a length, by their rank, go to consecutive sequences, so many to each.  Their number
    follows the lengths and rooms that there are, both under the capacity, and not the documents.
 3. Pieces get a rank within their length (counted by length and bucket, so a length that a third of all pieces have
-   is dealt over as many tasks as it has ``DEAL`` pieces) and take their slots by a search in the plan.
+   is dealt over many tasks: a ``PARTS``-th of all pieces is ranked together, ``LEAST`` of them at least) and take their slots by a search in the plan.
 
 Nulls and odd rows: a null or empty text is the end token alone; repeated rows are packed each on their own;
 a null ``doc_id`` stays null; an empty table gives no pieces; ``pack`` keeps all other columns, and one called as
@@ -36,8 +36,8 @@ CAPACITY, END = 4096, 1
 VOCABULARY = "word_bpe_49k.json"
 #: Words kept with their ids in each Python worker, at most.
 CACHED_WORDS = 600_000
-#: Pieces of one length that are ranked in one task, about.
-DEAL = 250_000
+#: Into how many groups the pieces are dealt for their ranks, about, and how many pieces a group has at least.
+PARTS, LEAST = 4096, 250
 
 #: Texts of these characters alone are split here, at the vocabulary's own boundaries; all others go through the library.
 _PLAIN = re.compile(r"[\t\n\r\x20-\x7e\xa1-\xff]*")
@@ -181,16 +181,17 @@ def _place(slots: np.ndarray):
     return run
 
 
-def pack(cut: DataFrame, capacity: int = CAPACITY, deal: int = DEAL) -> DataFrame:
+def pack(cut: DataFrame, capacity: int = CAPACITY, deal: int | None = None) -> DataFrame:
     """``sequence_id`` and ``offset`` for stored pieces (``doc_id``, ``piece``, ``length`` and any other columns)."""
     spark = cut.sparkSession
     rows = cut.select(boxed(cut.columns), "doc_id", "piece", F.col("length").cast("long").alias("length"), F.xxhash64(*[c for c, t in cut.dtypes if t in ("bigint", "int", "string")]).alias("hash"))
     counts = {r["length"]: r["n"] for r in rows.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # capacity rows at most
+    deal = deal or max(LEAST, sum(counts.values()) // PARTS)
     deals = spark.createDataFrame([(length, -(-n // deal)) for length, n in counts.items()], "length long, deals long")
     dealt = rows.join(F.broadcast(deals), "length").withColumn("bucket", F.pmod("hash", "deals")).drop("hash", "deals")
     starts: dict[tuple[int, int], int] = {}
     at: dict[int, int] = {}
-    for length, bucket, n in sorted(tuple(r) for r in dealt.join(F.broadcast(deals.where("deals > 1").select("length")), "length", "left_semi").groupBy("length", "bucket").count().collect()):  # a row for DEAL pieces, about
+    for length, bucket, n in sorted(tuple(r) for r in dealt.join(F.broadcast(deals.where("deals > 1").select("length")), "length", "left_semi").groupBy("length", "bucket").count().collect()):  # capacity + PARTS rows at most, about
         starts[length, bucket] = at.get(length, 0)
         at[length] = at.get(length, 0) + n
     slots = np.array(sorted(plan(counts, capacity)), dtype=np.int64).reshape(-1, 5)
