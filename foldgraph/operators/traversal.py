@@ -4,26 +4,42 @@ from __future__ import annotations
 
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from ..storage import ship, stored
+from ..storage import few, ship, stored
+from .vec import densify
+
+
+#: Starts whose searches share one row: a bit of a long for each.
+WORD_BITS = 62
 
 
 def bfs(edges: DataFrame, starts: DataFrame, max_depth: int | None = None) -> DataFrame:
-    """Stored rows (start, vertex, level) of all vertices reached from ``starts`` (start).
+    """Rows (start, vertex, level) of all vertices reached from ``starts`` (start), unpacked from stored levels.
 
-    Each level is one join of the frontier with the edges, less what has been visited; the search ends at an empty frontier.
+    Starts are searched together, ``WORD_BITS`` of them in a word: a row (word, vertex, mask, seen) says which of the word's
+    starts the vertex is new to and which have seen it.  Each level is one join of the new rows with the edges and one sum
+    of what they reach with what has been seen; masks are joined by or before they are shuffled, so a level moves a row
+    for each word and vertex, not for each start.  The search ends with a level that is new to none.
     """
     e = edges.select(F.col("src").alias("vertex"), "dst")
-    frontier = stored(starts.select("start", F.col("start").alias("vertex"), F.lit(0).alias("level")).distinct())
-    visited, depth = frontier, 0
-    while (max_depth is None or depth < max_depth) and not frontier.isEmpty():
+    codes = stored(densify(starts.select("start").distinct(), "start", "start", name="nth").select("start", F.floor(F.col("nth") / WORD_BITS).cast("long").alias("word"), (F.col("nth") % WORD_BITS).cast("int").alias("bit")))
+    none = F.lit(0).cast("long")
+    own = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))
+    state = stored(codes.groupBy("word", F.col("start").alias("vertex")).agg(F.bit_or(own).alias("mask")).select("word", "vertex", "mask", F.col("mask").alias("seen")))
+    levels, depth, new = state.select("word", "vertex", "mask", F.lit(0).alias("level")), 0, 1
+    while (max_depth is None or depth < max_depth) and new:
         depth += 1
-        reached = frontier.join(e, "vertex").select("start", F.col("dst").alias("vertex")).distinct()
-        frontier = stored(reached.join(visited.select("start", "vertex"), ["start", "vertex"], "left_anti").withColumn("level", F.lit(depth)))
-        visited = visited.unionByName(frontier)
-    return visited
+        reached = state.where("mask <> 0").join(e, "vertex").select("word", F.col("dst").alias("vertex"), "mask", none.alias("seen"))
+        both = reached.unionByName(state.withColumn("mask", none)).groupBy("word", "vertex").agg(F.bit_or("mask").alias("hit"), F.bit_or("seen").alias("old"))
+        merged = both.select("word", "vertex", F.col("hit").bitwiseAND(F.bitwise_not("old")).alias("mask"), F.col("hit").bitwiseOR(F.col("old")).alias("seen"))
+        found = Observation()
+        state = stored(merged.observe(found, F.count_if(F.col("mask") != 0).alias("new")))
+        new = found.get.get("new", 0)
+        levels = levels.unionByName(state.where("mask <> 0").select("word", "vertex", "mask", F.lit(depth).alias("level")))
+    bits = F.filter(F.sequence(F.lit(0), F.lit(WORD_BITS - 1)), lambda i: F.getbit(F.col("mask"), i) == 1)
+    return levels.select("word", "vertex", "level", F.explode(bits).alias("bit")).join(F.broadcast(codes) if few(codes) else codes, ["word", "bit"]).select("start", "vertex", "level")
 
 
 def bfs_mask(edges: DataFrame, start: int, n: int) -> DataFrame:
@@ -45,7 +61,7 @@ def dfs(edges: DataFrame, starts: DataFrame, max_edges: int = 1_000_000) -> Data
     The search itself is sequential, so the edges that a start can reach are bounded; more are refused.
     """
     ship(edges.sparkSession)
-    reach = bfs(edges, starts)
+    reach = stored(bfs(edges, starts))
     own = reach.select("start", F.col("vertex").alias("src")).join(edges.select("src", "dst"), "src", "left")
     sizes = own.groupBy("start").count().where(F.col("count") > max_edges)
     if not sizes.isEmpty():
@@ -93,5 +109,3 @@ def reach_star(edges: DataFrame, starts: DataFrame, low: int, high: int) -> Data
 def pick_starts(vertices: DataFrame, k: int, n: int) -> DataFrame:
     """k starts spread over 0..n-1 by a fixed stride, so that a database can repeat them."""
     return vertices.sparkSession.range(k).select((F.col("id") * 7919 % n).alias("start")).distinct()
-
-

@@ -8,7 +8,9 @@ Rewrites before any join:
   the rows at once (filter before expand, semi-join of roots);
 * ``a <> b`` and forbidden edges between vertices that are folded away are differences of counts: all matches, less those
   with a and b one vertex, or with the edge; so neither needs the two branches side by side;
-* optional and ``exists`` branches are folded on their own, to a count of at least one or to a set of vertices.
+* optional and ``exists`` branches are folded on their own, to a count of at least one or to a set of vertices;
+* a vertex with one edge at most of each kept end (``ONE_OF_SRC``, ``ONE_OF_DST``) is dropped without adding up: rows that a
+  table repeats all the same are added up later, as sums go through products.
 
 Parallel edges count each, but in a cycle, where an edge only closes, once.
 """
@@ -194,7 +196,8 @@ def _eliminate(graph: Graph, p: Pattern, keep: tuple[str, ...]) -> DataFrame:
         loose = [o for o in loose if x not in o.on]
         on = now.on - {x}
         rows = now.rows.select(*sorted(on), "mult")
-        factors.append(Factor(_summed(rows, sorted(on)), on, on) if len(on) <= 1 else Factor(rows, on, _keys(x, held, on)))
+        single = _keys(x, held, on)
+        factors.append(Factor(rows if on and on <= single else _summed(rows, sorted(on)), on, on) if len(on) <= 1 else Factor(rows, on, single))
     now, _ = _joined(factors, [])
     for o in loose:
         now = _product(now, o, "left")
