@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -16,21 +17,37 @@ BROADCAST_ROWS = 500_000
 
 
 def scratch(spark: SparkSession) -> str:
+    """The folder of ``spark.checkpoint.dir``.  On a cluster it must be set, as executors share no local folder."""
     sc = spark.sparkContext
     root = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
     if not root:
         found = sc._jsc.sc().getCheckpointDir()
         root = found.get() if found.isDefined() else None
     if not root:
+        if not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         root = f"file://{tempfile.mkdtemp(prefix='scratch-')}"
         sc.setCheckpointDir(root)
     return root.rstrip("/")
 
 
+def own_folder(spark: SparkSession) -> str:
+    """Where this application's tables lie, apart from those of others."""
+    return f"{scratch(spark)}/graph/{spark.sparkContext.applicationId}"
+
+
+def clear(spark: SparkSession) -> None:
+    """Deletes all tables that this application has stored; results that still read them must have been written before."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(own_folder(spark))
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    for key in [k for k in _KEPT if k[0] == spark.sparkContext.applicationId]:
+        del _KEPT[key]
+
+
 def stored(df: DataFrame) -> DataFrame:
     """``df`` written to the shared folder and read again: its row ids can't change, and its lineage is one scan."""
     spark = df.sparkSession
-    path = f"{scratch(spark)}/graph/{uuid.uuid4().hex}"
+    path = f"{own_folder(spark)}/{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
@@ -54,7 +71,7 @@ def kept(spark: SparkSession, sf_dir: str, tables: tuple[str, ...], name: str, m
     key = (spark.sparkContext.applicationId, sf_dir, name, stamp(spark, [f"{sf_dir}/{t}.parquet" for t in tables]))
     if key not in _KEPT:
         df = make()
-        path = f"{scratch(spark)}/graph/{uuid.uuid4().hex}"
+        path = f"{own_folder(spark)}/{uuid.uuid4().hex}"
         df.write.parquet(path)
         _KEPT[key] = path, df.schema
     path, schema = _KEPT[key]
