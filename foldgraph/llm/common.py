@@ -3,12 +3,12 @@
 from __future__ import annotations
 
 import os
-import tempfile
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import scratch as scratch_root
 from ..storage import ship
 
 __all__ = ["WORD", "boxed", "durable", "forget", "lean", "lookup", "relieve", "scratch_root", "ship", "small", "table", "unboxed"]
@@ -24,19 +24,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The folder that the cluster shares, from ``spark.checkpoint.dir``; a local one only where that is unset."""
-    sc = spark.sparkContext
-    root = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
-    if not root:
-        found = sc._jsc.sc().getCheckpointDir()
-        root = found.get() if found.isDefined() else None
-    if not root:
-        root = f"file://{tempfile.mkdtemp(prefix='scratch-')}"
-        sc.setCheckpointDir(root)
-    return root.rstrip("/")
-
-
 def durable(df: DataFrame) -> DataFrame:
     """``df`` written as a table in the shared folder and read again: short lineage, and it survives lost executors."""
     spark = df.sparkSession
@@ -56,7 +43,7 @@ def forget(*tables: DataFrame) -> None:
 
 def small(df: DataFrame, most: int = BROADCAST_ROWS) -> bool:
     """Whether ``df`` has at most ``most`` rows; call it on stored tables, as it counts."""
-    return df.limit(most + 1).count() <= most
+    return df.count() <= most
 
 
 def lookup(rows: DataFrame, found: DataFrame, keys: list[str], salts: int = 32) -> DataFrame:
