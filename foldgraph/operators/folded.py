@@ -3,6 +3,10 @@
 A node of the association tree is a table (rid, prid, columns, mult).  Row ids are stored, so they can't change when a
 plan runs again.  Nothing is unfolded until rows are asked for: counts and grouped aggregates multiply sums of
 children up the tree and join only the nodes whose columns they need.
+
+A level may be shared: its rows hang on the value of the parent's column (``Node.link``) and not on each of the parent's
+rows, so it is the edges themselves, however many matches lead to a vertex.  Where a column of a level above must stand
+beside it, it gets rows for each row of its parent first.
 """
 
 from __future__ import annotations
@@ -17,8 +21,8 @@ from ..storage import stored
 
 
 class Node:
-    def __init__(self, table: DataFrame, columns: list[str], parent: Node | None):
-        self.table, self.columns, self.parent = table, columns, parent
+    def __init__(self, table: DataFrame, columns: list[str], parent: Node | None, link: str = "rid"):
+        self.table, self.columns, self.parent, self.link = table, columns, parent, link
 
     def chain(self) -> list[Node]:
         """From the root to this node."""
@@ -59,14 +63,19 @@ class Folded:
         src, dst = ("dst", "src") if reverse else ("src", "dst")
         return e.select(F.col(src).alias("_from"), F.col(dst).alias(alias), *[F.col(p).alias(f"{alias}_{p}") for p in props])
 
-    def expand(self, frm: str, edges: str | DataFrame, alias: str, reverse: bool = False, optional: bool = False, props: tuple[str, ...] = (), where: Column | str | None = None) -> Folded:
+    def expand(self, frm: str, edges: str | DataFrame, alias: str, reverse: bool = False, optional: bool = False, props: tuple[str, ...] = (), where: Column | str | None = None, shared: bool = False) -> Folded:
         """A new level below the node that holds ``frm``; below an inner node this makes the path a tree.
 
         Optional: a row without neighbours gets one null child; a null row gets a null child, and else none.
+        Shared: equal vertices of the parent have the same children, so the level is the edges, by vertex.
         """
         node, near = self.node(frm), self._edges(edges, reverse, alias, props)
         near = near.where(where) if where is not None else near
         names = [alias, *[f"{alias}_{p}" for p in props]]
+        if shared and not optional:
+            self.nodes.append(Node(near.select(F.col("_from").alias("prid"), *names, F.lit(1).cast("long").alias("mult")), names, node, frm))
+            return self
+        self._identify(node)
         table = node.table.select(F.col("rid").alias("prid"), F.col(frm).alias("_from")).join(near, "_from", "left" if optional else "inner")
         self.nodes.append(Node(numbered(table.select("prid", *names, F.lit(1).cast("long").alias("mult"))), names, node))
         return self
@@ -86,6 +95,33 @@ class Folded:
         node.columns += [f"{alias}_{p}" for p in props]
         return self
 
+    # Shared levels
+
+    def _identify(self, node: Node) -> None:
+        """Row ids for a shared level, which levels below it need unless they are shared too."""
+        if "rid" not in node.table.columns:
+            node.table = numbered(node.table.join(node.parent.table.select(F.col(node.link).alias("prid")), "prid", "left_semi"))
+
+    def _own(self, node: Node) -> None:
+        """A shared level gets rows for each row of its parent."""
+        if node.link != "rid":
+            self._identify(node.parent)
+            up = node.parent.table.select(F.col("rid").alias("_up"), F.col(node.link).alias("prid"))
+            self._repeat(node, node.table.join(up, "prid").drop("prid").withColumnRenamed("_up", "prid"))
+            node.link = "rid"
+
+    def _repeat(self, node: Node, rows: DataFrame) -> None:
+        """``rows`` repeat those of the node: they are numbered anew, and what hangs on them is repeated along."""
+        node.table = numbered(rows.withColumnRenamed("rid", "_old"))
+        for child in [n for n in self.children(node) if n.link == "rid"]:
+            up = node.table.select(F.col("_old").alias("prid"), F.col("rid").alias("_up"))
+            self._repeat(child, child.table.join(up, "prid").drop("prid").withColumnRenamed("_up", "prid"))
+        node.table = node.table.drop("_old")
+
+    def _own_all(self) -> None:
+        for n in sorted(self.nodes, key=lambda n: len(n.chain())):
+            self._own(n)
+
     # Filters
 
     def where(self, condition: Column | str, *aliases: str) -> Folded:
@@ -131,6 +167,12 @@ class Folded:
 
     def _aligned(self, node: Node, aliases) -> tuple[DataFrame, list[str]]:
         """The node's table with columns of nodes above it, and the names of those."""
+        if far := [a for a in aliases if a not in node.columns]:
+            chain = node.chain()
+            top = min(i for i, n in enumerate(chain) if any(a in n.columns for a in far))
+            for n in chain[top + 1 :]:
+                self._own(n)
+            self._identify(chain[top])
         table, extra, up = node.table, [], node
         own = set(node.columns)
         if wanted := [a for a in aliases if a not in own]:
@@ -146,12 +188,15 @@ class Folded:
 
     def align(self, column: str, to: str) -> DataFrame:
         """A column repeated down to the level of another: (rid, columns of that level, the column)."""
+        self._identify(self.node(to))
         return self._aligned(self.node(to), (column,))[0].drop("_up", "mult")
 
     # Shapes
 
     def merge_siblings(self, a: Node, b: Node) -> Node:
         """One node for two leaves of one parent; its fan-out is the product of theirs."""
+        self._own(a)
+        self._own(b)
         right = b.table.select("prid", *b.columns, F.col("mult").alias("_m"))
         table = a.table.drop("rid").join(right, "prid").withColumn("mult", F.col("mult") * F.col("_m")).drop("_m")
         a.table, a.columns = numbered(table), [*a.columns, *b.columns]
@@ -164,6 +209,7 @@ class Folded:
         if not below:
             return node
         for n in below:
+            self._own(n)
             self.contract(n)
         one = reduce(self.merge_siblings, below)
         table = node.table.withColumnRenamed("mult", "_m").join(one.table.select(F.col("prid").alias("rid"), *one.columns, "mult"), "rid").withColumn("mult", F.col("mult") * F.col("_m")).drop("_m", "rid")
@@ -174,6 +220,8 @@ class Folded:
     def push_down(self, alias: str, child: str) -> Folded:
         """A column moved to a node below; the tree stays."""
         node, to = self.node(alias), self.node(child)
+        for n in [n for n in self.children(node) if n.link == alias]:
+            self._own(n)
         to.table = self._aligned(to, (alias,))[0].drop("_up")
         to.columns.append(alias)
         node.columns.remove(alias)
@@ -182,6 +230,7 @@ class Folded:
 
     def select(self, *aliases: str) -> Folded:
         """Drops other columns; a leaf without columns becomes a count in its parent."""
+        self._own_all()
         for n in self.nodes:
             n.columns = [c for c in n.columns if c in aliases]
             n.table = n.table.select("rid", "prid", "mult", *n.columns)
@@ -208,16 +257,16 @@ class Folded:
             table = node.table.withColumnRenamed("mult", "_w")
             for child in self.children(node):
                 if child not in span:
-                    sums = weighed(child).groupBy(F.col("prid").alias("rid")).agg(F.sum("_w").alias("_n"))
-                    table = table.join(sums, "rid").withColumn("_w", F.col("_w") * F.col("_n")).drop("_n")
+                    sums = weighed(child).groupBy(F.col("prid").alias(child.link)).agg(F.sum("_w").alias("_n"))
+                    table = table.join(sums, child.link).withColumn("_w", F.col("_w") * F.col("_n")).drop("_n")
             return table
 
         def down(node: Node) -> DataFrame:
             table = weighed(node)
             for child in self.children(node):
                 if child in span:
-                    below = down(child).withColumnRenamed("_w", "_v").drop("rid").withColumnRenamed("prid", "rid")
-                    table = table.join(below, "rid").withColumn("_w", F.col("_w") * F.col("_v")).drop("_v")
+                    below = down(child).withColumnRenamed("_w", "_v").drop("rid").withColumnRenamed("prid", child.link)
+                    table = table.join(below, child.link).withColumn("_w", F.col("_w") * F.col("_v")).drop("_v")
             return table
 
         return down(self.nodes[0]).drop("rid", "prid")
@@ -247,6 +296,7 @@ class Folded:
 
     def fan_outs(self, alias: str) -> DataFrame:
         """(rid, mult): the leaves below each row of a node, all levels in one; zero where there are none."""
+        self._own_all()
         node = self.node(alias)
         below = self.children(node)
         out = node.table.select("rid", F.lit(1).cast("long").alias("mult"))
@@ -257,8 +307,12 @@ class Folded:
         return out
 
     def levels(self) -> list[tuple[str, int, int]]:
-        """(first column, columns, rows) of every node."""
-        return [(n.columns[0] if n.columns else "", len(n.columns), n.table.count()) for n in self.nodes]
+        """(first column, columns, rows) of every node; of a shared one, those that hang on a row of its parent."""
+
+        def own(n: Node) -> DataFrame:
+            return n.table if n.link == "rid" else n.table.join(own(n.parent).select(F.col(n.link).alias("prid")), "prid", "left_semi")
+
+        return [(n.columns[0] if n.columns else "", len(n.columns), own(n).count()) for n in self.nodes]
 
     def cells(self) -> int:
         """Stored numbers: the columns of all levels."""

@@ -180,3 +180,25 @@ def test_fan_outs_of_a_tree(spark, edges):
     f = Folded.of(None, spark.createDataFrame([(0,), (1,), (3,)], "v long"), ["v"]).expand("v", edges, "w")
     got = {r["v"]: r["mult"] for r in f.nodes[0].table.join(f.fan_outs("v").withColumnRenamed("mult", "m"), "rid").select("v", F.col("m").alias("mult")).collect()}
     assert got == {0: 2, 1: 0, 3: 3}
+
+
+def test_a_general_match_stores_no_row_for_each_path(spark, sf):
+    g = Graph(spark, sf)
+    f = match(g, lsqb.patterns()["q1"], root="g")
+    rows = {name: n for name, _, n in f.levels()}
+    for label, alias in (("HAS_MEMBER", "s"), ("HAS_TAG", "p"), ("OF_BRAND", "b")):
+        assert rows[alias] <= g.edges(label).count()
+    assert f.count().first()["n"] == f.unfold("n", "b").count() == 85963
+    by_region = {r["g"]: r["n"] for r in f.aggregate(["g"], n=("count", None)).collect()}
+    f.where("n % 2 = 0", "n").where("b > g", "b", "g")
+    assert f.count().first()["n"] == f.unfold().where("b > g").count() == f.unfold("g", "n", "b").count() < sum(by_region.values())
+
+
+def test_shared_levels_are_split_where_a_condition_spans_them(spark):
+    e = spark.createDataFrame([(0, 1), (0, 2), (1, 3), (2, 3), (2, 4), (3, 0), (3, 4), (4, 0)], "src long, dst long")
+    start = lambda shared: Folded.of(None, spark.createDataFrame([(0,), (0,), (2,)], "a long"), ["a"]).expand("a", e, "b", shared=shared).expand("b", e, "c", shared=shared).expand("c", e, "d", shared=shared).expand("b", e, "x", shared=shared)
+    for change in (lambda f: f, lambda f: f.where("c <> x", "c", "x"), lambda f: f.where("a <> d", "a", "d"), lambda f: f.close_edge("d", e, "b"), lambda f: f.forbid_edge("a", e, "c"), lambda f: f.push_down("b", "d"),
+                   lambda f: f.expand("d", e, "y"), lambda f: f.expand("d", e, "y").where("y <> a", "y", "a")):
+        one, two = (sorted(map(tuple, change(start(s)).unfold("a", "b", "c", "d", "x").collect())) for s in (False, True))
+        assert one == two and one
+        assert change(start(True)).count().first()["n"] == len(one)
