@@ -202,3 +202,60 @@ def test_shared_levels_are_split_where_a_condition_spans_them(spark):
         one, two = (sorted(map(tuple, change(start(s)).unfold("a", "b", "c", "d", "x").collect())) for s in (False, True))
         assert one == two and one
         assert change(start(True)).count().first()["n"] == len(one)
+
+
+def plain_dfs(pairs, start):
+    near = {}
+    for s, d in pairs:
+        near.setdefault(s, []).append(d)
+    stack, seen, out = [start], set(), []
+    while stack:
+        x = stack.pop()
+        if x not in seen:
+            seen.add(x)
+            out.append(x)
+            stack += sorted(near.get(x, []), reverse=True)
+    return out
+
+
+def orders_of(df):
+    out = {}
+    for r in df.orderBy("start", "ord").collect():
+        out.setdefault(r["start"], []).append((r["ord"], r["vertex"]))
+    assert all([i for i, _ in rows] == list(range(len(rows))) for rows in out.values())
+    return {s: [v for _, v in rows] for s, rows in out.items()}
+
+
+def test_dfs_of_a_start_with_over_a_million_edges(spark):
+    n, k = 1501, 700
+    e = spark.range(n * k).selectExpr(f"id div {k} AS src", f"(id div {k} * 31 + id % {k} * 2 + 1) % {n} AS dst")
+    pairs = [(i // k, (i // k * 31 + i % k * 2 + 1) % n) for i in range(n * k)]
+    assert orders_of(tr.dfs(e, spark.createDataFrame([(5,), (1500,)], "start long"))) == {s: plain_dfs(pairs, s) for s in (5, 1500)}
+    star = spark.range(1, 1_000_003).selectExpr("0L AS src", "id AS dst")
+    assert tr.dfs(star, spark.createDataFrame([(0,)], "start long")).where("vertex = ord").count() == 1_000_003
+
+
+def test_dfs_of_a_forest_searches_no_level_for_each_depth(spark, monkeypatch):
+    pairs = [(i, j) for i in range(40) for j in range(3 * i + 1, 3 * i + 4)] + [(1000, 999), (999, 998)]
+    monkeypatch.setattr(tr, "bfs", lambda *_: pytest.fail("no breadth-first search is needed in a forest"))
+    starts = [0, 1, 4, 120, 1000, 998, 7777]
+    got = orders_of(tr.dfs(spark.createDataFrame(pairs, "src long, dst long"), spark.createDataFrame([(s,) for s in [*starts, 4]], "start long")))
+    assert got == {s: plain_dfs(pairs, s) for s in starts}
+
+
+def test_dfs_of_groups_in_memory_and_in_files_agree(spark, monkeypatch):
+    import pyarrow as pa
+
+    from foldgraph.operators import depth_first
+
+    cycle = [(0, 1), (1, 2), (2, 0), (2, 3), (5, 6), (6, 5)]
+    s = [(0,), (2,), (3,), (6,)]
+    assert orders_of(tr.dfs(spark.createDataFrame(cycle, "src long, dst long"), spark.createDataFrame(s, "start long"))) == {x: plain_dfs(cycle, x) for x, in s}
+    rows = [(g, v, v % 2 == 0, sorted({(v * m + g) % 12 for m in range(v % 4)}) or None) for g in range(9) for v in range(12 if g % 3 else 2)]
+    batches = [pa.RecordBatch.from_pylist([dict(zip(("grp", "vertex", "first", "near"), r, strict=True)) for r in rows[i : i + 7]], pa.schema([("grp", pa.int64()), ("vertex", pa.int64()), ("first", pa.bool_()), ("near", pa.list_(pa.int64()))])) for i in range(0, len(rows), 7)]
+    found = []
+    for small in (1_000_000, 20, 0):
+        monkeypatch.setattr(depth_first, "SMALL", small)
+        found.append([tuple(r.values()) for b in depth_first.search(iter(batches)) for r in b.to_pylist()])
+    expected = [(v, x, i) for g in range(9) for _, v, is_first, _ in [r for r in rows if r[0] == g] if is_first for i, x in enumerate(plain_dfs([(a, b) for k, a, _, near in rows if k == g for b in near or ()], v))]
+    assert found == [expected] * 3
