@@ -19,6 +19,7 @@ from __future__ import annotations
 
 import hashlib
 import math
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -58,7 +59,7 @@ class Codes(dict):
 
 def stream(text: str, codes: Codes) -> bytes:
     """A text's words as codes."""
-    return b"".join([codes[w] for w in text.encode("utf-8", "surrogatepass").translate(PLAIN).split(b" ") if w])
+    return b"".join(map(codes.__getitem__, text.encode("utf-8", "surrogatepass").translate(PLAIN).split()))
 
 
 def compressor(content: bytes):
@@ -119,10 +120,11 @@ class Distances(dict):
 def features(words: bytes, distances: Distances) -> tuple[float, ...]:
     """The largest distance of a window; how many windows, and what share of them, have a clear one, by each measure."""
     size = CODE * WINDOW
-    gains = [distances[words[i : i + size]] for i in range(0, max(1, len(words)), size)]
+    windows = [words[i : i + size] for i in range(0, max(1, len(words)), size)]
+    gains = Counter(map(distances.__getitem__, windows))
     out = [float(max(0, *gains, 0))]
-    for n in [*(sum(g >= least for g in gains) for least in CLEAR), sum(g <= LOSS for g in gains)]:
-        out += [math.log1p(n), math.log1p(1000 * n / len(gains))]
+    for n in [*(sum(n for g, n in gains.items() if g >= least) for least in CLEAR), sum(n for g, n in gains.items() if g <= LOSS)]:
+        out += [math.log1p(n), math.log1p(1000 * n / len(windows))]
     return tuple(out)
 
 
