@@ -259,3 +259,14 @@ def test_dfs_of_groups_in_memory_and_in_files_agree(spark, monkeypatch):
         found.append([tuple(r.values()) for b in depth_first.search(iter(batches)) for r in b.to_pylist()])
     expected = [(v, x, i) for g in range(9) for _, v, is_first, _ in [r for r in rows if r[0] == g] if is_first for i, x in enumerate(plain_dfs([(a, b) for k, a, _, near in rows if k == g for b in near or ()], v))]
     assert found == [expected] * 3
+
+
+def test_the_query_of_searches_has_no_bound_on_the_edges_of_a_start(spark, tmp_path):
+    from foldgraph import registry
+
+    n = 1100  # customers of one part in one month: each knows all others
+    for table, columns in {"customer": "id AS c_custkey", "orders": "id AS o_orderkey, id AS o_custkey, TIMESTAMP_NTZ'1998-02-06 00:00:00' AS o_orderdate", "lineitem": "id AS l_orderkey, 0L AS l_partkey"}.items():
+        spark.range(n).selectExpr(*columns.split(", ")).write.parquet(f"{tmp_path}/{table}.parquet")
+    assert Graph(spark, str(tmp_path)).edges("KNOWS").count() == n * (n - 1) > 1_000_000
+    starts = {i * 7919 % n for i in range(30)}
+    assert orders_of(registry.queries()["trav_dfs_knows"](spark, str(tmp_path))) == {s: [s, *(v for v in range(n) if v != s)] for s in starts}
